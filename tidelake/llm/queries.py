@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from tidelake.llm import compression_quality, string_kernel_toxicity
 from tidelake.llm.embedding_dedup import near_vectors
+from tidelake.llm.html_lstm import extract_main_text
 from tidelake.llm.mixing import mix_sources
 from tidelake.llm.ngram_jaccard import ngram_jaccard_classes
 from tidelake.llm.secrets import find_secrets
@@ -51,6 +52,10 @@ def op3(spark, sf_dir):
     return out.select("doc_id", held_out(5, 0).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
 
 
+def op4(spark, sf_dir):
+    return extract_main_text(table(spark, sf_dir, "pages"))
+
+
 def op5(spark, sf_dir):
     return near_vectors(table(spark, sf_dir, "embeddings"))
 
@@ -79,8 +84,8 @@ def op10(spark, sf_dir):
 
 
 QUERIES: dict[str, Query] = {
-    "op1_ngram_jaccard": op1, "op2_toxicity": op2, "op3_quality": op3, "op5_embedding_dedup": op5, "op6_sharding": op6,
-    "op7_secrets": op7, "op8_decontamination": op8, "op9_mixing": op9, "op10_token_counts": op10,
+    "op1_ngram_jaccard": op1, "op2_toxicity": op2, "op3_quality": op3, "op4_html_text": op4, "op5_embedding_dedup": op5,
+    "op6_sharding": op6, "op7_secrets": op7, "op8_decontamination": op8, "op9_mixing": op9, "op10_token_counts": op10,
 }
 
 SQL: dict[str, str] = {}

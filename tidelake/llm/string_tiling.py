@@ -123,7 +123,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshold:
     """
     slim = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     out = None
-    for items in _pieces(benchmark, max_words):
+    for items in _pieces(benchmark, max_words):  # one empty piece for an empty benchmark
         b = docs.sparkSession.sparkContext.broadcast(Benchmark(items, seed))
         part = slim.mapInArrow(_find(b, threshold), "doc_id long, item_id long, coverage double, tiles array<struct<doc_start:long,item_start:long,words:long>>")
         out = part if out is None else out.unionAll(part)
