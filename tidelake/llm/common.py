@@ -66,3 +66,20 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds:
     else:
         raise RuntimeError("components did not settle")
     return state.select(F.col("u").alias("node"), F.col("v").alias("comp")).unionAll(state.select(F.col("v").alias("node"), F.col("v").alias("comp"))).distinct()
+
+
+def keep_rows(docs: DataFrame, text_col: str, make_test) -> DataFrame:
+    """The rows whose text passes: all columns as they are, no shuffle. ``make_test()`` is called once in each task and
+    returns a function from a list of texts to a list of booleans."""
+    at = docs.columns.index(text_col)
+
+    def run(batches):
+        import pyarrow as pa
+
+        test = make_test()
+        for batch in batches:
+            for s in range(0, batch.num_rows, 256):
+                part = batch.slice(s, 256)
+                yield part.filter(pa.array(test(part.column(at).to_pylist()), pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)

@@ -20,6 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tidelake.llm.common import keep_rows
 from tidelake.llm.compression_quality import logistic
 
 DECAY = 0.6
@@ -257,3 +258,14 @@ def toxicity_scores(docs: DataFrame, model: ToxicityModel, id_col: str = "doc_id
     b = docs.sparkSession.sparkContext.broadcast(model)  # some dozens of short strings and numbers
     slim = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     return slim.mapInArrow(_score(b), "doc_id long, score double")
+
+
+def without_toxic(docs: DataFrame, model: ToxicityModel, threshold: float = 0.7, text_col: str = "text") -> DataFrame:
+    """The rows that score below ``threshold``, with all their columns; texts without units score as such and stay or go by that."""
+    b = docs.sparkSession.sparkContext.broadcast(model)
+
+    def make_test():
+        values = UnitValues(b.value.landmarks)
+        return lambda texts: (scores(texts, b.value, values) < threshold).tolist()
+
+    return keep_rows(docs, text_col, make_test)

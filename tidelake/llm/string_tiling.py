@@ -18,6 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tidelake.llm.common import keep_rows
 from tidelake.llm.shingles import WordHash, shingle_sequence, words_of
 
 MAX_WORDS = 2_000_000
@@ -128,3 +129,16 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshold:
         part = slim.mapInArrow(_find(b, threshold), "doc_id long, item_id long, coverage double, tiles array<struct<doc_start:long,item_start:long,words:long>>")
         out = part if out is None else out.unionAll(part)
     return out
+
+
+def without_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshold: float = 0.5, max_words: int = MAX_WORDS, text_col: str = "text") -> DataFrame:
+    """The rows that cover no item from ``threshold`` on, with all their columns; nothing is shuffled."""
+    for items in _pieces(benchmark, max_words):
+        b = docs.sparkSession.sparkContext.broadcast(Benchmark(items, seed))
+
+        def make_test(b=b):
+            memo = WordHash()
+            return lambda texts: [not b.value.leaks(t, memo, threshold) for t in texts]
+
+        docs = keep_rows(docs, text_col, make_test)
+    return docs
