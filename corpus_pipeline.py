@@ -18,7 +18,7 @@ from tidelake.llm.compression_quality import training_rows
 from tidelake.llm.mixing import mix_sources
 from tidelake.llm.ngram_jaccard import ngram_jaccard_classes
 from tidelake.llm.sharding import shard_records
-from tidelake.llm.string_tiling import find_leaks
+from tidelake.llm.string_tiling import without_leaks
 
 TOXIC_FROM = 0.7
 SHARDS = 16
@@ -30,11 +30,10 @@ def _without(docs: DataFrame, ids: DataFrame) -> DataFrame:
 
 
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the string-kernel machine scores as toxic go, with every row of their id."""
+    """Documents that the string-kernel machine scores as toxic go."""
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     model = string_kernel_toxicity.fit(training_rows(docs, labels, "toxic", F.lit(True), string_kernel_toxicity.TRAIN_ROWS))
-    scored = string_kernel_toxicity.toxicity_scores(docs, model)
-    return _without(docs, scored.where(F.col("score") >= TOXIC_FROM).select(F.col("doc_id").alias("bad_id")))
+    return string_kernel_toxicity.without_toxic(docs, model, TOXIC_FROM)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -53,8 +52,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that cover half a benchmark item or more go."""
-    leaks = find_leaks(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
-    return _without(docs, leaks.select(F.col("doc_id").alias("bad_id")))
+    return without_leaks(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
 def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
