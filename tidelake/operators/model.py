@@ -37,7 +37,7 @@ class TimeTravelQuery:
 
 
 def queries_frame(spark: SparkSession, queries: Iterable[TimeTravelQuery]) -> DataFrame:
-    return spark.createDataFrame([(i, q.qtl, q.qth, q.qal, q.qah) for i, q in enumerate(queries)], QUERY_SCHEMA)
+    return spark.createDataFrame([(i, int(q.qtl), int(q.qth), float(q.qal), float(q.qah)) for i, q in enumerate(queries)], QUERY_SCHEMA)
 
 
 @dataclass(frozen=True)

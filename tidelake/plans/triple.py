@@ -24,7 +24,7 @@ def pst_build(x: np.ndarray, y: np.ndarray) -> dict[str, np.ndarray]:
     n = len(x)
     at, left, right, split = np.empty(n, np.int64), np.full(n, -1), np.full(n, -1), np.full(n, np.nan)
     order = np.lexsort((np.arange(n), x))
-    todo, used = [(order, -1, False)], 0
+    todo, used = [(order, -1, False)] if n else [], 0
     while todo:
         part, parent, is_right = todo.pop()
         k, used = used, used + 1
