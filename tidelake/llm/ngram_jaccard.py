@@ -218,7 +218,8 @@ def ngram_jaccard_classes(docs: DataFrame, width: int = 5, share: tuple[int, int
     # the smallest document of each class, copies included
     low = comp.withColumnRenamed("node", "h").join(reps.select("h", "rep"), "h")
     low = low.join(low.groupBy("comp").agg(F.min("rep").alias("component")), "comp").select("h", "component")
-    label = reps.select("h", "rep").join(low, "h", "left").select("h", F.coalesce("component", "rep").alias("component"))
+    # written, so that the join below is of two plain exchanges, whose hot keys adaptive execution splits
+    label = materialise(reps.select("h", "rep").join(low, "h", "left").select("h", F.coalesce("component", "rep").alias("component")), "labels")
     return signed.select("doc_id", "n", "h").join(label, "h", "left").select(
         "doc_id", F.col("n").alias("n_shingles"),
         F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id")).alias("component_id"), F.col("h").alias("set_hash"))
