@@ -2,8 +2,8 @@
 
 Equal vectors are one vector with a count first. Centroids are fitted on a bounded sample; every vector then goes to its
 nearest cell and, as a guest, to cells whose centroid is nearly as near: a linked vector differs by at most a chord, whose
-share along the line between two centroids is within ``MARGIN`` standard deviations of a random direction (MARGIN =
-sqrt(dimension) would make the search exact). Members meet members and guests of their cell; a pair seen from both
+share along the line between two centroids is within ``MARGIN`` standard deviations of a random direction. A pair
+is missed only if neither end looks into the other's cell, so twice that (MARGIN = sqrt(dimension) / 2 makes it exact). Members meet members and guests of their cell; a pair seen from both
 sides counts in one cell. Cells beyond ``block`` rows are cut into blocks, and pairs of blocks are the tasks.
 """
 
@@ -20,7 +20,7 @@ from tidelake.llm.common import components, materialise
 
 #: Bounds: vectors that the centroids are fitted on, centroids, rows of a block.
 SAMPLE, MAX_CELLS, BLOCK = 20_000, 4096, 4096
-CELL_ROWS, MARGIN, ROUNDS = 2500, 3.0, 12
+CELL_ROWS, MARGIN, ROUNDS = 2500, 1.5, 12
 
 
 def unit(x: np.ndarray) -> np.ndarray:
@@ -73,42 +73,59 @@ def _assign(broadcast, d: int, share: float, margin: float):
     return run
 
 
+def _hits(x: np.ndarray, y: np.ndarray, share: float) -> tuple[np.ndarray, np.ndarray]:
+    """Places (i, j) with x[i] . y[j] >= share: products in single precision, those near the bound again in double."""
+    rows, cols = [], []
+    y32 = y.astype(np.float32).T
+    for s in range(0, len(x), 512):
+        p = x[s : s + 512].astype(np.float32) @ y32
+        i, j = np.nonzero(p >= share - 1e-5)
+        v = p[i, j]
+        close = np.flatnonzero(v < share + 1e-5)
+        keep = np.ones(len(i), bool)
+        for c in range(0, len(close), 50_000):
+            k = close[c : c + 50_000]
+            keep[k] = np.einsum("ij,ij->i", x[s + i[k]], y[j[k]]) >= share
+        rows.append((i[keep] + s).astype(np.int32))
+        cols.append(j[keep].astype(np.int32))
+    return (np.concatenate(rows), np.concatenate(cols)) if rows else (np.empty(0, np.int32),) * 2
+
+
 def _block_links(cell: int, same: bool, left: dict, right: dict, share: float):
-    """Links of two blocks of a cell (or of one with itself): ids, links each counts here, smallest id of its local group."""
-    ids = np.concatenate([left["id"], right["id"]]) if not same else left["id"]
+    """Links of two blocks of a cell (or of one with itself): ids, links each counts here, smallest id of its local group.
+
+    Guests meet members only. A pair of two homes that both cells see counts in the smaller home.
+    """
     n, m = len(left["id"]), len(right["id"])
-    homes = np.unique(right["home"])
-    inside = np.zeros((n, len(homes)), bool)  # does the left row look into the right row's home?
-    for i, p in enumerate(left["probes"]):
-        inside[i] = np.isin(homes, p)
-    at = np.searchsorted(homes, right["home"])
-    linked, links_l, links_r = np.zeros((n, m), bool), np.zeros(n, np.int64), np.zeros(m, np.int64)
     own_l, own_r = left["home"] == cell, right["home"] == cell
-    back = np.array([{*p.tolist()} for p in right["probes"]], object) if (~own_l).any() and own_r.any() else None
-    for s in range(0, n, 512):
-        e = min(n, s + 512)
-        hit = left["v"][s:e] @ right["v"].T >= share
-        if same:
-            hit[np.arange(e - s), np.arange(s, e)] = False
-        both, l_in, r_in = own_l[s:e, None] & own_r, own_l[s:e, None] & ~own_r, ~own_l[s:e, None] & own_r
-        # a pair of two homes counts in the smaller home if it can be seen in both
-        count = hit & (both | (l_in & ((cell < right["home"]) | ~inside[s:e][:, at])))
-        if back is not None and (hit & r_in).any():
-            for i, j in zip(*np.nonzero(hit & r_in), strict=True):
-                count[i, j] = cell < left["home"][s + i] or left["home"][s + i] not in back[j]
-        linked[s:e] = hit & (both | l_in | r_in)
-        links_l[s:e] += count @ right["count"]
-        if not same:
-            links_r += left["count"][s:e] @ count
-    label = ids.copy()
-    l, r = (label, label) if same else (label[:n], label[n:])
+    parts = []
+    for rows, cols in ((np.flatnonzero(own_l), np.arange(m)), (np.flatnonzero(~own_l), np.flatnonzero(own_r))):
+        if same and len(rows) and not own_l[rows[0]]:
+            continue  # the same pairs as members by guests
+        if len(rows) and len(cols):
+            i, j = _hits(left["v"][rows], right["v"][cols], share)
+            parts.append((rows[i], cols[j]))
+    i, j = (np.concatenate([p[k] for p in parts]) if parts else np.empty(0, np.int64) for k in (0, 1))
+    if same:  # once for each pair
+        once = (i < j) | ~own_r[j]
+        i, j = i[once], j[once]
+    ids = left["id"] if same else np.concatenate([left["id"], right["id"]])
+    links, label = np.zeros(len(ids), np.int64), ids.copy()
+    if not len(i):
+        return ids, links, label
+    counted = own_l[i] & own_r[j]
+    for k in np.flatnonzero(~counted & (own_l[i] | own_r[j])):
+        host, guest = (left["probes"][i[k]], right["home"][j[k]]) if own_l[i[k]] else (right["probes"][j[k]], left["home"][i[k]])
+        counted[k] = cell < guest or guest not in host
+    jj = j if same else j + n
+    c = counted
+    links += np.bincount(i[c], right["count"][j[c]], len(ids)).astype(np.int64) + np.bincount(jj[c], left["count"][i[c]], len(ids)).astype(np.int64)
     while True:
-        low_l = np.minimum(l, np.where(linked, r, np.iinfo(np.int64).max).min(1, initial=np.iinfo(np.int64).max))
-        low_r = low_l if same else np.minimum(r, np.where(linked, low_l[:, None], np.iinfo(np.int64).max).min(0, initial=np.iinfo(np.int64).max))
-        if (low_l == l).all() and (low_r == r).all():
-            break
-        l, r = low_l, low_r
-    return ids, links_l if same else np.concatenate([links_l, links_r]), l if same else np.concatenate([l, r])
+        low = np.minimum(label[i], label[jj])
+        if (low == label[i]).all() and (low == label[jj]).all():
+            return ids, links, label
+        np.minimum.at(label, i, low)
+        np.minimum.at(label, jj, low)
 
 
 def _compare(d: int, share: float):
@@ -120,7 +137,7 @@ def _compare(d: int, share: float):
 
         def side(k):
             rows = t.filter(pa.array(block == k))
-            return {"id": rows["id"].to_numpy(), "home": rows["home"].to_numpy(), "count": rows["count"].to_numpy(), "probes": [np.array(p) for p in rows["probes"].to_pylist()], "v": _matrix(rows["v"].combine_chunks() if rows["v"].num_chunks != 1 else rows["v"].chunk(0), d)}
+            return {"id": rows["id"].to_numpy(), "home": rows["home"].to_numpy(), "count": rows["count"].to_numpy(), "probes": [frozenset(p) for p in rows["probes"].to_pylist()], "v": _matrix(rows["v"].combine_chunks() if rows["v"].num_chunks != 1 else rows["v"].chunk(0), d)}
 
         left = side(a)
         right = left if a == b else side(b)
@@ -173,7 +190,9 @@ def near_vectors(vectors: DataFrame, share: float = 0.95, id_col: str = "vec_id"
     found = materialise(parts, "links")
     comp = components(found.where("src != dst"))
     links = found.groupBy(F.col("src").alias("id")).agg(F.sum("links").alias("links"))
+    # written, so that the join below is of two plain exchanges, whose hot keys adaptive execution splits
     of = groups.select("h", "id", "count").join(links, "id", "left").join(comp.withColumnRenamed("node", "id"), "id", "left").select("h", (F.coalesce("links", F.lit(0)) + F.col("count") - 1).alias("links"), F.coalesce("comp", "id").alias("comp"))
+    of = materialise(of, "groups")
     out = slim.join(of, "h", "left").select("vec_id", F.coalesce("links", F.lit(0)).cast("long").alias("n_links"), F.when(F.col("vec_id").isNotNull(), F.coalesce("comp", "vec_id")).alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))
 
