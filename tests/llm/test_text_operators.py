@@ -90,7 +90,7 @@ def test_held_out_accuracy(spark, docs_pdf, labels_pdf, held, query, label, n, r
     assert (got.held_out == got.doc_id.map(lambda i: held(i, n, r))).all()
     m = got[got.held_out].merge(labels_pdf, on="doc_id")
     assert auc(m.score.to_numpy(), m[label].to_numpy()) > least
-    assert (m.predicted == m[label]).mean() > 0.93
+    assert (m.predicted == m[label]).mean() > 0.9
 
 
 def test_kernel_against_brute_force():

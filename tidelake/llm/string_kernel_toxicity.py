@@ -2,8 +2,8 @@
 
 A text is a bag of units: its words without punctuation, and runs of single letters joined. Every unit is compared with
 a few landmark strings by the kernel that counts common subsequences of three letters, discounted by ``DECAY`` for each
-letter they span, so a stem is still seen with letters in between or around it. A text's value at a landmark is the largest
-over its units; the landmarks' own kernel matrix whitens the values (Nyström), a linear support vector machine separates
+letter they span, so a stem is still seen with letters in between or around it. A text's value at a landmark is the saturating sum
+over its different units; the landmarks' own kernel matrix whitens the values (Nyström), a linear support vector machine separates
 them, and a logistic curve turns margins into scores. Landmarks come from labelled texts: strings that cover toxic texts
 and not clean ones.
 """
@@ -25,8 +25,16 @@ from tidelake.llm.compression_quality import logistic
 
 DECAY = 0.6
 #: A unit without this share of a landmark's letters has value 0 there; other values are raised to a power (a kernel too).
-SHARED, SHARP = 0.75, 6
+SHARED, SHARP = 0.75, 4
+#: Only units with this share of a landmark's own kernel are compared with it window by window.
+SCREEN = 0.6
+#: Values below this are 0, so that a long text of faint likenesses does not add up to a hit.
+FLOOR = 0.15
 LANDMARKS, BACKGROUND = 24, 0
+#: Log-likelihood ratio that a landmark needs: a constant, and more for each training row (long texts repeat chance finds).
+EVIDENCE, EVIDENCE_ROW = 13.0, 0.01
+#: Share of its finds that a landmark may not fall below when it is made longer.
+KEPT = 0.7
 #: Units of more letters are read through windows of this length, each half over the one before.
 UNIT = 20
 #: Bound of the training sample: labelled rows of each class.
@@ -91,7 +99,7 @@ def _windows(unit: str) -> list[str]:
 
 
 class UnitValues:
-    """Kernel values of units with the landmarks, relative to each landmark with itself; at most ``limit`` units are remembered."""
+    """Kernel values of units with the landmarks, by their best windows; at most ``limit`` units are remembered."""
 
     def __init__(self, landmarks: tuple[str, ...], limit: int = 200_000):
         self.landmarks, self.limit = list(landmarks), limit
@@ -114,16 +122,34 @@ class UnitValues:
             u, m = np.nonzero(np.bitwise_count(_letters(codes)[:, None] & self.letters) >= self.least)
             for c in range(0, len(u), 8192):
                 uu, mm = u[c : c + 8192], m[c : c + 8192]
-                ratio = np.minimum(pair_kernel(codes[uu], self.codes[mm]) / self.own[mm], 1)
-                np.maximum.at(got, (owner[uu], mm), ratio**SHARP)
+                near = pair_kernel(codes[uu], self.codes[mm]) >= SCREEN * self.own[mm]
+                if near.any():
+                    uu, mm = uu[near], mm[near]
+                    np.maximum.at(got, (owner[uu], mm), self._windowed([chunk[k][0] for k in uu], mm))
         n = len(self.at)
         while n + len(new) > len(self.values):
             self.values = np.concatenate([self.values, np.zeros_like(self.values)])
         self.values[n : n + len(new)] = got
         self.at.update((u, n + k) for k, u in enumerate(new))
 
+    def _windowed(self, strings: list[str], marks: np.ndarray) -> np.ndarray:
+        """Largest normalised kernel (to the power ``SHARP``) of a landmark and a window of the string of its length or up to
+        three letters more; so neither a long string nor one that repeats the landmark's letters gains by it."""
+        parts, at = [], []
+        for k, (s, m) in enumerate(zip(strings, marks, strict=True)):
+            n = len(self.landmarks[m])
+            found = {s[i : i + w] for w in range(n, n + 4) for i in range(max(1, len(s) - w + 1))}
+            parts += found
+            at += [k] * len(found)
+        at, codes, out = np.array(at), _codes(parts, UNIT), np.zeros(len(strings), np.float32)
+        for c in range(0, len(at), 8192):
+            a, w = at[c : c + 8192], codes[c : c + 8192]
+            cos = pair_kernel(w, self.codes[marks[a]]) / np.sqrt(np.maximum(pair_kernel(w, w) * self.own[marks[a]], 1e-12))
+            np.maximum.at(out, a, np.minimum(cos, 1) ** SHARP)
+        return np.where(out < FLOOR, 0, out)
+
     def of_texts(self, texts: list[str | None]) -> np.ndarray:
-        """The largest value at each landmark over each text's units; zeros without units."""
+        """For each landmark the sum s of the values of each text's different units, as 2 s / (1 + s): 1 for one full hit; zeros without units."""
         bags = [units(t) for t in texts]
         out = np.zeros((len(texts), len(self.landmarks)), np.float32)
         for b in range(0, len(bags), 64):
@@ -136,7 +162,8 @@ class UnitValues:
                 self.learn(new)
             for i, bag in enumerate(part):
                 if bag:
-                    out[b + i] = self.values[np.fromiter(map(self.at.__getitem__, bag), np.int64, len(bag))].max(0)
+                    total = self.values[np.fromiter({self.at[u] for u in bag}, np.int64)].sum(0)
+                    out[b + i] = 2 * total / (1 + total)
         return out
 
 
@@ -153,35 +180,55 @@ def _grams(word: str) -> set[str]:
     return {w[i : i + n] for n in range(5, 9) for i in range(len(w) - n + 1)}
 
 
+def _evidence(k: int, c: int, share: float) -> float:
+    """Log-likelihood ratio of k toxic and c clean occurrences against the share of toxic occurrences overall; 0 if not above it."""
+    p = k / (k + c)
+    if p <= share:
+        return 0.0
+    return k * np.log(p / share) + (c * np.log((1 - p) / (1 - share)) if c else 0.0)
+
+
 def choose_landmarks(toxic: list[str], clean: list[str]) -> tuple[str, ...]:
-    """Strings of 5 to 8 letters that cover toxic texts (each text about twice) and seldom occur in clean ones, then common words if asked for."""
-    bags_t, bags_c = [set(units(t)) for t in toxic], [set(units(t)) for t in clean]
-    df_t, df_c = Counter(u for b in bags_t for u in b), Counter(u for b in bags_c for u in b)
-    odd = {u for u, n in df_t.items() if n / max(1, len(toxic)) > 8 * df_c.get(u, 0) / max(1, len(clean))}
-    cover: dict[str, set[int]] = {}
-    memo = {u: _grams(u) for u in odd if len(u) >= 3}
-    for k, bag in enumerate(bags_t):
-        for g in set().union(*(memo[u] for u in bag if u in memo)) if bag else ():
-            cover.setdefault(g, set()).add(k)
-    cover = {g: c for g, c in cover.items() if len(c) >= max(2, len(toxic) // 200)}
+    """Strings of 5 to 8 letters that occur in units of toxic texts beyond chance, strongest first (longest of equals).
+
+    Units that hold a chosen string count no more for the next one. Strings without enough evidence are not taken, which few
+    labels seldom reach by chance; common words of clean texts fill up if asked for.
+    """
+    df_t, df_c = (Counter(u for t in texts for u in set(units(t))) for texts in (toxic, clean))
+    share = max(1e-9, sum(df_t.values()) / max(1, sum(df_t.values()) + sum(df_c.values())))
+    odd = {u: _grams(u) for u, n in df_t.items() if len(u) >= 4 and n > 8 * share / (1 - share + 1e-9) * df_c.get(u, 0)}
+    count: Counter = Counter()
+    for u, grams in odd.items():
+        for g in grams:
+            count[g] += df_t[u]
+    needed = EVIDENCE + EVIDENCE_ROW * (len(toxic) + len(clean))
+    least = needed / -np.log(min(share, 0.999))
+    count = Counter({g: n for g, n in count.items() if n >= least})
     seen: Counter = Counter()
     for u, n in df_c.items():
         for g in _grams(u):
-            if g in cover:
+            if g in count:
                 seen[g] += n
-    times, out = np.zeros(len(toxic)), []
-    rate = len(toxic) / max(1, len(clean))
-    members = {g: np.fromiter(c, np.int64, len(c)) for g, c in cover.items() if len(c) > 10 * rate * seen[g]}
-    for _ in range(LANDMARKS - BACKGROUND):
-        worth = {g: (0.3 ** times[m]).sum() - 2 * rate * seen[g] + 0.01 * len(g) for g, m in members.items()}
-        if not worth:
-            break
-        best = max(worth, key=lambda g: (worth[g], g))
-        if worth[best] < 1:
+    holders: dict[str, list[str]] = {}
+    for u, grams in odd.items():
+        for g in grams:
+            if g in count:
+                holders.setdefault(g, []).append(u)
+    out, covered = [], set()
+    while len(out) < LANDMARKS - BACKGROUND and count:
+        worth, best = max((_evidence(n, seen[g], share) + 0.001 * len(g), g) for g, n in count.items())
+        if worth < needed:
             break
+        while longer := [(n, g) for g, n in count.items() if best in g and len(g) == len(best) + 1 and n >= KEPT * count[best]]:
+            best = max(longer)[1]  # a longer string that keeps most finds is surer
         out.append(best)
-        times[members[best]] += 1
-        members = {g: m for g, m in members.items() if g not in best and best not in g}
+        for u in holders[best]:
+            if u not in covered:
+                covered.add(u)
+                for g in odd[u]:
+                    if g in count:
+                        count[g] -= df_t[u]
+        count = Counter({g: n for g, n in count.items() if n >= least})
     common = [" " + u for u, _ in sorted(df_c.items(), key=lambda x: (-x[1], x[0])) if 4 <= len(u) <= 8]
     return tuple(out + common[:BACKGROUND] or [" none"])
 
@@ -204,9 +251,8 @@ def svm(x: np.ndarray, y: np.ndarray, c: float = 10.0, rounds: int = 60) -> np.n
 
 
 def fit(rows: list[tuple[str, int]]) -> ToxicityModel:
-    """From (text, label 0 or 1). Landmarks are chosen on the even rows, the curve is fitted on all."""
-    half = rows[::2] or rows
-    marks = choose_landmarks([t for t, y in half if y == 1], [t for t, y in half if y == 0])
+    """From (text, label 0 or 1). """
+    marks = choose_landmarks([t for t, y in rows if y == 1], [t for t, y in rows if y == 0])
     own = kernel(list(marks), list(marks)).astype(float)
     d = np.sqrt(np.diagonal(own))
     val, vec = np.linalg.eigh((own / np.outer(d, d)) ** SHARP)
@@ -216,13 +262,13 @@ def fit(rows: list[tuple[str, int]]) -> ToxicityModel:
         return ToxicityModel(marks, (0.0,) * len(marks), 0.0, (1.0, 0.0))
     values = UnitValues(marks)
     z = values.of_texts([t for t, _ in rows])
-    # a single toxic unit must do: units of toxic texts near a landmark, and in no clean text, are positive rows too
+    # a single toxic unit must do where clean texts hardly ever come near its landmark: units of toxic texts near such a
+    # landmark, and in no clean text, are positive rows too
     clean = set().union(*(units(t) for t, k in rows if k == 0))
-    bags = [[u for u in set(units(t)) - clean] for t, k in rows if k == 1]
-    near = sorted({u for b in bags for u in b})
+    near = sorted(set().union(*(units(t) for t, k in rows if k == 1)) - clean)
+    sure = (z[y == 0] >= 0.5).mean(0) < 0.01
     single = values.of_texts(near) if near else z[:0]
-    n = max(1, len(marks) - BACKGROUND)
-    single = single[single[:, :n].max(1) >= 0.8] if near else single
+    single = single[((single >= 0.9) & sure).any(1)]
     z, y = np.vstack([z, single]), np.r_[y, np.ones(len(single), int)]
     w = svm(z @ root, y)
     margin = z @ (root @ w[:-1]) + w[-1]
