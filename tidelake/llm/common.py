@@ -2,34 +2,31 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
+import gc
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from tidelake.storage import materialise, shared_dir  # noqa: F401
+
 #: Column names used inside plans carry this prefix, so that they cannot clash with a caller's columns.
 P = "__tl_"
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder in ``spark.checkpoint.dir``; a local temporary one only where that is unset (tests)."""
-    sc = spark.sparkContext
-    base = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None)
-    if not base:
-        base = getattr(sc, "_tidelake_dir", None)
-        if base is None:
-            base = sc._tidelake_dir = tempfile.mkdtemp(prefix="tidelake-")
-    return base.rstrip("/")
+def release(spark: SparkSession) -> None:
+    """Lets Spark's cleaner remove the shuffle files of plans that are referred to no more, before a phase that needs disk."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
 
 
-def materialise(df: DataFrame, name: str) -> DataFrame:
-    """Write ``df`` as Parquet in the shared folder and read it back: a cut of lineage that survives lost executors."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+def discard(table: DataFrame) -> None:
+    """Deletes a table of ``materialise`` once everything made from it has been written itself, and its shuffle files."""
+    spark, path = table.sparkSession, table.__dict__.get("tidelake_path")
+    release(spark)
+    if path:
+        p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(p, True)
 
 
 def mix64(x: np.ndarray) -> np.ndarray:
@@ -58,7 +55,9 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds:
         large = both.join(low, "u").where(F.col("v") > F.col("u")).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
         low2 = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low2, "u").select(F.explode(F.array(F.struct("v", "m"), F.struct(F.col("u").alias("v"), "m"))).alias("e"))
-        state = materialise(small.select(F.col("e.v").alias("u"), F.col("e.m").alias("v")).where("u != v").distinct(), "cc")
+        before, state = state, materialise(small.select(F.col("e.v").alias("u"), F.col("e.m").alias("v")).where("u != v").distinct(), "cc")
+        del both, low, large, low2, small
+        discard(before)
         now = state.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == last or not now[0]:
             break

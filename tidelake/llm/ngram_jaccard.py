@@ -23,9 +23,10 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from tidelake.llm.common import components, materialise, mix64
+from tidelake.llm.common import components, discard, materialise, mix64, release
 from tidelake.llm.shingles import WordHash, shingle_set
 
 CLASS_RATIO = 1.35
@@ -194,18 +195,22 @@ def ngram_jaccard_classes(docs: DataFrame, width: int = 5, share: tuple[int, int
     num, den = share
     base = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     signed = materialise(base.mapInArrow(_sign(width, num, den), "doc_id long, n long, h long, keys array<long>"), "signed")
+    keys_table, usable = signed, signed.where("h is not null and doc_id is not null")
+    # the sets of a key stream past its first one: one shuffle, nothing gathered
+    first = F.first("h").over(W.partitionBy("key").orderBy("h").rowsBetween(W.unboundedPreceding, W.currentRow))
+    keyed = usable.select("h", F.explode("keys").alias("key")).withColumn("low", first)
+    met = materialise(keyed.where("h != low").select(F.col("h").alias("src"), F.col("low").alias("dst")).distinct(), "met")
+    signed = materialise(signed.select("doc_id", "n", "h"), "sets")
+    discard(keys_table)  # not needed again
     usable = signed.where("h is not null and doc_id is not null")
-    reps = usable.groupBy("h").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"))
-
-    keyed = usable.select("h", F.explode("keys").alias("key"))
-    shared = keyed.groupBy("key").agg(F.min("h").alias("low"), F.max("h").alias("high")).where("low < high").select("key", "low")
-    met = keyed.join(shared.hint("shuffle_hash"), "key").where("h != low").select(F.col("h").alias("src"), F.col("low").alias("dst")).distinct()
     near = components(met).withColumnsRenamed({"node": "h", "comp": "nb"})
+    reps = usable.groupBy("h").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"))
 
     members = near.join(reps, "h")
     sizes = members.groupBy("nb").agg(F.ceil(F.sum("n") / block_shingles).cast("int").alias("blocks"))
     members = members.join(sizes, "nb").select("nb", "h", "rep", "blocks", F.pmod(F.xxhash64("h"), F.col("blocks")).cast("int").alias("block"))
     text = materialise(base.join(members.hint("shuffle_hash"), base.doc_id == members.rep).select("nb", "h", "rep", "blocks", "block", "text"), "near")
+    release(docs.sparkSession)
 
     # block 0 meets every block; a neighbourhood of one block is done with that
     first = text.withColumn("task", F.explode(F.when(F.col("block") == 0, F.sequence(F.lit(0), F.col("blocks") - 1)).otherwise(F.array("block"))))
