@@ -25,4 +25,6 @@ def materialise(df: DataFrame, name: str, partition_by: list[str] | None = None)
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     writer = df.write.option("compression", "zstd")
     (writer.partitionBy(*partition_by) if partition_by else writer).parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.__dict__["tidelake_path"] = path
+    return out
