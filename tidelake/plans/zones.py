@@ -76,7 +76,7 @@ class ZonedIndex:
         if self.nodes is None:
             pairs = small(queries.withColumn("case", F.lit(0))).join(self.zones, self._zone_test())
         else:
-            pairs = small(self.visited(queries)).join(self.zones, "node").where(self._zone_test())
+            pairs = self.visited(queries).join(self.zones, "node").where(self._zone_test())
         covered = (F.col("a_min") >= F.col("qal")) & (F.col("a_max") <= F.col("qah"))
         return pairs.select("qid", "qtl", "qth", "qal", "qah", "case", "zone", "n", covered.alias("covered"))
 
@@ -97,7 +97,9 @@ class ZonedIndex:
 
     def query_batch(self, queries: DataFrame, payload: list[str] | None = None) -> DataFrame:
         """(qid, rid, payload): all answers of a batch of queries."""
-        hit = self.records.join(small(self.candidates(queries)), "zone").where(self.residual())
+        # written, so that Catalyst knows its size and broadcasts it only below its threshold
+        cand = materialise(self.candidates(queries), "candidates")
+        hit = self.records.join(cand, "zone").where(self.residual())
         return self._alive(hit.select("qid", "rid", *(payload or [])))
 
     def query_branches(self, queries: DataFrame) -> DataFrame:
