@@ -88,4 +88,20 @@ QUERIES: dict[str, Query] = {
     "op6_sharding": op6, "op7_secrets": op7, "op8_decontamination": op8, "op9_mixing": op9, "op10_token_counts": op10,
 }
 
-SQL: dict[str, str] = {}
+_REACH = """reach(x, y) as (select id, id from node union select r.x, l.y from reach r join link l on r.y = l.x)"""
+
+SQL: dict[str, str] = {
+    "op1_ngram_jaccard": f"""
+        with recursive words as (select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') as w from documents),
+        node as (select doc_id as id, case when len(w) = 0 then [] else list_distinct(list_transform(range(1, greatest(len(w) - 2, 1) + 1), lambda i: array_to_string(w[i:i + 2], ' '))) end as s from words),
+        each as (select id, len(s) as n, unnest(s) as s from node),
+        link as (select a.id as x, b.id as y from each a join each b on a.s = b.s and a.id <> b.id group by a.id, b.id, a.n, b.n having 100 * count(*) >= 90 * (a.n + b.n - count(*))),
+        {_REACH}
+        select id as doc_id, cast(len(any_value(s)) as bigint) as n_shingles, min(y) as component_id from node join reach on id = x group by id""",
+    "op5_embedding_dedup": f"""
+        with recursive node as (select vec_id as id, embedding::double[] as v from embeddings),
+        fit as (select id, v from node where v is not null and len(list_filter(v, lambda c: c is null or not isfinite(c))) = 0 and len(list_filter(v, lambda c: c <> 0)) > 0),
+        link as (select a.id as x, b.id as y from fit a join fit b on a.id <> b.id and list_cosine_similarity(a.v, b.v) >= 0.95),
+        {_REACH}
+        select id as vec_id, (select count(*) from link where x = id) as n_links, min(y) as component_id, id = min(y) as kept from node join reach on id = x group by id""",
+}
