@@ -6,8 +6,8 @@ point and a node (or of two points) bound the overlap from above, and pairs that
 the sets themselves.
 
 Distribution. A single R-tree over all points prunes badly in so many dimensions and cannot be one task, so points
-first meet in neighbourhoods: for a class of sizes whose linked sets can differ in at most D shingles, D + 1
-groups are used, so two linked sets have at least one group with equal content (pigeonhole), and the hash of a
+first meet in neighbourhoods: for a class of sizes whose linked sets can differ in at most D shingles, a few more
+than D groups are used, so two linked sets have at least one group with equal content (pigeonhole), and the hash of a
 group's content is an equi-join key. Neighbourhoods are the connected components of shared keys; an R-tree is
 built for each of them. A neighbourhood beyond ``block_shingles`` is cut into blocks: one block meets all
 the others first, and then only sets whose classes still differ are compared, block by block. Links found
@@ -17,7 +17,9 @@ links in proportion to its size. Nothing is dropped, capped or sampled.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -29,7 +31,7 @@ from pyspark.sql import functions as F
 from tidelake.llm.common import components, discard, materialise, mix64, release
 from tidelake.llm.shingles import WordHash, shingle_set
 
-CLASS_RATIO = 1.35
+CLASS_RATIO = 1.5
 BLOCK_SHINGLES = 400_000
 TRIES = 6
 
@@ -45,11 +47,25 @@ def size_bounds(limit: int) -> np.ndarray:
 _BOUNDS = size_bounds(1 << 34)
 
 
+@lru_cache(4096)
+def scheme(c: int, num: int, den: int) -> tuple[int, int]:
+    """(D, groups) of a size class: how much linked sets can differ, and groups enough that a set as small as can be here
+    hardly ever fills D or fewer of them."""
+    top = int(_BOUNDS[c + 1]) - 1
+    d = (den - num) * 2 * top // (den + num)
+    least = max(1, -(-int(_BOUNDS[c]) * num // den))
+    g = d + 1
+    while d and g * (1 - (1 - 1 / g) ** least) < d + 1 + 2 * (g * math.exp(-least / g)) ** 0.5 and g < 4 * (d + 1):
+        g += 1 + g // 64
+    return d, g
+
+
 def group_keys(s: np.ndarray, num: int, den: int) -> np.ndarray:
     """Keys of a sorted set such that two linked sets (``den * inter >= num * union``) have one in common.
 
-    A scheme belongs to a size class and serves pairs whose larger set is in it. If the group that two
-    sets agree on may be empty in both, both go on to another partition; after ``TRIES`` of them to one common key.
+    A scheme belongs to a size class and serves pairs whose larger set is in it. Linked sets differ in at most D shingles,
+    so at most D groups differ; a set that fills more than D groups agrees with its partner on one that is filled. Sets that
+    fill fewer go on to another partition too, as their partners of that kind do; after ``TRIES`` of them to one common key.
     """
     n, keys = len(s), []
     if not n:
@@ -57,7 +73,7 @@ def group_keys(s: np.ndarray, num: int, den: int) -> np.ndarray:
     first = int(np.searchsorted(_BOUNDS, n, "right")) - 1
     last = int(np.searchsorted(_BOUNDS, n * den // num, "right")) - 1
     for c in range(first, last + 1):
-        g = (den - num) * 2 * int(_BOUNDS[c + 1] - 1) // (den + num) + 1
+        d, g = scheme(c, num, den)
         for attempt in range(TRIES):
             v = s if not attempt else np.sort(mix64(s ^ np.uint64(attempt)))
             cuts = np.searchsorted(((v >> np.uint64(32)) * np.uint64(g)) >> np.uint64(32), np.arange(g + 1, dtype=np.uint64))
@@ -66,7 +82,7 @@ def group_keys(s: np.ndarray, num: int, den: int) -> np.ndarray:
             tag = mix64(np.arange(g, dtype=np.uint64) + np.uint64(((c * TRIES + attempt) << 36) + 1))
             full = cuts[1:] > cuts[:-1]
             keys.append(mix64(content[full] ^ tag[full]))
-            if full.all():
+            if full.sum() > d:
                 break
         else:
             keys.append(mix64(np.array([(c << 40) + 7], np.uint64)))
