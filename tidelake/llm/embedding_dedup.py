@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from tidelake.llm.common import components, materialise
 
 #: Bounds: vectors that the centroids are fitted on, centroids, rows of a block.
-SAMPLE, MAX_CELLS, BLOCK = 20_000, 4096, 4096
+SAMPLE, MAX_CELLS, BLOCK = 20_000, 4096, 2048
 CELL_ROWS, MARGIN, ROUNDS = 2500, 1.5, 12
 
 
