@@ -27,8 +27,8 @@ def form_topic(text: Column) -> Column:
     n = F.greatest(F.length(text), F.lit(1))
     share = lambda c: (F.length(text) - F.length(F.replace(text, F.lit(c), F.lit("")))) / n
     return (
-        F.when(F.coalesce(F.length(text), F.lit(0)) < 300, "brief").when(share("|") > 0.02, "table").when(F.upper(text) == text, "shouting")
-        .when(share("!") > 0.02, "shouting").when(F.length(text) > 8000, "long").otherwise("prose")
+        F.when(F.coalesce(F.length(text), F.lit(0)) < 300, "brief").when(share("|") > 0.02, "table").when(share("!") > 0.02, "shouting")
+        .when(F.length(text) > 8000, "long").otherwise("prose")
     )
 
 
@@ -46,7 +46,7 @@ def tempered(cells: DataFrame, dim: str, power: float) -> Column:
     return raised / F.sum(F.when(own > 0, raised * F.col("w") / own)).over(W.partitionBy())
 
 
-def rake(cells: DataFrame, targets: dict[str, dict[str, float] | float]) -> DataFrame:
+def rake(cells: DataFrame, targets: dict[str, dict[str, float] | float], rounds: int = ROUNDS, tolerance: float = TOLERANCE) -> DataFrame:
     """cells: one row for each combination of dims with weight ``w``; adds ``x``, raked to the targets of each dim.
 
     A target is a map from value to share, or an exponent for tempered shares. Shares are normalised over the values
@@ -63,7 +63,7 @@ def rake(cells: DataFrame, targets: dict[str, dict[str, float] | float]) -> Data
         else:
             one = one.withColumn(f"t_{d}", tempered(one, d, float(t)))
     one = materialise(one.withColumn("total", F.sum("w").over(W.partitionBy())).withColumn("x", F.col("w").cast("double")), "cells")
-    for _ in range(ROUNDS):
+    for _ in range(rounds):
         one = one.coalesce(1)
         for _ in range(SWEEPS_A_ROUND):
             for d in targets:
@@ -73,7 +73,7 @@ def rake(cells: DataFrame, targets: dict[str, dict[str, float] | float]) -> Data
         for d in targets:
             off = F.greatest(off, F.abs(F.sum("x").over(W.partitionBy(d)) / F.col("total") - F.col(f"t_{d}")))
         one = materialise(one.withColumn("off", F.when(F.col("x") > 0, off).otherwise(0.0)), "cells")
-        if (one.agg(F.max("off")).first()[0] or 0.0) < TOLERANCE:
+        if (one.agg(F.max("off")).first()[0] or 0.0) < tolerance:
             break
         one = one.drop("off")
     return one.drop("off")
@@ -87,7 +87,7 @@ def sampling_rates(fitted: DataFrame, share: float | None = None) -> DataFrame:
     return fitted.coalesce(1).withColumn("rate", F.coalesce(ratio * scale, F.lit(0.0))).withColumn("p", F.least(F.lit(1.0), "rate")).withColumn("weight", F.when(F.col("p") > 0, F.col("rate") / F.col("p")).otherwise(0.0))
 
 
-def mix_sources(docs: DataFrame, targets: dict[str, dict[str, float] | float] | None = None, share: float | None = 0.5, seed: int = 17, topic: Column | None = None, keep: list[str] | None = None) -> DataFrame:
+def mix_sources(docs: DataFrame, targets: dict[str, dict[str, float] | float] | None = None, share: float | None = 0.5, seed: int = 17, topic: Column | None = None, keep: list[str] | None = None, rounds: int = ROUNDS, tolerance: float = TOLERANCE) -> DataFrame:
     """The kept documents, with ``topic``, ``tokens``, ``p`` (probability), ``weight`` and ``u`` (the id's number in [0, 1)); kept if u < p.
 
     Null sources, languages and topics are values of their own (''). Null ids share one number for each text; repeated
@@ -100,12 +100,13 @@ def mix_sources(docs: DataFrame, targets: dict[str, dict[str, float] | float] |
     made = {P + "source": blank(F.col("source")), P + "lang": blank(F.col("lang")), P + "topic": blank(topic if topic is not None else form_topic(text)), "tokens": word_tokens(text)}
     new = ("topic", "tokens", "p", "weight", "u")
     carried = [c for c in (docs.columns if keep is None else keep) if c not in new]
-    u = F.pmod(F.coalesce(F.xxhash64(F.col("doc_id"), F.lit(seed)), F.lit(0)), F.lit(1 << 40)) / float(1 << 40)
-    u = F.when(F.col("doc_id").isNull(), F.pmod(F.xxhash64(text, F.lit(seed)), F.lit(1 << 40)) / float(1 << 40)).otherwise(u)
+    # md5 as other engines have it too; 52 bits are exact as a double
+    name = F.coalesce(F.col("doc_id").cast("string"), F.md5(F.coalesce(text, F.lit(""))))
+    u = F.conv(F.substring(F.md5(F.concat(name, F.lit(f":{seed}"))), 1, 13), 16, 10).cast("double") / float(1 << 52)
     df = docs.select(*[F.col(f"`{c}`") for c in carried], *[v.alias(k) for k, v in made.items()], u.alias("u"))
     names = {P + d: d for d in DIMS}
     cells = docs.select(*[v.alias(k) for k, v in made.items()]).groupBy(*names).agg(F.sum("tokens").alias("w"), F.count("*").alias("docs")).withColumnsRenamed(names)
-    rates = materialise(sampling_rates(rake(materialise(cells, "cells"), targets), share).select(*[F.col(d).alias(k) for k, d in names.items()], "p", "weight"), "rates")
+    rates = materialise(sampling_rates(rake(materialise(cells, "cells"), targets, rounds, tolerance), share).select(*[F.col(d).alias(k) for k, d in names.items()], "p", "weight"), "rates")
     few = rates.count() <= BROADCAST_CELLS
     out = df.join(F.broadcast(rates) if few else rates, list(names)).where(F.col("u") < F.col("p"))
     return out.select(*carried, F.col(P + "topic").alias("topic"), "tokens", "p", "weight", "u")

@@ -10,13 +10,16 @@ from pyspark.sql import functions as F
 from tidelake.llm import compression_quality, string_kernel_toxicity
 from tidelake.llm.embedding_dedup import near_vectors
 from tidelake.llm.html_lstm import extract_main_text
-from tidelake.llm.mixing import mix_sources
+from tidelake.llm.mixing import SWEEPS_A_ROUND, TEMPER, mix_sources
 from tidelake.llm.ngram_jaccard import ngram_jaccard_classes
 from tidelake.llm.secrets import find_secrets
 from tidelake.llm.sharding import shard_records
 from tidelake.llm.string_tiling import find_leaks
 from tidelake.llm.token_count import token_counts
 
+#: Raking rounds of the query: a fixed number, so that another engine can repeat it.
+MIX_ROUNDS = 3
+
 Query = Callable[[SparkSession, str], DataFrame]
 
 
@@ -76,7 +79,8 @@ def op8(spark, sf_dir):
 
 
 def op9(spark, sf_dir):
-    return mix_sources(table(spark, sf_dir, "documents"), keep=["doc_id", "source", "lang"])
+    out = mix_sources(table(spark, sf_dir, "documents"), keep=["doc_id", "source", "lang"], rounds=MIX_ROUNDS, tolerance=0.0)
+    return out.withColumns({c: F.round(c, 9) for c in ("p", "weight")})
 
 
 def op10(spark, sf_dir):
@@ -88,6 +92,22 @@ QUERIES: dict[str, Query] = {
     "op6_sharding": op6, "op7_secrets": op7, "op8_decontamination": op8, "op9_mixing": op9, "op10_token_counts": op10,
 }
 
+def mixing_sql() -> str:
+    """The same raking as a chain of steps: as many sweeps over the three marginals as ``op9`` makes."""
+    share = lambda c: f"(length(text) - length(replace(text, '{c}', ''))) / greatest(length(text), 1)"
+    steps = [f"""d as (select doc_id, coalesce(source, '') as s, coalesce(lang, '') as l, case when length(text) < 300 then 'brief' when {share("|")} > 0.02 then 'table' when {share("!")} > 0.02 then 'shouting' when length(text) > 8000 then 'long' else 'prose' end as t,
+        cast(length(text) - length(replace(replace(text, ' ', ''), chr(10), '')) + 1 as double) as tokens, cast(cast('0x' || substr(md5(doc_id || ':17'), 1, 13) as bigint) as double) / {1 << 52} as u from (select doc_id, source, lang, coalesce(text, '') as text from documents))""",
+        "c as (select s, l, t, sum(tokens) as w from d group by all)", "m as (select *, sum(w) over () as total, " + ", ".join(f"sum(w) over (partition by {k}) as own_{k}" for k in "slt") + " from c)",
+        "x0 as (select s, l, t, w, w as x, total, " + ", ".join(f"pow(own_{k}, {TEMPER}) / sum(pow(own_{k}, {TEMPER}) * w / own_{k}) over () as t_{k}" for k in "slt") + " from m)"]
+    n = 0
+    for _ in range(MIX_ROUNDS * SWEEPS_A_ROUND):
+        for k in "slt":
+            steps.append(f"x{n + 1} as materialized (select * replace (x * t_{k} * total / sum(x) over (partition by {k}) as x) from x{n})")
+            n += 1
+    steps.append(f"r as (select s, l, t, 0.5 * x / w as rate from x{n})")
+    return f"with {', '.join(steps)} select doc_id, s as source, l as lang, t as topic, tokens, round(least(rate, 1), 9) as p, round(rate / least(rate, 1), 9) as weight, u from d join r using (s, l, t) where u < least(rate, 1)"
+
+
 _REACH = """reach(x, y) as (select id, id from node union select r.x, l.y from reach r join link l on r.y = l.x)"""
 
 SQL: dict[str, str] = {
@@ -104,4 +124,5 @@ SQL: dict[str, str] = {
         link as (select a.id as x, b.id as y from fit a join fit b on a.id <> b.id and list_cosine_similarity(a.v, b.v) >= 0.95),
         {_REACH}
         select id as vec_id, (select count(*) from link where x = id) as n_links, min(y) as component_id, id = min(y) as kept from node join reach on id = x group by id""",
+    "op9_mixing": mixing_sql(),
 }
