@@ -32,7 +32,7 @@ def pack(df: DataFrame, order: list[str], capacity: int, groups: list[str] | Non
     """
     dealt = df.repartitionByRange(*order).sortWithinPartitions(*order)
     # the counter is fixed by writing the rows; without that a recomputed task could number them anew
-    run = (F.monotonically_increasing_id() / capacity).cast("bigint")
+    run = F.expr(f"monotonically_increasing_id() div {int(capacity)}")
     numbered = dealt.withColumn("run", run)
     return materialise(numbered.withColumn("zone", F.xxhash64(*(groups or []), "run")).drop("run"), "records")
 
