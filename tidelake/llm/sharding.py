@@ -17,7 +17,7 @@ from pyspark.sql import Window as W
 from tidelake.llm.common import P
 
 #: A shard is numbered in this many pieces. Piece counts (shards x pieces rows) are all that is summed up in order.
-PIECES = 256
+PIECES = 1024
 #: 2 ** 52: hashes are cut to 52 bits so that they are exact as doubles.
 _BITS = 4503599627370496
 
