@@ -65,7 +65,11 @@ def report(spark) -> None:
     from tidelake.storage import materialise
 
     say = lambda **x: print(json.dumps({k: round(v, 4) if isinstance(v, float) else v for k, v in x.items()}), flush=True)
-    total = lambda ix, q: ix.explain_cost(q).agg(*[F.sum(c).alias(c) for c in ix.explain_cost(q).columns if c != "qid"]).first().asDict()
+
+    def total(index, q) -> dict:
+        cost = index.explain_cost(q)
+        return cost.agg(*[F.sum(c).alias(c) for c in cost.columns if c != "qid"]).first().asDict()
+
     names = os.environ.get("BENCH_RELATIONS", ",".join(RELATIONS)).split(",")
     for name in names:
         rows, domain = materialise(relation(spark, SF, name), "rows"), RELATIONS[name].domain
@@ -82,7 +86,7 @@ def report(spark) -> None:
                 index = composite.bounds_tree(rows, capacity=capacity)
                 build = time.perf_counter() - t
             k, s = measure_queries(index, sweeps[0.001])
-            say(experiment="capacity", relation=name, capacity=capacity, build=build, query=s, **total(index, sweeps[0.001]), **index.size())
+            say(experiment="capacity", relation=name, capacity=capacity, build=build, query=s, **total(index, sweeps[0.001]), **{f"index_{k}": v for k, v in index.size().items()})
         on, off = composite.bounds_tree(rows), composite.bounds_tree(rows, a_pruning=False)
         for sel, q in sweeps.items():
             for label, ix in (("on", on), ("off", off)):
