@@ -89,23 +89,37 @@ def group_keys(s: np.ndarray, num: int, den: int) -> np.ndarray:
     return np.concatenate(keys).view(np.int64)
 
 
-_SIGNED = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("h", pa.int64()), ("keys", pa.list_(pa.int64()))])
+def set_hash(s: np.ndarray) -> np.int64:
+    return np.uint64(xxhash.xxh3_64_intdigest(s.tobytes())).view(np.int64)
 
 
-def _sign(width: int, num: int, den: int):
+def _sign(width: int):
+    """doc_id, text to doc_id, size and hash of the set (null for the empty set)."""
+    schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("h", pa.int64())])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memo = WordHash()
         for batch in batches:
-            ids, texts = batch.column(0), batch.column(1)
             for at in range(0, batch.num_rows, 512):
-                n, h, keys = [], [], []
-                for text in texts[at : at + 512].to_pylist():
-                    s = shingle_set(text, width, memo)
-                    n.append(len(s))
-                    h.append(np.uint64(xxhash.xxh3_64_intdigest(s.tobytes())).view(np.int64) if len(s) else None)
-                    keys.append(group_keys(s, num, den))
-                off = np.concatenate([[0], np.cumsum([len(k) for k in keys])]).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([ids[at : at + 512], pa.array(n, pa.int64()), pa.array(h, pa.int64()), pa.ListArray.from_arrays(pa.array(off), pa.array(np.concatenate(keys)))], schema=_SIGNED)
+                part = batch.slice(at, 512)
+                sets = [shingle_set(t, width, memo) for t in part.column(1).to_pylist()]
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_hash(s) if len(s) else None for s in sets], pa.int64())], schema=schema)
+
+    return run
+
+
+def _keys(width: int, num: int, den: int):
+    """text to rows (h, key). Signatures are worked out a second time here, so that the keys never lie on disk as a table."""
+    schema = pa.schema([("h", pa.int64()), ("key", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        memo = WordHash()
+        for batch in batches:
+            for at in range(0, batch.num_rows, 64):
+                sets = [s for t in batch.column(0)[at : at + 64].to_pylist() if len(s := shingle_set(t, width, memo))]
+                keys = [group_keys(s, num, den) for s in sets]
+                if keys:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.repeat([set_hash(s) for s in sets], [len(k) for k in keys])), pa.array(np.concatenate(keys))], schema=schema)
 
     return run
 
@@ -183,7 +197,7 @@ def _verify(width: int, num: int, den: int):
                     out += solve(group) if len(group) > 1 else []
                     key, group = (nb, task), []
                 s = shingle_set(text, width, memo)
-                if len(s) and np.uint64(xxhash.xxh3_64_intdigest(s.tobytes())).view(np.int64) == h:
+                if len(s) and set_hash(s) == h:
                     group.append((h, label, s))
             if out:
                 yield pa.RecordBatch.from_pylist([{"src": a, "dst": b} for a, b in out], schema=schema)
@@ -210,15 +224,13 @@ def ngram_jaccard_classes(docs: DataFrame, width: int = 5, share: tuple[int, int
     """
     num, den = share
     base = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    signed = materialise(base.mapInArrow(_sign(width, num, den), "doc_id long, n long, h long, keys array<long>"), "signed")
-    keys_table, usable = signed, signed.where("h is not null and doc_id is not null")
+    signed = materialise(base.mapInArrow(_sign(width), "doc_id long, n long, h long"), "sets")
+    usable = signed.where("h is not null and doc_id is not null")
     # the sets of a key stream past its first one: one shuffle, nothing gathered
     first = F.first("h").over(W.partitionBy("key").orderBy("h").rowsBetween(W.unboundedPreceding, W.currentRow))
-    keyed = usable.select("h", F.explode("keys").alias("key")).withColumn("low", first)
+    keyed = base.where("doc_id is not null").select("text").mapInArrow(_keys(width, num, den), "h long, key long").withColumn("low", first)
     met = materialise(keyed.where("h != low").select(F.col("h").alias("src"), F.col("low").alias("dst")).distinct(), "met")
-    signed = materialise(signed.select("doc_id", "n", "h"), "sets")
-    discard(keys_table)  # not needed again
-    usable = signed.where("h is not null and doc_id is not null")
+    release(docs.sparkSession)
     near = components(met).withColumnsRenamed({"node": "h", "comp": "nb"})
     reps = usable.groupBy("h").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"))
 
@@ -234,6 +246,7 @@ def ngram_jaccard_classes(docs: DataFrame, width: int = 5, share: tuple[int, int
     wide = text.where("blocks > 1")
     if not wide.isEmpty():
         links = links.unionAll(_rest(wide, links, width, num, den, block_shingles))
+    discard(text)  # links are written, so the texts are not needed again
     comp = components(links)
 
     # the smallest document of each class, copies included

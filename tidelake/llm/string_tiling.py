@@ -116,7 +116,7 @@ def _pieces(benchmark: DataFrame, max_words: int) -> list[list[tuple[int, str]]]
     return pieces
 
 
-def find_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshold: float = 0.5, max_words: int = MAX_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def find_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshold: float = 0.4, max_words: int = MAX_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row for each document and item that it covers from ``threshold`` on: doc_id, item_id, coverage, tiles (in words).
 
     Null and empty texts and items match nothing; repeated documents or items give a row each; of tiles of the same
@@ -131,7 +131,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshold:
     return out
 
 
-def without_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshold: float = 0.5, max_words: int = MAX_WORDS, text_col: str = "text") -> DataFrame:
+def without_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshold: float = 0.4, max_words: int = MAX_WORDS, text_col: str = "text") -> DataFrame:
     """The rows that cover no item from ``threshold`` on, with all their columns; nothing is shuffled."""
     for items in _pieces(benchmark, max_words):
         b = docs.sparkSession.sparkContext.broadcast(Benchmark(items, seed))
