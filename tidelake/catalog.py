@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -18,6 +19,7 @@ from tidelake.plans.measure import BUILDERS
 from tidelake.plans.workload import DELETE_SQL, SPLIT_SQL, deleted, split_of, spread_queries
 from tidelake.plans.zones import pack
 from tidelake.sources.relations import DAY, RELATIONS, table
+from tidelake.streaming.maintain import once, valid_counts
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -255,6 +257,20 @@ add("bitmap_by_value", lambda s, d: ops.by_value_bitmap(table(s, d, "events").se
 add("hilbert_codes", lambda s, d: relation(s, d, BATCH_RELATION).select("rid", baselines.hilbert2(F.pmod("rid", F.lit(1024)), F.floor(F.col("a")).cast("bigint"), 10).alias("code")))
 
 
+def _stream(s, d, make, mode: str) -> DataFrame:
+    """A stream over the events file, run to its end; windows are few, so the sink is a table in memory."""
+    schema = table(s, d, "events").schema
+    stream = s.readStream.schema(schema).parquet(f"{d}/events.parque[t]").withColumn("ts", F.col("ts").cast("timestamp"))
+    name = f"stream_{uuid.uuid4().hex}"
+    make(stream).writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
+    return s.table(name)
+
+
+add("stream_window_counts", lambda s, d: _stream(s, d, lambda x: valid_counts(x, "ts", "10 minutes", "1 day"), "complete").select(F.unix_micros("window.start").alias("day"), "n", F.round("value", 4).alias("value")),
+    "select epoch_us(date_trunc('day', ts)) as day, count(*) as n, round(sum(value), 4) as value from events group by 1")
+add("stream_deduplicated", lambda s, d: _stream(s, d, lambda x: once(x, "ts", "60 days", "event_id").select("event_id"), "append"), "select distinct event_id from events")
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The composite index answering the batch."""
     return main_index(spark, sf_dir, BATCH_RELATION).query_batch(_batch(spark))
