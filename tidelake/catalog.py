@@ -236,8 +236,13 @@ def _grouping_sets(s, d):
 add("agg_grouping_sets", _grouping_sets, _CUBE.format(g="grouping sets ((o_orderstatus), (y), ())"))
 add("win_versions", lambda s, d: ops.versions(table(s, d, "orders").select("o_orderkey", "o_custkey", F.unix_micros(F.col("o_orderdate").cast("timestamp")).alias("tl")), "o_custkey", "tl", "o_orderkey", 1_009_756_800_000_000),
     "select o_orderkey, o_custkey, epoch_us(o_orderdate) as tl, coalesce(lead(epoch_us(o_orderdate)) over (partition by o_custkey order by o_orderdate, o_orderkey), 1009756800000000) as th from orders")
-_WR = W.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")
-add("win_rank", lambda s, d: table(s, d, "orders").select("o_orderkey", F.row_number().over(_WR).alias("rn"), F.rank().over(_WR).alias("rk"), F.dense_rank().over(_WR).alias("dr"), F.ntile(3).over(_WR).alias("third")),
+
+
+def _by_price():
+    return W.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")
+
+
+add("win_rank", lambda s, d: table(s, d, "orders").select("o_orderkey", F.row_number().over(_by_price()).alias("rn"), F.rank().over(_by_price()).alias("rk"), F.dense_rank().over(_by_price()).alias("dr"), F.ntile(3).over(_by_price()).alias("third")),
     "select o_orderkey, row_number() over w as rn, rank() over w as rk, dense_rank() over w as dr, ntile(3) over w as third from orders window w as (partition by o_custkey order by o_totalprice desc, o_orderkey)")
 add("win_running", lambda s, d: table(s, d, "events").select("event_id", F.count("*").over(W.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(W.unboundedPreceding, 0)).alias("seen"), F.max("value").over(W.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(-4, 0)).alias("top5")),
     "select event_id, count(*) over (partition by user_id order by ts, event_id rows unbounded preceding) as seen, max(value) over (partition by user_id order by ts, event_id rows 4 preceding) as top5 from events")
