@@ -6,9 +6,10 @@ point and a node (or of two points) bound the overlap from above, and pairs that
 the sets themselves.
 
 Distribution. A single R-tree over all points prunes badly in so many dimensions and cannot be one task, so points
-first meet in neighbourhoods: for a class of sizes whose linked sets can differ in at most D shingles, a few more
-than D groups are used, so two linked sets have at least one group with equal content (pigeonhole), and the hash of a
-group's content is an equi-join key. Neighbourhoods are the connected components of shared keys; an R-tree is
+first meet in neighbourhoods: shingles are put in one order, those of thinly filled hash groups of the whole corpus first,
+and a set's first n - ceil(t n) + 1 shingles are equi-join keys. Linked sets have one in common (exact), and shingles of
+passages that many documents share come last, so they seldom are keys.
+Neighbourhoods are the connected components of shared keys; an R-tree is
 built for each of them. A neighbourhood beyond ``block_shingles`` is cut into blocks: one block meets all
 the others first, and then only sets whose classes still differ are compared, block by block. Links found
 are spanning edges: a pair already known to be in one class is not verified again, so a group of copies yields
@@ -17,9 +18,7 @@ links in proportion to its size. Nothing is dropped, capped or sampled.
 
 from __future__ import annotations
 
-import math
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -28,65 +27,24 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from tidelake.llm.common import components, discard, materialise, mix64, release
+from tidelake.llm.common import components, discard, materialise, release
 from tidelake.llm.shingles import WordHash, shingle_set
 
-CLASS_RATIO = 1.5
 BLOCK_SHINGLES = 400_000
-TRIES = 6
+#: Hash groups whose counts over the corpus order the shingles: a fixed number, so what the driver gathers is bounded.
+GROUPS = 1 << 18
+_SHIFT = np.uint64(64 - 18)
 
 
-def size_bounds(limit: int) -> np.ndarray:
-    """Lower ends of the size classes up to the one that holds ``limit``."""
-    out = [1]
-    while out[-1] <= limit:
-        out.append(max(out[-1] + 1, int(out[-1] * CLASS_RATIO)))
-    return np.array(out)
+def prefix_keys(s: np.ndarray, order: np.ndarray, num: int, den: int) -> np.ndarray:
+    """The first n - ceil(n * num / den) + 1 shingles of a set in the global order (rarest group first, then by hash).
 
-
-_BOUNDS = size_bounds(1 << 34)
-
-
-@lru_cache(4096)
-def scheme(c: int, num: int, den: int) -> tuple[int, int]:
-    """(D, groups) of a size class: how much linked sets can differ, and groups enough that a set as small as can be here
-    hardly ever fills D or fewer of them."""
-    top = int(_BOUNDS[c + 1]) - 1
-    d = (den - num) * 2 * top // (den + num)
-    least = max(1, -(-int(_BOUNDS[c]) * num // den))
-    g = d + 1
-    while d and g * (1 - (1 - 1 / g) ** least) < d + 1 + 2 * (g * math.exp(-least / g)) ** 0.5 and g < 4 * (d + 1):
-        g += 1 + g // 64
-    return d, g
-
-
-def group_keys(s: np.ndarray, num: int, den: int) -> np.ndarray:
-    """Keys of a sorted set such that two linked sets (``den * inter >= num * union``) have one in common.
-
-    A scheme belongs to a size class and serves pairs whose larger set is in it. Linked sets differ in at most D shingles,
-    so at most D groups differ; a set that fills more than D groups agrees with its partner on one that is filled. Sets that
-    fill fewer go on to another partition too, as their partners of that kind do; after ``TRIES`` of them to one common key.
+    Linked sets share at least ceil(num / den * larger size) shingles, so their prefixes under one order share one.
     """
-    n, keys = len(s), []
-    if not n:
-        return np.empty(0, np.int64)
-    first = int(np.searchsorted(_BOUNDS, n, "right")) - 1
-    last = int(np.searchsorted(_BOUNDS, n * den // num, "right")) - 1
-    for c in range(first, last + 1):
-        d, g = scheme(c, num, den)
-        for attempt in range(TRIES):
-            v = s if not attempt else np.sort(mix64(s ^ np.uint64(attempt)))
-            cuts = np.searchsorted(((v >> np.uint64(32)) * np.uint64(g)) >> np.uint64(32), np.arange(g + 1, dtype=np.uint64))
-            sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mix64(v))])
-            content = sums[cuts[1:]] - sums[cuts[:-1]]
-            tag = mix64(np.arange(g, dtype=np.uint64) + np.uint64(((c * TRIES + attempt) << 36) + 1))
-            full = cuts[1:] > cuts[:-1]
-            keys.append(mix64(content[full] ^ tag[full]))
-            if full.sum() > d:
-                break
-        else:
-            keys.append(mix64(np.array([(c << 40) + 7], np.uint64)))
-    return np.concatenate(keys).view(np.int64)
+    n = len(s)
+    k = n + num * n // -den + 1
+    first = np.lexsort((s, order[(s >> _SHIFT).astype(np.int64)]))[:k] if n else []
+    return s[first].view(np.int64)
 
 
 def set_hash(s: np.ndarray) -> np.int64:
@@ -94,22 +52,26 @@ def set_hash(s: np.ndarray) -> np.int64:
 
 
 def _sign(width: int):
-    """doc_id, text to doc_id, size and hash of the set (null for the empty set)."""
-    schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("h", pa.int64())])
+    """doc_id, text to rows (doc_id, n, h): size and hash of the set (null for the empty set), and to rows (group, count,
+    null, true) of the task's shingles by group."""
+    schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("h", pa.int64()), ("sketch", pa.bool_())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo = WordHash()
+        memo, counts = WordHash(), np.zeros(GROUPS, np.int64)
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
                 sets = [shingle_set(t, width, memo) for t in part.column(1).to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_hash(s) if len(s) else None for s in sets], pa.int64())], schema=schema)
+                counts += np.bincount((np.concatenate(sets) >> _SHIFT).astype(np.int64), minlength=GROUPS)
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_hash(s) if len(s) else None for s in sets], pa.int64()), pa.array([False] * len(sets))], schema=schema)
+        some = np.flatnonzero(counts)
+        yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(counts[some]), pa.nulls(len(some), pa.int64()), pa.array(np.ones(len(some), bool))], schema=schema)
 
     return run
 
 
-def _keys(width: int, num: int, den: int):
-    """text to rows (h, key). Signatures are worked out a second time here, so that the keys never lie on disk as a table."""
+def _keys(width: int, num: int, den: int, order):
+    """text to rows (h, key). Sets are worked out a second time here, so that the keys never lie on disk as a table."""
     schema = pa.schema([("h", pa.int64()), ("key", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -117,7 +79,7 @@ def _keys(width: int, num: int, den: int):
         for batch in batches:
             for at in range(0, batch.num_rows, 64):
                 sets = [s for t in batch.column(0)[at : at + 64].to_pylist() if len(s := shingle_set(t, width, memo))]
-                keys = [group_keys(s, num, den) for s in sets]
+                keys = [prefix_keys(s, order.value, num, den) for s in sets]
                 if keys:
                     yield pa.RecordBatch.from_arrays([pa.array(np.repeat([set_hash(s) for s in sets], [len(k) for k in keys])), pa.array(np.concatenate(keys))], schema=schema)
 
@@ -224,11 +186,16 @@ def ngram_jaccard_classes(docs: DataFrame, width: int = 5, share: tuple[int, int
     """
     num, den = share
     base = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    signed = materialise(base.mapInArrow(_sign(width), "doc_id long, n long, h long"), "sets")
+    signed = materialise(base.mapInArrow(_sign(width), "doc_id long, n long, h long, sketch boolean"), "sets")
+    order = np.zeros(GROUPS, np.int64)
+    for g, c in signed.where("sketch").groupBy("doc_id").agg(F.sum("n")).collect():  # GROUPS rows at most
+        order[g] = c
+    order = docs.sparkSession.sparkContext.broadcast(order)
+    signed = signed.where("not sketch").drop("sketch")
     usable = signed.where("h is not null and doc_id is not null")
     # the sets of a key stream past its first one: one shuffle, nothing gathered
     first = F.first("h").over(W.partitionBy("key").orderBy("h").rowsBetween(W.unboundedPreceding, W.currentRow))
-    keyed = base.where("doc_id is not null").select("text").mapInArrow(_keys(width, num, den), "h long, key long").withColumn("low", first)
+    keyed = base.where("doc_id is not null").select("text").mapInArrow(_keys(width, num, den, order), "h long, key long").withColumn("low", first)
     met = materialise(keyed.where("h != low").select(F.col("h").alias("src"), F.col("low").alias("dst")).distinct(), "met")
     release(docs.sparkSession)
     near = components(met).withColumnsRenamed({"node": "h", "comp": "nb"})
