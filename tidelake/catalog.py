@@ -204,6 +204,10 @@ add("join_overlap", lambda s, d: ops.overlap_join(relation(s, d, "rel_version").
 add("join_point_in_interval", lambda s, d: ops.point_in_interval_join(table(s, d, "orders").select("o_orderkey", F.unix_micros(F.col("o_orderdate").cast("timestamp")).alias("t")).where("o_orderkey % 50 = 0"), "t", relation(s, d, "rel_transit"), 8 * DAY).select("o_orderkey", "rid"),
     _with("rel_transit", "select o_orderkey, rid from orders join r on epoch_us(o_orderdate) between tl and th where o_orderkey % 50 = 0"))
 
+# The two above are samples by id, as their SQL is; these two join every row. Their results are too many for an SQL twin.
+add("join_overlap_all", lambda s, d: ops.overlap_join(relation(s, d, "rel_version"), relation(s, d, "rel_version"), 200 * DAY))
+add("join_point_in_interval_all", lambda s, d: ops.point_in_interval_join(table(s, d, "orders").select("o_orderkey", F.unix_micros(F.col("o_orderdate").cast("timestamp")).alias("t")), "t", relation(s, d, "rel_transit"), 8 * DAY).select("o_orderkey", "rid"))
+
 
 def _asof(s, d):
     left = table(s, d, "lineitem").join(table(s, d, "orders").select("o_orderkey", "o_custkey"), F.col("l_orderkey") == F.col("o_orderkey")).select("o_custkey", "l_orderkey", "l_linenumber", F.unix_micros(F.col("l_shipdate").cast("timestamp")).alias("t")).groupBy("o_custkey", "t").agg(F.count("*").alias("lines"))
