@@ -11,6 +11,7 @@ and not clean ones.
 from __future__ import annotations
 
 import re
+import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -30,9 +31,10 @@ SHARED, SHARP = 0.75, 4
 SCREEN = 0.6
 #: Values below this are 0, so that a long text of faint likenesses does not add up to a hit.
 FLOOR = 0.15
-LANDMARKS, BACKGROUND = 24, 0
-#: Log-likelihood ratio that a landmark needs: a constant, and more for each training row (long texts repeat chance finds).
-EVIDENCE, EVIDENCE_ROW = 13.0, 0.01
+#: Landmarks that chance alone may bring, as an expected number over all words that occur often enough to bring one.
+CHANCE = 0.05
+#: Texts of a class that share half of so many smallest hashes of word triples count as one: copies are no new evidence.
+SIGNATURE = 16
 #: Share of its finds that a landmark may not fall below when it is made longer.
 KEPT = 0.7
 #: Units of more letters are read through windows of this length, each half over the one before.
@@ -177,7 +179,33 @@ class ToxicityModel:
 
 def _grams(word: str) -> set[str]:
     w = " " + word
-    return {w[i : i + n] for n in range(5, 9) for i in range(len(w) - n + 1)}
+    return {w[i : i + n] for n in range(5, 9) for i in range(len(w) - n + 1)} or {w}
+
+
+def _originals(texts: list[str]) -> list[set[str]]:
+    """The different units of each group of near copies."""
+    bags, odd = [units(t) for t in texts], (2 * np.arange(SIGNATURE, dtype=np.uint64) + 1) * np.uint64(0x9E3779B1)
+    marks = np.zeros((len(bags), SIGNATURE), np.uint32)
+    for k, bag in enumerate(bags):
+        h = np.array([zlib.crc32(" ".join(bag[i : i + 3]).encode("utf-8", "surrogatepass")) for i in range(max(1, len(bag) - 2))], np.uint64)
+        marks[k] = [(h * m >> np.uint64(8) & np.uint64(0xFFFFFFFF)).min() for m in odd]
+    group, out = np.arange(len(bags)), {}
+    for k in range(len(bags)):
+        same = np.flatnonzero((marks == marks[k]).sum(1) >= SIGNATURE // 2)
+        group[np.isin(group, group[same])] = group[same].min()
+    for k, bag in enumerate(bags):
+        out.setdefault(int(group[k]), set()).update(bag)
+    return list(out.values())
+
+
+def _needed(found: np.ndarray, surest: float) -> float:
+    """Log-likelihood ratio that chance passes ``CHANCE`` times. found: texts with each word; surest: the ratio of a toxic
+    text without a clean one. Only words that could pass are counted, so the bar grows with the logarithm of their number."""
+    low, high = 0.0, float(np.log((len(found) + 1) / CHANCE))
+    for _ in range(40):
+        mid = (low + high) / 2
+        low, high = (low, mid) if np.log(max(1, (found * surest >= mid).sum()) / CHANCE) <= mid else (mid, high)
+    return high
 
 
 def _evidence(k: int, c: int, share: float) -> float:
@@ -189,48 +217,47 @@ def _evidence(k: int, c: int, share: float) -> float:
 
 
 def choose_landmarks(toxic: list[str], clean: list[str]) -> tuple[str, ...]:
-    """Strings of 5 to 8 letters that occur in units of toxic texts beyond chance, strongest first (longest of equals).
+    """Strings of 5 to 8 letters (whole words of three letters, too) that occur in toxic texts beyond chance, strongest first.
 
-    Units that hold a chosen string count no more for the next one. Strings without enough evidence are not taken, which few
-    labels seldom reach by chance; common words of clean texts fill up if asked for.
+    Near copies count once. Units that hold a chosen string count no more for the next one. All strings with enough
+    evidence are taken, however many.
     """
-    df_t, df_c = (Counter(u for t in texts for u in set(units(t))) for texts in (toxic, clean))
+    groups, others = _originals(toxic), _originals(clean)
+    df_t, df_c = Counter(u for g in groups for u in g), Counter(u for g in others for u in g)
     share = max(1e-9, sum(df_t.values()) / max(1, sum(df_t.values()) + sum(df_c.values())))
-    odd = {u: _grams(u) for u, n in df_t.items() if len(u) >= 4 and n > 8 * share / (1 - share + 1e-9) * df_c.get(u, 0)}
-    count: Counter = Counter()
+    surest = float(-np.log(min(share, 0.999)))
+    needed = _needed(np.array([n + df_c.get(u, 0) for u, n in df_t.items()] + [n for u, n in df_c.items() if u not in df_t]), surest)
+    least = needed / surest
+    odd = {u: _grams(u) for u, n in df_t.items() if len(u) >= 3 and n > 8 * share / (1 - share + 1e-9) * df_c.get(u, 0)}
+    total: Counter = Counter()
     for u, grams in odd.items():
         for g in grams:
-            count[g] += df_t[u]
-    needed = EVIDENCE + EVIDENCE_ROW * (len(toxic) + len(clean))
-    least = needed / -np.log(min(share, 0.999))
-    count = Counter({g: n for g, n in count.items() if n >= least})
-    seen: Counter = Counter()
-    for u, n in df_c.items():
-        for g in _grams(u):
-            if g in count:
-                seen[g] += n
-    holders: dict[str, list[str]] = {}
+            total[g] += df_t[u]
+    holders: dict[str, set[str]] = {}
     for u, grams in odd.items():
         for g in grams:
-            if g in count:
-                holders.setdefault(g, []).append(u)
-    out, covered = [], set()
-    while len(out) < LANDMARKS - BACKGROUND and count:
+            if total[g] >= least:
+                holders.setdefault(g, set()).add(u)
+    seen: Counter = Counter()
+    for u, n in df_c.items():
+        for g in _grams(u) & holders.keys():
+            seen[g] += n
+    of = lambda g: sum(df_t[u] for u in holders[g])
+    count = {g: of(g) for g in holders}
+    out = []
+    while count:
         worth, best = max((_evidence(n, seen[g], share) + 0.001 * len(g), g) for g, n in count.items())
         if worth < needed:
             break
         while longer := [(n, g) for g, n in count.items() if best in g and len(g) == len(best) + 1 and n >= KEPT * count[best]]:
             best = max(longer)[1]  # a longer string that keeps most finds is surer
         out.append(best)
-        for u in holders[best]:
-            if u not in covered:
-                covered.add(u)
-                for g in odd[u]:
-                    if g in count:
-                        count[g] -= df_t[u]
-        count = Counter({g: n for g, n in count.items() if n >= least})
-    common = [" " + u for u, _ in sorted(df_c.items(), key=lambda x: (-x[1], x[0])) if 4 <= len(u) <= 8]
-    return tuple(out + common[:BACKGROUND] or [" none"])
+        gone = set(holders[best])
+        for g in set().union(*(odd[u] for u in gone)) & count.keys():
+            holders[g] -= gone
+            count[g] = of(g)
+        count = {g: n for g, n in count.items() if n >= least}
+    return tuple(out or [" none"])
 
 
 def svm(x: np.ndarray, y: np.ndarray, c: float = 10.0, rounds: int = 60) -> np.ndarray:
