@@ -43,3 +43,31 @@ def test_three_letter_words_can_be_landmarks():
     r = random.Random(7)
     plain = [word(r, 6) for _ in range(100)]
     assert " xqz" in sk.choose_landmarks([" ".join(r.sample(plain, 9)) + " xqz" for _ in range(40)], [" ".join(r.sample(plain, 9)) for _ in range(40)])
+
+
+@pytest.mark.parametrize("insult", ["scum", "idiot", "moron", "trash", "clown", "loser", "stupid", "pathetic", "worthless"])
+def test_inserted_letters_are_seen(insult):
+    r = random.Random(8)
+    plain = ["lorem", "ipsum", "dolor", "amet", "tempor", "magna", "aliqua", "veniam", "nostrud"]
+    say = lambda *w: " ".join(r.sample(plain, 5) + list(w) + r.sample(plain, 5))
+    model = sk.fit([(say(insult), 1) for _ in range(60)] + [(say(), 0) for _ in range(60)])
+    n = len(insult)
+    one = [insult[:i] + "x" + insult[i:] for i in range(1, n)]
+    two = [insult[:i] + "x" + insult[i:j] + "q" + insult[j:] for i in range(1, n) for j in range(i, n)]
+    texts = [say(w) for w in [*one, *two, "x".join(insult), "-".join(insult)]]
+    assert sk.scores(texts, model, sk.UnitValues(model.landmarks)).min() > 0.7
+    assert sk.scores([say(), say(insult[:2]), say("xqzj"), say("record")], model, sk.UnitValues(model.landmarks)).max() < 0.3
+
+
+def test_shared_against_brute_force():
+    import itertools
+
+    def brute(s, t):
+        own = [(c, sk.DECAY ** (c[2] - c[0])) for c in itertools.combinations(range(len(t)), 3)]
+        held = {"".join(x) for x in itertools.combinations(s, 3)}
+        return sum(w for c, w in own if "".join(t[i] for i in c) in held) / sum(w for _, w in own)
+
+    left, right = [" idiot", "banana", " ixdiqot", "abc"], [" idiot", "ananas", "cab", "scum"]
+    for a in left:
+        for b in right:
+            assert abs(float(sk.shared(sk._codes([a], 9), sk._codes([b], 8))[0]) - brute(a, b)) < 1e-5

@@ -1,8 +1,9 @@
 """Toxicity by a support vector machine with a gap-weighted subsequence string kernel and Nyström landmarks.
 
 A text is a bag of units: its words without punctuation, and runs of single letters joined. Every unit is compared with
-a few landmark strings by the kernel that counts common subsequences of three letters, discounted by ``DECAY`` for each
-letter they span, so a stem is still seen with letters in between or around it. A text's value at a landmark is the saturating sum
+landmark strings by the subsequences of three letters, discounted by ``DECAY`` for each letter they span: a unit's value is
+the share of the landmark's own subsequences that a window of it holds, less ``GAP`` for each letter in between, so a stem is
+still seen with letters put in or around it. A text's value at a landmark is the saturating sum
 over its different units; the landmarks' own kernel matrix whitens the values (Nyström), a linear support vector machine separates
 them, and a logistic curve turns margins into scores. Landmarks come from labelled texts: strings that cover toxic texts
 and not clean ones.
@@ -26,11 +27,11 @@ from tidelake.llm.compression_quality import logistic
 
 DECAY = 0.6
 #: A unit without this share of a landmark's letters has value 0 there; other values are raised to a power (a kernel too).
-SHARED, SHARP = 0.75, 4
-#: Only units with this share of a landmark's own kernel are compared with it window by window.
-SCREEN = 0.6
+SHARED, SHARP = 0.75, 6
+#: Factor for each letter that a window has beyond the landmark's.
+GAP = 0.67
 #: Values below this are 0, so that a long text of faint likenesses does not add up to a hit.
-FLOOR = 0.15
+FLOOR = 0.1
 #: Landmarks that chance alone may bring, as an expected number over all words that occur often enough to bring one.
 CHANCE = 0.05
 #: Texts of a class that share half of so many smallest hashes of word triples count as one: copies are no new evidence.
@@ -38,7 +39,7 @@ SIGNATURE = 16
 #: Share of its finds that a landmark may not fall below when it is made longer.
 KEPT = 0.7
 #: Units of more letters are read through windows of this length, each half over the one before.
-UNIT = 20
+UNIT = 32
 #: Bound of the training sample: labelled rows of each class.
 TRAIN_ROWS = 1000
 _DROP = re.compile(r"[^\w\s]|_")
@@ -90,14 +91,37 @@ def kernel(left: list[str], right: list[str]) -> np.ndarray:
     return pair_kernel(_codes(left, max(map(len, left)))[i], _codes(right, max(map(len, right)))[j]).reshape(len(left), len(right))
 
 
+def shared(s: np.ndarray, t: np.ndarray) -> np.ndarray:
+    """Share of the subsequences of three letters of t[k], each discounted by its span, that s[k] holds too, for all k at once."""
+    n, ls, rs = len(s), s.shape[1], t.shape[1]
+    rows = np.arange(n)
+    # place behind the next t[j] at or after a place of s; ls + 1: none
+    after = np.full((rs, ls + 2, n), ls + 1, np.int8)
+    for a in range(ls - 1, -1, -1):
+        after[:, a] = np.where(s[:, a] == t.T, a + 1, after[:, a + 1])
+    found, own = np.zeros(n, np.float32), np.zeros(n, np.float32)
+    for i in range(rs - 2):
+        first = after[i, 0]
+        for j in range(i + 1, rs - 1):
+            second = after[j][first, rows]
+            for k in range(j + 1, rs):
+                weight = np.float32(DECAY ** (k - i - 2)) * (t[:, k] != 0)
+                own += weight
+                found += weight * (after[k][second, rows] <= ls)
+    return found / np.maximum(own, np.float32(1e-9))
+
+
 def _letters(codes: np.ndarray) -> np.ndarray:
     """Bit set of the letters of each string."""
     return np.bitwise_or.reduce(np.where(codes > 0, np.uint64(1) << (codes.astype(np.uint64) & np.uint64(63)), np.uint64(0)), axis=1)
 
 
 def _windows(unit: str) -> list[str]:
-    w = " " + unit
-    return [w] if len(w) <= UNIT else [w[i : i + UNIT] for i in range(0, len(w) - UNIT // 2, UNIT // 2)]
+    """The unit, in windows if it is long; and every second letter of it, so that a stem with a letter behind each of its own is whole."""
+    out = []
+    for w in (" " + unit, " " + unit[::2])[: 2 if len(unit) > 6 else 1]:
+        out += [w] if len(w) <= UNIT else [w[i : i + UNIT] for i in range(0, len(w) - UNIT // 2, UNIT // 2)]
+    return out
 
 
 class UnitValues:
@@ -106,7 +130,7 @@ class UnitValues:
     def __init__(self, landmarks: tuple[str, ...], limit: int = 200_000):
         self.landmarks, self.limit = list(landmarks), limit
         self.codes = _codes(self.landmarks, max(map(len, self.landmarks)))
-        self.own = pair_kernel(self.codes, self.codes)
+        self.sizes = np.array([len(m) for m in self.landmarks])
         self.letters = _letters(self.codes)
         self.least = np.ceil(SHARED * np.bitwise_count(self.letters))
         self._forget()
@@ -124,7 +148,7 @@ class UnitValues:
             u, m = np.nonzero(np.bitwise_count(_letters(codes)[:, None] & self.letters) >= self.least)
             for c in range(0, len(u), 8192):
                 uu, mm = u[c : c + 8192], m[c : c + 8192]
-                near = pair_kernel(codes[uu], self.codes[mm]) >= SCREEN * self.own[mm]
+                near = shared(codes[uu], self.codes[mm]) ** SHARP >= FLOOR  # no window holds more than the whole
                 if near.any():
                     uu, mm = uu[near], mm[near]
                     np.maximum.at(got, (owner[uu], mm), self._windowed([chunk[k][0] for k in uu], mm))
@@ -135,19 +159,20 @@ class UnitValues:
         self.at.update((u, n + k) for k, u in enumerate(new))
 
     def _windowed(self, strings: list[str], marks: np.ndarray) -> np.ndarray:
-        """Largest normalised kernel (to the power ``SHARP``) of a landmark and a window of the string of its length or up to
-        three letters more; so neither a long string nor one that repeats the landmark's letters gains by it."""
+        """Largest share (to the power ``SHARP``) of a landmark's subsequences in a window of the string, from the landmark's
+        length to as many letters more as leave ``FLOOR`` (words of three letters: none more), less ``GAP`` for each of these."""
+        gaps = int(np.log(FLOOR) / np.log(GAP))
         parts, at = [], []
         for k, (s, m) in enumerate(zip(strings, marks, strict=True)):
             n = len(self.landmarks[m])
-            found = {s[i : i + w] for w in range(n, n + 4) for i in range(max(1, len(s) - w + 1))}
+            found = {s[i : i + w] for w in range(n, n + 1 + (gaps if n > 4 else 0)) for i in range(max(1, len(s) - w + 1))}
             parts += found
             at += [k] * len(found)
         at, codes, out = np.array(at), _codes(parts, UNIT), np.zeros(len(strings), np.float32)
+        more = np.maximum(0, np.array([len(p) for p in parts]) - self.sizes[marks[at]])
         for c in range(0, len(at), 8192):
-            a, w = at[c : c + 8192], codes[c : c + 8192]
-            cos = pair_kernel(w, self.codes[marks[a]]) / np.sqrt(np.maximum(pair_kernel(w, w) * self.own[marks[a]], 1e-12))
-            np.maximum.at(out, a, np.minimum(cos, 1) ** SHARP)
+            a = at[c : c + 8192]
+            np.maximum.at(out, a, shared(codes[c : c + 8192], self.codes[marks[a]]) ** SHARP * np.float32(GAP) ** more[c : c + 8192])
         return np.where(out < FLOOR, 0, out)
 
     def of_texts(self, texts: list[str | None]) -> np.ndarray:
