@@ -1,9 +1,10 @@
 """Near-duplicate vectors: spherical k-means cells, blocked cosine products within cells, one representative of each group.
 
 Equal vectors are one vector with a count first. Centroids are fitted on a bounded sample; every vector then goes to its
-nearest cell and, as a guest, to cells whose centroid is nearly as near: a linked vector differs by at most a chord, whose
-share along the line between two centroids is within ``MARGIN`` standard deviations of a random direction. A pair
-is missed only if neither end looks into the other's cell, so twice that (MARGIN = sqrt(dimension) / 2 makes it exact). Members meet members and guests of their cell; a pair seen from both
+nearest cell and, as a guest, to cells whose centroid is nearly as near: linked vectors differ by at most a chord, and one of
+the two is no farther than half of it, along the line between the two centroids, from where both cells are equally near. So
+one end looks into the other's cell and no pair is missed, however the vectors lie; a ``margin`` of so many standard deviations
+of a random direction looks less far and may miss pairs. Members meet members and guests of their cell; a pair seen from both
 sides counts in one cell. Cells beyond ``block`` rows are cut into blocks, and pairs of blocks are the tasks.
 """
 
@@ -20,7 +21,7 @@ from tidelake.llm.common import components, materialise
 
 #: Bounds: vectors that the centroids are fitted on, centroids, rows of a block.
 SAMPLE, MAX_CELLS, BLOCK = 20_000, 4096, 2048
-CELL_ROWS, MARGIN, ROUNDS = 2500, 1.5, 12
+CELL_ROWS, ROUNDS = 2500, 12
 
 
 def unit(x: np.ndarray) -> np.ndarray:
@@ -52,10 +53,10 @@ def _matrix(column: pa.Array, d: int) -> np.ndarray:
 _CELL = "cell int, home int, probes array<int>, id long, count long, v array<double>"
 
 
-def _assign(broadcast, d: int, share: float, margin: float):
+def _assign(broadcast, d: int, share: float, margin: float | None):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = broadcast.value
-        gap = np.sqrt(np.maximum(0, 2 - 2 * c @ c.T)) * np.sqrt(2 - 2 * share) * min(1.0, margin / np.sqrt(d)) + 1e-9
+        gap = np.sqrt(np.maximum(0, 2 - 2 * c @ c.T)) * np.sqrt(2 - 2 * share) * (0.5 if margin is None else min(1.0, margin / np.sqrt(d))) + 1e-9
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
@@ -166,7 +167,7 @@ def _compare(d: int, share: float):
     return run
 
 
-def near_vectors(vectors: DataFrame, share: float = 0.95, id_col: str = "vec_id", vec_col: str = "embedding", margin: float = MARGIN, cell_rows: int = CELL_ROWS, block: int = BLOCK) -> DataFrame:
+def near_vectors(vectors: DataFrame, share: float = 0.95, id_col: str = "vec_id", vec_col: str = "embedding", margin: float | None = None, cell_rows: int = CELL_ROWS, block: int = BLOCK) -> DataFrame:
     """One row per input row: ``vec_id``, ``n_links``, ``component_id``, ``kept``.
 
     Vectors that are null, empty, zero or hold null or non-finite components link with nothing; vectors of different
@@ -197,7 +198,7 @@ def near_vectors(vectors: DataFrame, share: float = 0.95, id_col: str = "vec_id"
     return out.withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))
 
 
-def _search(groups: DataFrame, d: int, n: int, share: float, margin: float, cell_rows: int, block: int) -> DataFrame:
+def _search(groups: DataFrame, d: int, n: int, share: float, margin: float | None, cell_rows: int, block: int) -> DataFrame:
     k = max(1, min(MAX_CELLS, -(-n // cell_rows)))
     sample = groups.select("v") if n <= SAMPLE else groups.where(F.pmod(F.xxhash64("id"), F.lit(1 << 30)) < int((1 << 30) * SAMPLE / n)).select("v").limit(2 * SAMPLE)
     x = unit(np.array([r[0] for r in sample.collect()], np.float64).reshape(-1, d))
@@ -205,8 +206,12 @@ def _search(groups: DataFrame, d: int, n: int, share: float, margin: float, cell
     # shares that round up to the bound in another order of summation stay in: the products are exact to 1e-15
     cells = groups.mapInArrow(_assign(b, d, share, margin), _CELL)
     cells = materialise(cells, "cells")
-    size = cells.groupBy("cell").agg(F.ceil(F.count("*") / block).cast("int").alias("blocks"))  # at most MAX_CELLS rows
-    i = F.col("block")
-    tasks = cells.join(F.broadcast(size), "cell").withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).withColumn("t", F.explode(F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda j: F.struct(F.least(i, j).alias("a"), F.greatest(i, j).alias("b")))))
+    # guests meet members only, so their blocks are paired with blocks of members alone; guests of a cell without members meet none
+    member, blocks = F.col("home") == F.col("cell"), lambda n: F.ceil(n / block).cast("int")
+    size = cells.groupBy("cell").agg(blocks(F.count_if(member)).alias("own"), blocks(F.count_if(~member)).alias("others")).where("own > 0")  # at most MAX_CELLS rows
+    i, h = F.col("block"), F.xxhash64("id")
+    dealt_to = F.when(member, F.pmod(h, F.col("own"))).otherwise(F.col("own") + F.pmod(h, F.greatest("others", F.lit(1)))).cast("int")
+    last = F.when(member, F.col("own") + F.col("others") - 1).otherwise(F.col("own") - 1)
+    tasks = cells.join(F.broadcast(size), "cell").withColumn("block", dealt_to).withColumn("t", F.explode(F.transform(F.sequence(F.lit(0), last), lambda j: F.struct(F.least(i, j).alias("a"), F.greatest(i, j).alias("b")))))
     dealt = tasks.select("cell", "t.a", "t.b", "block", "home", "probes", "id", "count", "v").repartition("cell", "a", "b").sortWithinPartitions("cell", "a", "b")
     return dealt.mapInArrow(_compare(d, share), "src long, dst long, links long")
