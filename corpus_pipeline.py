@@ -56,8 +56,9 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents are sampled by calibrated probabilities for tempered source, language and topic shares."""
-    return mix_sources(docs).select(*docs.columns)
+    """Documents are sampled by calibrated probabilities for tempered source, language and topic shares: at the largest share
+    of tokens at which no probability passes 1, so that the rows kept have these shares without weights."""
+    return mix_sources(docs, share=None).select(*docs.columns)
 
 
 def sharding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

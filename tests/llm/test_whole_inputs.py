@@ -16,3 +16,14 @@ def test_no_link_of_low_rank_vectors_is_missed(spark):
     df = spark.createDataFrame([(i, a.tolist()) for i, a in enumerate(v)], "vec_id long, embedding array<double>")
     got = {a.vec_id: a.n_links for a in near_vectors(df, cell_rows=30).collect()}
     assert sum(want) > 1000 and [got[i] for i in range(len(v))] == want.tolist()
+
+
+def test_rows_kept_by_the_pipeline_meet_the_targets(spark):
+    import corpus_pipeline as cp
+
+    rows = [(i, "ten short words are in this text as it is", "xx" if i % 50 == 0 else "en", "s") for i in range(6000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    kept = cp.mixing(spark, docs, "").toPandas()
+    target = 0.02**0.7 / (0.02**0.7 + 0.98**0.7)
+    assert list(kept.columns) == docs.columns and (kept.lang == "xx").sum() == 120
+    assert abs((kept.lang == "xx").mean() - target) < 0.006
