@@ -3,6 +3,7 @@
 import numpy as np
 
 from tidelake.llm.embedding_dedup import near_vectors
+from tidelake.llm.html_blocks import blocks
 
 
 def test_no_link_of_low_rank_vectors_is_missed(spark):
@@ -27,3 +28,18 @@ def test_rows_kept_by_the_pipeline_meet_the_targets(spark):
     target = 0.02**0.7 / (0.02**0.7 + 0.98**0.7)
     assert list(kept.columns) == docs.columns and (kept.lang == "xx").sum() == 120
     assert abs((kept.lang == "xx").mean() - target) < 0.006
+
+
+def test_head_without_end_tag():
+    said = lambda page: [b.text for b in blocks(page)]
+    assert said("<html><head><title>t</title><article><p>one</p><p>two</article></html>") == ["one", "two"]
+    assert said("<head><meta charset=x><link rel=y><style>s{}</style><a href=x>l</a> m<p>n") == ["l m", "n"]
+    assert said("<head><title>t</title>\n<script>x</script></head>\n<body>b") == ["b"]
+
+
+def test_fallback_text_is_left_out():
+    said = lambda page: [b.text for b in blocks(page)]
+    for name in ("object", "canvas", "audio", "video"):
+        assert said(f"<div>a<{name} x='y'><p>none <a href=z>of</a> <b>this</b></p></{name}>b</div>c") == ["a", "b", "c"]
+        assert said(f"<div>a<{name}>never closed</div>c") == ["a", "c"]
+    assert said("<object>x<object>y</object>z</object>w") == ["w"]

@@ -9,8 +9,8 @@ from dataclasses import dataclass
 #: Elements that do not end a block of text.
 INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img ins kbd mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-#: Elements whose content is never text of a page.
-SILENT = frozenset("script style noscript template svg math iframe object title head textarea select canvas audio video".split())
+#: Elements whose content is never text of a page, beside those that are one token below; one left open ends with the element around it.
+SILENT = frozenset("object canvas audio video".split())
 #: A new one of these closes an open one of the same kind.
 CLOSES_OWN = frozenset("p li dt dd tr td th option".split())
 
@@ -33,12 +33,13 @@ def _marks(tag: str) -> list[str]:
 
 def blocks(page: str | None) -> list[Block]:
     """Blocks of text in page order. Text inside silent elements is left out; references are decoded; white space
-    inside a block is one space; line breaks and inline elements do not end a block. Null or empty: no blocks."""
+    inside a block is one space; line breaks and inline elements do not end a block. Tags of the head may be left out: what it
+    may hold has no text of the page, and anything else ends it. Null or empty: no blocks."""
     out: list[Block] = []
     stack: list[tuple[str, tuple[str, ...]]] = []
     parts: list[str] = []
     in_link = linked = 0
-    head = False
+    silent = 0  # open silent elements
 
     def flush() -> None:
         nonlocal parts, linked, in_link
@@ -52,7 +53,7 @@ def blocks(page: str | None) -> list[Block]:
     for m in _TOKEN.finditer(page or ""):
         token = m[0]
         if token[0] != "<" or len(token) == 1:
-            if not head:
+            if not silent:
                 text = html.unescape(token) if "&" in token else token
                 parts.append(text)
                 if in_link:
@@ -69,14 +70,12 @@ def blocks(page: str | None) -> list[Block]:
                 parts.append(" ")
             continue
         if name == "head":
-            head = not close
             continue
-        if name == "body":
-            head = False
         flush()
         if close:
             for k in range(len(stack) - 1, -1, -1):
                 if stack[k][0] == name:
+                    silent -= sum(x in SILENT for x, _ in stack[k:])
                     del stack[k:]
                     break
             in_link = 0
@@ -86,5 +85,6 @@ def blocks(page: str | None) -> list[Block]:
             elif stack and stack[-1][0] == "p":
                 stack.pop()  # a block element ends an open paragraph
             stack.append((name, (name, *(f"{name}.{x}" for x in _marks(token)), *(f".{x}" for x in _marks(token)))))
+            silent += name in SILENT
     flush()
     return out
