@@ -45,10 +45,9 @@ def corpus(seed=3):
 def test_against_brute_force(spark):
     rows = corpus()
     df = spark.createDataFrame([(a, b, "x", 1) for a, b in rows], "doc_id long, text string, h string, n int")
-    for width, num, den in ((3, 90, 100), (5, 80, 100), (1, 50, 100)):
-        for block in (400_000, 150):
-            got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_jaccard_classes(df, width, (num, den), block_shingles=block).collect()}
-            assert got == brute(rows, width, num, den), (width, block)
+    for width, num, den, block, bucket in ((3, 90, 100, 400_000, 8192), (5, 80, 100, 150, 2), (1, 50, 100, 90, 3), (1, 50, 100, 150, 8192)):
+        got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_jaccard_classes(df, width, (num, den), block_shingles=block, bucket_rows=bucket).collect()}
+        assert got == brute(rows, width, num, den), (width, block, bucket)
 
 
 def test_empty_table_and_repeated_rows(spark):

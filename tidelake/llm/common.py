@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import gc
-
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -14,16 +12,9 @@ from tidelake.storage import materialise, shared_dir  # noqa: F401
 P = "__tl_"
 
 
-def release(spark: SparkSession) -> None:
-    """Lets Spark's cleaner remove the shuffle files of plans that are referred to no more, before a phase that needs disk."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-
-
 def discard(table: DataFrame) -> None:
-    """Deletes a table of ``materialise`` once everything made from it has been written itself, and its shuffle files."""
+    """Deletes a table of ``materialise`` once everything made from it has been written itself."""
     spark, path = table.sparkSession, table.__dict__.get("tidelake_path")
-    release(spark)
     if path:
         p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
         p.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(p, True)
@@ -56,7 +47,6 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds:
         low2 = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low2, "u").select(F.explode(F.array(F.struct("v", "m"), F.struct(F.col("u").alias("v"), "m"))).alias("e"))
         before, state = state, materialise(small.select(F.col("e.v").alias("u"), F.col("e.m").alias("v")).where("u != v").distinct(), "cc")
-        del both, low, large, low2, small
         discard(before)
         now = state.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == last or not now[0]:

@@ -5,15 +5,19 @@ indexed in an R-tree whose nodes keep the largest count of each coordinate; the
 point and a node (or of two points) bound the overlap from above, and pairs that survive are verified on
 the sets themselves.
 
-Distribution. A single R-tree over all points prunes badly in so many dimensions and cannot be one task, so points
-first meet in neighbourhoods: shingles are put in one order, those of thinly filled hash groups of the whole corpus first,
-and a set's first n - ceil(t n) + 1 shingles are equi-join keys. Linked sets have one in common (exact), and shingles of
-passages that many documents share come last, so they seldom are keys.
-Neighbourhoods are the connected components of shared keys; an R-tree is
-built for each of them. A neighbourhood beyond ``block_shingles`` is cut into blocks: one block meets all
-the others first, and then only sets whose classes still differ are compared, block by block. Links found
-are spanning edges: a pair already known to be in one class is not verified again, so a group of copies yields
-links in proportion to its size. Nothing is dropped, capped or sampled.
+Distribution. One R-tree over all points cannot be one task and prunes badly in so many dimensions, so a forest is built:
+shingles are put in one order, those of thinly filled hash groups of the whole corpus first, and a set's first
+n - ceil(t n) + 1 shingles are its keys. Linked sets have a key in common (exact), and shingles of passages that many
+documents share come last, so they seldom are keys. The points (not the texts) of all sets with a key meet in an
+R-tree of that key; keys with the same sets need one tree. Pairs whose bound reaches the share join their sets to a
+neighbourhood, of which each tree reports a spanning forest only. Texts are read for the neighbourhoods alone, each text
+once, and verified there, again through an R-tree; a pair already in one class is not verified again, so a group of
+copies costs in proportion to its size and never yields its pairs.
+
+Very large groups. A tree of more than ``bucket_rows`` points is not built at this stage: its sets are one neighbourhood.
+A neighbourhood beyond ``block_shingles`` is verified in blocks, the first of which meets all the others. Sets whose
+classes still differ then meet once more as points, and only texts with a surviving partner go to the pair of blocks
+where that partner lies. Nothing is dropped, capped or sampled.
 """
 
 from __future__ import annotations
@@ -24,92 +28,136 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from tidelake.llm.common import components, discard, materialise, release
-from tidelake.llm.shingles import WordHash, shingle_set
+from tidelake.llm.common import components, discard, materialise
+from tidelake.llm.shingles import batches_of, sequences, shingle_sets
 
-BLOCK_SHINGLES = 400_000
+BLOCK_SHINGLES = 4_000_000
+BUCKET_ROWS = 8192
 #: Hash groups whose counts over the corpus order the shingles: a fixed number, so what the driver gathers is bounded.
 GROUPS = 1 << 18
 _SHIFT = np.uint64(64 - 18)
+_REST = np.uint64((1 << 46) - 1)
+#: Coordinates of a point.
+DIMENSIONS = 128
+_AXIS = np.uint64(64 - 7)
+FANOUT = 32
 
 
-def prefix_keys(s: np.ndarray, order: np.ndarray, num: int, den: int) -> np.ndarray:
-    """The first n - ceil(n * num / den) + 1 shingles of a set in the global order (rarest group first, then by hash).
+def places(order: np.ndarray) -> np.ndarray:
+    """The place of each hash group when the groups are sorted by their counts over the corpus, rarest first."""
+    out = np.empty(GROUPS, np.uint64)
+    out[np.argsort(order, kind="stable")] = np.arange(GROUPS, dtype=np.uint64)
+    return out
+
+
+def prefix_keys(seq: np.ndarray, place: np.ndarray, num: int, den: int) -> np.ndarray:
+    """The first n - ceil(n * num / den) + 1 distinct shingles in the global order (rarest group first, then by hash), each
+    renamed by its group's place, which keeps them distinct.
 
     Linked sets share at least ceil(num / den * larger size) shingles, so their prefixes under one order share one.
     """
+    s = np.unique((place[(seq >> _SHIFT).astype(np.int64)] << np.uint64(46)) | (seq & _REST))
     n = len(s)
-    k = n + num * n // -den + 1
-    first = np.lexsort((s, order[(s >> _SHIFT).astype(np.int64)]))[:k] if n else []
-    return s[first].view(np.int64)
+    return s[: n + num * n // -den + 1].view(np.int64) if n else s.view(np.int64)
 
 
 def set_hash(s: np.ndarray) -> np.int64:
     return np.uint64(xxhash.xxh3_64_intdigest(s.tobytes())).view(np.int64)
 
 
+def pack_point(s: np.ndarray) -> bytes:
+    """Counts of the shingles by group in the narrowest of 1, 2 or 4 bytes that holds the largest."""
+    c = np.bincount((s >> _AXIS).astype(np.int64), minlength=DIMENSIONS)
+    top = int(c.max())
+    return c.astype(np.uint8 if top < 1 << 8 else np.uint16 if top < 1 << 16 else np.uint32).tobytes()
+
+
+def unpack_points(packed: list[bytes]) -> np.ndarray:
+    kinds = {DIMENSIONS: np.uint8, 2 * DIMENSIONS: np.uint16, 4 * DIMENSIONS: np.uint32}
+    return np.stack([np.frombuffer(p, kinds[len(p)]) for p in packed]).astype(np.int32) if packed else np.empty((0, DIMENSIONS), np.int32)
+
+
+_SIGNED = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("h", pa.int64()), ("point", pa.binary()), ("sketch", pa.bool_())])
+
+
 def _sign(width: int):
-    """doc_id, text to rows (doc_id, n, h): size and hash of the set (null for the empty set), and to rows (group, count,
-    null, true) of the task's shingles by group."""
-    schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("h", pa.int64()), ("sketch", pa.bool_())])
+    """doc_id, text to rows (doc_id, n, h, point): size, hash and counts of the set (null for the empty set), and to rows
+    (group, count, null, null, true) of the task's shingles by group."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo, counts = WordHash(), np.zeros(GROUPS, np.int64)
+        counts = np.zeros(GROUPS, np.int64)
         for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                part = batch.slice(at, 512)
-                sets = [shingle_set(t, width, memo) for t in part.column(1).to_pylist()]
-                counts += np.bincount((np.concatenate(sets) >> _SHIFT).astype(np.int64), minlength=GROUPS)
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_hash(s) if len(s) else None for s in sets], pa.int64()), pa.array([False] * len(sets))], schema=schema)
-        some = np.flatnonzero(counts)
-        yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(counts[some]), pa.nulls(len(some), pa.int64()), pa.array(np.ones(len(some), bool))], schema=schema)
+            for part in batches_of(batch, 1):
+                sets = shingle_sets(part.column(1), width)
+                every = (np.concatenate(sets) >> _SHIFT).astype(np.int64)
+                counts += np.bincount(every, minlength=GROUPS)
+                some = [s if len(s) else None for s in sets]
+                yield pa.RecordBatch.from_arrays([
+                    part.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([None if s is None else set_hash(s) for s in some], pa.int64()),
+                    pa.array([None if s is None else pack_point(s) for s in some], pa.binary()), pa.array([False] * len(sets))], schema=_SIGNED)
+        found = np.flatnonzero(counts)
+        yield pa.RecordBatch.from_arrays([pa.array(found), pa.array(counts[found]), pa.nulls(len(found), pa.int64()), pa.nulls(len(found), pa.binary()), pa.array(np.ones(len(found), bool))], schema=_SIGNED)
 
     return run
 
 
-def _keys(width: int, num: int, den: int, order):
-    """text to rows (h, key). Sets are worked out a second time here, so that the keys never lie on disk as a table."""
-    schema = pa.schema([("h", pa.int64()), ("key", pa.int64())])
+def _keys(width: int, num: int, den: int, place, remembered: int = 200_000):
+    """text to rows (key, h); the keys of a set that the task has lately written are not written again, which is the map-side
+    combine of exact copies."""
+    schema = pa.schema([("key", pa.int64()), ("h", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo = WordHash()
+        seen: set[int] = set()
         for batch in batches:
-            for at in range(0, batch.num_rows, 64):
-                sets = [s for t in batch.column(0)[at : at + 64].to_pylist() if len(s := shingle_set(t, width, memo))]
-                keys = [prefix_keys(s, order.value, num, den) for s in sets]
+            for part in batches_of(batch, 0):
+                keys, owners = [], []
+                for seq in sequences(part.column(0), width):
+                    if not len(seq) or (h := int(set_hash(np.unique(seq)))) in seen:
+                        continue
+                    if len(seen) >= remembered:
+                        seen.clear()
+                    seen.add(h)
+                    keys.append(prefix_keys(seq, place.value, num, den))
+                    owners.append(h)
                 if keys:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.repeat([set_hash(s) for s in sets], [len(k) for k in keys])), pa.array(np.concatenate(keys))], schema=schema)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys)), pa.array(np.repeat(np.array(owners, np.int64), [len(k) for k in keys]))], schema=schema)
 
     return run
 
 
 class CountRTree:
-    """Static R-tree over count vectors: entries in order of set size, leaves of ``fanout`` entries, then their parents."""
-
-    def __init__(self, sets: list[np.ndarray], groups: int = 64, fanout: int = 32):
-        self.n = np.array([len(s) for s in sets])
-        shift = np.uint64(64 - (groups.bit_length() - 1))
-        self.points = np.stack([np.bincount((s >> shift).astype(np.int64), minlength=groups) for s in sets]).astype(np.int32)
-        self.fanout = fanout
-        self.starts = np.arange(0, len(sets), fanout)
-        self.top = np.maximum.reduceat(self.points, self.starts, axis=0)
-        self.low_n = self.n[self.starts]
-
-    def candidates(self, i: int, num: int, den: int) -> np.ndarray:
-        """Entries after ``i`` (so not smaller) whose overlap with it can reach the share."""
+    """Static R-tree over count vectors. Entries are put in order of size and, within slabs of it, of their counts, so that
+    leaves hold alike points; a node keeps the largest count of each coordinate and the range of sizes below it."""
+
+    def __init__(self, n: np.ndarray, points: np.ndarray, fanout: int = FANOUT):
+        slab = np.empty(len(n), np.int64)
+        slab[np.argsort(n, kind="stable")] = np.arange(len(n)) // (fanout * fanout)
+        axes = np.argsort(-points.astype(np.float64).var(axis=0))[:4]  # the coordinates that tell most
+        self.rank = np.lexsort((n, *(points[:, a] for a in axes[::-1]), slab))
+        self.n, self.points, self.fanout = n[self.rank], points[self.rank], fanout
+        self.levels = [(self.points, self.n, self.n)]
+        while len(self.levels[-1][1]) > fanout:
+            top, low, high = self.levels[-1]
+            at = np.arange(0, len(low), fanout)
+            self.levels.append((np.maximum.reduceat(top, at, axis=0), np.minimum.reduceat(low, at), np.maximum.reduceat(high, at)))
+
+    def candidates(self, i: int, num: int, den: int, wanted: np.ndarray) -> np.ndarray:
+        """Entries marked in ``wanted`` whose overlap with entry ``i`` can reach the share; both in the tree's order."""
         x, n = self.points[i], self.n[i]
-        first = i // self.fanout
-        need = -(-num * (n + self.low_n[first:]) // (num + den))
-        leaves = first + np.flatnonzero((self.low_n[first:] * num <= n * den) & (np.minimum(self.top[first:], x).sum(1) >= need))
-        if not len(leaves):
-            return leaves
-        at = (self.starts[leaves][:, None] + np.arange(self.fanout)).ravel()
-        at = at[(at > i) & (at < len(self.n))]
-        at = at[self.n[at] * num <= n * den]
-        return at[np.minimum(self.points[at], x).sum(1) * (num + den) >= num * (n + self.n[at])]
+        at = np.arange(len(self.levels[-1][1]))
+        for depth in range(len(self.levels) - 1, -1, -1):
+            top, low, high = self.levels[depth]
+            if depth == 0:
+                at = at[wanted[at]]
+            at = at[(low[at] * num <= n * den) & (high[at] * den >= n * num)]
+            if len(at):  # the least size below a node asks for the least overlap
+                at = at[np.minimum(top[at], x).sum(1) * (num + den) >= num * (n + low[at])]
+            if depth and len(at):
+                at = (at[:, None] * self.fanout + np.arange(self.fanout)).ravel()
+                at = at[at < len(self.levels[depth - 1][1])]
+        return at
 
 
 def overlap(a: np.ndarray, b: np.ndarray) -> int:
@@ -120,52 +168,93 @@ def overlap(a: np.ndarray, b: np.ndarray) -> int:
     return int((b[at] == a).sum())
 
 
-def spanning_links(sets: list[np.ndarray], label: np.ndarray, num: int, den: int) -> list[tuple[int, int]]:
-    """Links that join the classes in ``label`` as far as the pairs in reach join them (indices into ``sets``)."""
-    order = np.argsort([len(s) for s in sets], kind="stable")
-    ranked = [sets[i] for i in order]
-    tree, lab, out = CountRTree(ranked), label[order].copy(), []
-    for i in range(len(ranked) - 1):
-        found = tree.candidates(i, num, den)
-        if not len(found):
+def spanning_pairs(n: np.ndarray, points: np.ndarray, label: np.ndarray, num: int, den: int, sets: list[np.ndarray] | None = None) -> list[tuple[int, int]]:
+    """Pairs that join the classes in ``label`` as far as links join them: pairs whose bound reaches the share, and that hold
+    when the ``sets`` are given. A pair of one class is not looked at."""
+    tree, out = CountRTree(n, points), []
+    lab = label[tree.rank].copy()
+    after = np.ones(len(n), bool)
+    for i in range(len(n)):
+        after[i] = False
+        wanted = after & (lab != lab[i])
+        if not wanted.any():
             continue
-        found = found[lab[found] != lab[i]]
+        found = tree.candidates(i, num, den, wanted)
+        a = int(tree.rank[i])
         while len(found):
-            j = int(found[0])
-            inter = overlap(ranked[i], ranked[j])
-            if den * inter >= num * (len(ranked[i]) + len(ranked[j]) - inter):
-                out.append((int(order[i]), int(order[j])))
-                lab[lab == lab[j]] = lab[i]
+            b = int(tree.rank[found[0]])
+            if sets is None or (inter := overlap(sets[a], sets[b])) * den >= num * (len(sets[a]) + len(sets[b]) - inter):
+                out.append((a, b))
+                lab[lab == lab[found[0]]] = lab[i]
                 found = found[lab[found] != lab[i]]
             else:
                 found = found[1:]
     return out
 
 
-def _verify(width: int, num: int, den: int):
-    def solve(group: list[tuple]) -> list[tuple[int, int]]:
-        group = list({h: (h, label, s) for h, label, s in group}.values())
-        _, label = np.unique(np.array([g[1] for g in group]), return_inverse=True)
-        return [(group[i][0], group[j][0]) for i, j in spanning_links([g[2] for g in group], label, num, den)]
+def _runs(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...]) -> Iterator[tuple[tuple, list[dict]]]:
+    """The rows of sorted batches by runs of equal ``keys``."""
+    now, rows = None, []
+    for batch in batches:
+        for row in batch.to_pylist():
+            if (k := tuple(row[c] for c in keys)) != now:
+                if rows:
+                    yield now, rows
+                now, rows = k, []
+            rows.append(row)
+    if rows:
+        yield now, rows
+
+
+_PAIR = pa.schema([("src", pa.int64()), ("dst", pa.int64())])
+
+
+def _pairs(found: list[tuple[int, int]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_pylist([{"src": a, "dst": b} for a, b in found], schema=_PAIR)
+
+
+def _bound_forest(num: int, den: int):
+    """key, n, h, point (sorted by key) to the pairs that span what the bounds of each key's tree connect."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo, key, group = WordHash(), None, []
-        schema = pa.schema([("src", pa.int64()), ("dst", pa.int64())])
         out: list[tuple[int, int]] = []
-        for batch in batches:
-            d = batch.to_pydict()
-            for nb, task, h, label, text in zip(d["nb"], d["task"], d["h"], d["label"], d["text"], strict=True):
-                if (nb, task) != key:
-                    out += solve(group) if len(group) > 1 else []
-                    key, group = (nb, task), []
-                s = shingle_set(text, width, memo)
-                if len(s) and set_hash(s) == h:
-                    group.append((h, label, s))
-            if out:
-                yield pa.RecordBatch.from_pylist([{"src": a, "dst": b} for a, b in out], schema=schema)
+        for _, rows in _runs(batches, ("key",)):
+            n, points = np.array([r["n"] for r in rows]), unpack_points([r["point"] for r in rows])
+            out += [(rows[a]["h"], rows[b]["h"]) for a, b in spanning_pairs(n, points, np.arange(len(rows)), num, den)]
+            if len(out) > 10_000:
+                yield _pairs(out)
                 out = []
+        if out:
+            yield _pairs(out)
+
+    return run
+
+
+def _verify(width: int, num: int, den: int):
+    """nb, task, h, label, text (sorted by nb and task) to links that span the classes of each task."""
+
+    def solve(group: dict) -> list[tuple[int, int]]:
+        hs, sets = list(group), [s for _, s in group.values()]
+        _, label = np.unique(np.array([v[0] for v in group.values()]), return_inverse=True)
+        points = unpack_points([pack_point(s) for s in sets])
+        return [(hs[a], hs[b]) for a, b in spanning_pairs(np.array([len(s) for s in sets]), points, label, num, den, sets)]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, group = None, {}
+        for batch in batches:
+            for part in batches_of(batch, batch.schema.get_field_index("text")):
+                d = {c: part.column(c).to_pylist() for c in ("nb", "task", "h", "label")}
+                out: list[tuple[int, int]] = []
+                for nb, task, h, label, s in zip(*d.values(), shingle_sets(part.column("text"), width), strict=True):
+                    if (nb, task) != now:
+                        out += solve(group) if len(group) > 1 else []
+                        now, group = (nb, task), {}
+                    if len(s) and set_hash(s) == h:  # rows of one id may have other texts
+                        group[h] = (label, s)
+                if out:
+                    yield _pairs(out)
         if len(group) > 1 and (out := solve(group)):
-            yield pa.RecordBatch.from_pylist([{"src": a, "dst": b} for a, b in out], schema=schema)
+            yield _pairs(out)
 
     return run
 
@@ -176,7 +265,18 @@ def _links(rows: DataFrame, width: int, num: int, den: int) -> DataFrame:
     return dealt.mapInArrow(_verify(width, num, den), "src long, dst long")
 
 
-def ngram_jaccard_classes(docs: DataFrame, width: int = 5, share: tuple[int, int] = (80, 100), id_col: str = "doc_id", text_col: str = "text", block_shingles: int = BLOCK_SHINGLES) -> DataFrame:
+def _buckets(keyed: DataFrame) -> DataFrame:
+    """key, h, m of the keys that several sets have, one key for those with the same sets; m: how many."""
+    shared = keyed.groupBy("key").agg(F.count("*").alias("c")).where("c > 1").select("key")
+    rows = materialise(keyed.join(shared, "key").distinct(), "shared")
+    half = F.lit(0xFFFFFFFF)
+    sets = rows.groupBy("key").agg(
+        F.min("h").alias("lo"), F.max("h").alias("hi"), F.count("*").alias("m"), F.sum(F.col("h").bitwiseAND(half)).alias("s"), F.sum(F.shiftrightunsigned("h", 32)).alias("t"))
+    one = sets.where("lo < hi").groupBy("lo", "hi", "m", "s", "t").agg(F.min("key").alias("key"))
+    return materialise(rows.join(one.select("key", "m", "lo"), "key"), "buckets")
+
+
+def ngram_jaccard_classes(docs: DataFrame, width: int = 5, share: tuple[int, int] = (80, 100), id_col: str = "doc_id", text_col: str = "text", block_shingles: int = BLOCK_SHINGLES, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
     """One row per input row: ``doc_id``, ``n_shingles``, ``component_id``, ``set_hash``.
 
     Two documents link when ``den * |A ∩ B| >= num * |A ∪ B|`` for their sets of distinct ``width``-word shingles;
@@ -186,34 +286,33 @@ def ngram_jaccard_classes(docs: DataFrame, width: int = 5, share: tuple[int, int
     """
     num, den = share
     base = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    signed = materialise(base.mapInArrow(_sign(width), "doc_id long, n long, h long, sketch boolean"), "sets")
+    signed = materialise(base.mapInArrow(_sign(width), "doc_id long, n long, h long, point binary, sketch boolean"), "sets")
     order = np.zeros(GROUPS, np.int64)
     for g, c in signed.where("sketch").groupBy("doc_id").agg(F.sum("n")).collect():  # GROUPS rows at most
         order[g] = c
-    order = docs.sparkSession.sparkContext.broadcast(order)
+    place = docs.sparkSession.sparkContext.broadcast(places(order))
     signed = signed.where("not sketch").drop("sketch")
-    usable = signed.where("h is not null and doc_id is not null")
-    # the sets of a key stream past its first one: one shuffle, nothing gathered
-    first = F.first("h").over(W.partitionBy("key").orderBy("h").rowsBetween(W.unboundedPreceding, W.currentRow))
-    keyed = base.where("doc_id is not null").select("text").mapInArrow(_keys(width, num, den, order), "h long, key long").withColumn("low", first)
-    met = materialise(keyed.where("h != low").select(F.col("h").alias("src"), F.col("low").alias("dst")).distinct(), "met")
-    release(docs.sparkSession)
-    near = components(met).withColumnsRenamed({"node": "h", "comp": "nb"})
-    reps = usable.groupBy("h").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"))
-
-    members = near.join(reps, "h")
+    reps = signed.where("h is not null and doc_id is not null").groupBy("h").agg(F.min("doc_id").alias("rep"), F.max("n").alias("n"), F.max("point").alias("point"))
+    reps = materialise(reps, "reps")
+
+    keyed = materialise(base.where("doc_id is not null").select("text").mapInArrow(_keys(width, num, den, place), "key long, h long"), "keys")
+    buckets = _buckets(keyed)
+    discard(keyed)
+    trees = buckets.where(F.col("m") <= bucket_rows).join(reps, "h").select("key", "n", "h", "point")
+    forest = trees.repartition("key").sortWithinPartitions("key", "n", "h").mapInArrow(_bound_forest(num, den), "src long, dst long")
+    wholes = buckets.where(F.col("m") > bucket_rows).where("h <> lo").select(F.col("h").alias("src"), F.col("lo").alias("dst"))
+    near = components(forest.unionAll(wholes)).withColumnsRenamed({"node": "h", "comp": "nb"})
+
+    members = near.join(reps.drop("point"), "h")
     sizes = members.groupBy("nb").agg(F.ceil(F.sum("n") / block_shingles).cast("int").alias("blocks"))
-    members = members.join(sizes, "nb").select("nb", "h", "rep", "blocks", F.pmod(F.xxhash64("h"), F.col("blocks")).cast("int").alias("block"))
-    text = materialise(base.join(members.hint("shuffle_hash"), base.doc_id == members.rep).select("nb", "h", "rep", "blocks", "block", "text"), "near")
-    release(docs.sparkSession)
-
+    members = materialise(members.join(sizes, "nb").select("nb", "h", "rep", "blocks", F.pmod(F.xxhash64("h"), F.col("blocks")).cast("int").alias("block")), "members")
     # block 0 meets every block; a neighbourhood of one block is done with that
-    first = text.withColumn("task", F.explode(F.when(F.col("block") == 0, F.sequence(F.lit(0), F.col("blocks") - 1)).otherwise(F.array("block"))))
-    links = materialise(_links(first.select("nb", "task", "h", F.col("h").alias("label"), "text"), width, num, den), "links")
-    wide = text.where("blocks > 1")
+    first = members.withColumn("task", F.explode(F.when(F.col("block") == 0, F.sequence(F.lit(0), F.col("blocks") - 1)).otherwise(F.array("block"))))
+    first = first.select("nb", F.col("task").cast("string").alias("task"), "h", F.col("h").alias("label"), "rep")
+    links = materialise(_links(_texts(base, first), width, num, den), "links")
+    wide = members.where("blocks > 1")
     if not wide.isEmpty():
-        links = links.unionAll(_rest(wide, links, width, num, den, block_shingles))
-    discard(text)  # links are written, so the texts are not needed again
+        links = links.unionAll(_rest(base, wide, buckets, reps, links, width, num, den, bucket_rows))
     comp = components(links)
 
     # the smallest document of each class, copies included
@@ -226,18 +325,42 @@ def ngram_jaccard_classes(docs: DataFrame, width: int = 5, share: tuple[int, int
         F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id")).alias("component_id"), F.col("h").alias("set_hash"))
 
 
-def _rest(wide: DataFrame, links: DataFrame, width: int, num: int, den: int, block_shingles: int) -> DataFrame:
-    """Links of neighbourhoods of several blocks that their first block did not show: largest class against the rest, rest against rest."""
+def _texts(base: DataFrame, rows: DataFrame) -> DataFrame:
+    """rows (nb, task, h, label, rep) with the text of the document ``rep``."""
+    return base.join(rows, base["doc_id"] == rows["rep"]).select("nb", "task", "h", "label", "text")
+
+
+def _partners(num: int, den: int):
+    """key, task, nb, h, label, n, point, block (sorted by key and task) to (nb, task, h): the pairs of blocks in which a set
+    has a partner of another class whose bound reaches the share."""
+    schema = pa.schema([("nb", pa.int64()), ("task", pa.string()), ("h", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, rows in _runs(batches, ("key", "task")):
+            tree = CountRTree(np.array([r["n"] for r in rows]), unpack_points([r["point"] for r in rows]))
+            rows = [rows[i] for i in tree.rank]
+            _, lab = np.unique(np.array([r["label"] for r in rows]), return_inverse=True)
+            out = set()
+            for i, r in enumerate(rows):
+                for b in {rows[j]["block"] for j in tree.candidates(i, num, den, lab != lab[i])}:
+                    out.add((r["nb"], f"{min(b, r['block'])}-{max(b, r['block'])}", r["h"]))
+            if out:
+                yield pa.RecordBatch.from_pylist([dict(zip(schema.names, x, strict=True)) for x in out], schema=schema)
+
+    return run
+
+
+def _rest(base: DataFrame, wide: DataFrame, buckets: DataFrame, reps: DataFrame, links: DataFrame, width: int, num: int, den: int, bucket_rows: int) -> DataFrame:
+    """Links of neighbourhoods of several blocks that their first block did not show. Points meet by key once more, those of
+    one class never; a key of more than ``bucket_rows`` sets is dealt to pairs of parts."""
     comp = components(links).withColumnsRenamed({"node": "h", "comp": "label"})
-    state = wide.join(comp, "h", "left").withColumn("label", F.coalesce("label", "h"))
-    counts = state.groupBy("nb", "label").agg(F.count("*").alias("c"), F.sum(F.length("text")).alias("w"))
-    top = counts.groupBy("nb").agg(F.max_by("label", F.struct("c", "label")).alias("top"), F.count("*").alias("labels"))
-    rest_w = counts.join(top, "nb").where("label != top").groupBy("nb", "top").agg(F.ceil(F.sum("w") / (block_shingles * 5)).cast("int").alias("parts"))
-    state = state.join(rest_w, "nb").withColumn("part", F.pmod(F.xxhash64("h", F.lit(1)), F.col("parts")).cast("int"))
-    grid = F.col("label") == F.col("top")
-    blocks, parts = F.sequence(F.lit(0), F.col("blocks") - 1), F.sequence(F.lit(0), F.col("parts") - 1)
-    pair = lambda a, b: F.concat_ws("-", a.cast("string"), b.cast("string"))
-    tasks = F.when(grid, F.transform(parts, lambda p: F.concat(F.lit("b"), pair(F.col("block"), p)))).otherwise(
-        F.concat(F.transform(blocks, lambda b: F.concat(F.lit("b"), pair(b, F.col("part")))), F.transform(parts, lambda p: F.concat(F.lit("r"), pair(F.least(p, F.col("part")), F.greatest(p, F.col("part")))))))
-    rows = state.select("nb", F.explode(tasks).alias("task"), "h", "label", "text")
-    return materialise(_links(rows, width, num, den), "links")
+    state = materialise(wide.join(comp, "h", "left").select("nb", "h", "rep", "block", F.coalesce("label", "h").alias("label")), "state")
+    met = buckets.join(state, "h")
+    open_keys = met.groupBy("key").agg(F.min("label").alias("a"), F.max("label").alias("b")).where("a < b").select("key")
+    parts = F.ceil(F.col("m") / bucket_rows).cast("int")
+    own = F.pmod(F.xxhash64("h", F.lit(1)), parts).cast("int")
+    tasks = F.transform(F.sequence(F.lit(0), parts - 1), lambda p: F.concat_ws("-", F.least(p, own).cast("string"), F.greatest(p, own).cast("string")))
+    points = met.join(open_keys, "key").join(reps.select("h", "n", "point"), "h").select("key", F.explode(tasks).alias("task"), "nb", "h", "label", "n", "point", "block")
+    found = points.repartition("key", "task").sortWithinPartitions("key", "task").mapInArrow(_partners(num, den), "nb long, task string, h long").distinct()
+    rows = found.join(state.select("h", "label", "rep"), "h").select("nb", "task", "h", "label", "rep")
+    return materialise(_links(_texts(base, rows), width, num, den), "links")

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tidelake.llm.common import keep_rows
-from tidelake.llm.shingles import WordHash, shingle_sequence, words_of
+from tidelake.llm.shingles import sequences, words_of
 
 MAX_WORDS = 2_000_000
 
@@ -52,20 +52,20 @@ class Benchmark:
 
     def __init__(self, items: list[tuple[int, str]], seed: int):
         self.items = [(i, words_of(t)) for i, t in items]
-        memo, places = WordHash(), defaultdict(list)
+        places = defaultdict(list)
         for k, (_, w) in enumerate(self.items):
             width = min(seed, len(w))
-            for j, h in enumerate(shingle_sequence(w, width, memo).tolist()):
+            for j, h in enumerate(sequences(pa.array([items[k][1]]), width)[0].tolist()):
                 places[width, h].append((k, j))
         self.places = dict(places)
         self.seeds = {w: np.array(sorted(h for x, h in places if x == w), np.uint64) for w in sorted({w for w, _ in places})}
 
-    def leaks(self, text: str | None, memo: WordHash, threshold: float) -> list[tuple[int, float, list]]:
+    def leaks(self, text: str | None, threshold: float) -> list[tuple[int, float, list]]:
         """(item id, coverage, tiles) of the items that the text covers from ``threshold`` on, in the benchmark's order."""
         doc, found = words_of(text), defaultdict(list)
         for width, seeds in self.seeds.items():
             if len(doc) >= width:
-                h = shingle_sequence(doc, width, memo)
+                h = sequences(pa.array([text]), width)[0]
                 at = np.searchsorted(seeds, h)
                 at[at == len(seeds)] = 0
                 for d in np.flatnonzero(seeds[at] == h):
@@ -89,12 +89,12 @@ _OUT = pa.schema([("doc_id", pa.int64()), ("item_id", pa.int64()), ("coverage",
 
 def _find(broadcast, threshold: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bench, memo = broadcast.value, WordHash()
+        bench = broadcast.value
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part, rows = batch.slice(at, 512), []
                 for doc_id, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                    for item_id, share, tiles in bench.leaks(text, memo, threshold):
+                    for item_id, share, tiles in bench.leaks(text, threshold):
                         rows.append({"doc_id": doc_id, "item_id": item_id, "coverage": share, "tiles": [dict(zip(("doc_start", "item_start", "words"), t, strict=True)) for t in tiles]})
                 if rows:
                     yield pa.RecordBatch.from_pylist(rows, schema=_OUT)
@@ -137,8 +137,7 @@ def without_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshol
         b = docs.sparkSession.sparkContext.broadcast(Benchmark(items, seed))
 
         def make_test(b=b):
-            memo = WordHash()
-            return lambda texts: [not b.value.leaks(t, memo, threshold) for t in texts]
+            return lambda texts: [not b.value.leaks(t, threshold) for t in texts]
 
         docs = keep_rows(docs, text_col, make_test)
     return docs
