@@ -1,6 +1,6 @@
 import random
 
-from tidelake.llm.ngram_jaccard import ngram_jaccard_classes
+from tidelake.llm.ngram_jaccard import ngram_jaccard_classes, one_per_class
 
 
 def brute(rows, width, num, den):
@@ -56,3 +56,15 @@ def test_empty_table_and_repeated_rows(spark):
     df = spark.createDataFrame([(5, "a b c d"), (5, "a b c d"), (None, "a b c d"), (2, "a b c d")], "doc_id long, text string")
     got = sorted((r.doc_id or -1, r.component_id or -1) for r in ngram_jaccard_classes(df).collect())
     assert got == [(-1, -1), (2, 2), (5, 2), (5, 2)]
+
+
+def test_one_row_of_each_class_stays(spark):
+    copy, own = "b c d e f g h", "a text of its own that no other row has"
+    rows = [(5, own, 1), (5, copy, 2), (2, copy, 3), (None, copy, 4), (7, "", 5), (7, " ", 6), (8, None, 7), (9, own, 8), (9, own, 8), (3, "x y z", 9), (3, "x y z", 10), (3, "p q r", 11)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, bad_id int")
+    got = one_per_class(df)
+    assert got.columns == df.columns
+    kept = sorted((r.doc_id if r.doc_id is not None else -1, r.text) for r in got.collect() if r.text)
+    assert kept == sorted([(-1, copy), (2, copy), (5, own), (7, " "), (3, "x y z"), (3, "p q r")])
+    assert got.where("bad_id in (5, 6, 7)").count() == 3
+    assert one_per_class(df.where("false")).count() == 0

@@ -29,8 +29,9 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from tidelake.llm.common import components, discard, materialise
+from tidelake.llm.common import P, components, discard, materialise
 from tidelake.llm.shingles import batches_of, sequences, shingle_sets
 
 BLOCK_SHINGLES = 4_000_000
@@ -277,12 +278,13 @@ def _buckets(keyed: DataFrame) -> DataFrame:
 
 
 def ngram_jaccard_classes(docs: DataFrame, width: int = 5, share: tuple[int, int] = (80, 100), id_col: str = "doc_id", text_col: str = "text", block_shingles: int = BLOCK_SHINGLES, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
-    """One row per input row: ``doc_id``, ``n_shingles``, ``component_id``, ``set_hash``.
+    """One row per input row: ``doc_id``, ``n_shingles``, ``component_id``, ``set_hash``, ``class_hash``.
 
     Two documents link when ``den * |A ∩ B| >= num * |A ∪ B|`` for their sets of distinct ``width``-word shingles;
     ``component_id`` is the smallest id reachable by links. Null and empty texts have size 0 and link with nothing
     (component: their own id); repeated rows are copies of each other; rows with a null id keep it, take part in no
     link, and have a null component; an empty table gives an empty result. Sets are told apart by a 64-bit hash.
+    ``class_hash`` names the class itself: rows of one id may hold texts of several classes. It is null without words.
     """
     num, den = share
     base = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
@@ -317,12 +319,41 @@ def ngram_jaccard_classes(docs: DataFrame, width: int = 5, share: tuple[int, int
 
     # the smallest document of each class, copies included
     low = comp.withColumnRenamed("node", "h").join(reps.select("h", "rep"), "h")
-    low = low.join(low.groupBy("comp").agg(F.min("rep").alias("component")), "comp").select("h", "component")
+    low = low.join(low.groupBy("comp").agg(F.min("rep").alias("component")), "comp").select("h", "component", "comp")
     # written, so that the join below is of two plain exchanges, whose hot keys adaptive execution splits
-    label = materialise(reps.select("h", "rep").join(low, "h", "left").select("h", F.coalesce("component", "rep").alias("component")), "labels")
+    label = materialise(reps.select("h", "rep").join(low, "h", "left").select("h", F.coalesce("component", "rep").alias("component"), F.coalesce("comp", "h").alias("class")), "labels")
+    known = F.col("doc_id").isNotNull()
     return signed.select("doc_id", "n", "h").join(label, "h", "left").select(
-        "doc_id", F.col("n").alias("n_shingles"),
-        F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id")).alias("component_id"), F.col("h").alias("set_hash"))
+        "doc_id", F.col("n").alias("n_shingles"), F.when(known, F.coalesce("component", "doc_id")).alias("component_id"),
+        F.col("h").alias("set_hash"), F.when(known, F.col("class")).alias("class_hash"))
+
+
+def _with_hash(width: int, at: int):
+    """Rows with the hash of their text's set behind the other columns."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in batches_of(batch, at):
+                found = [set_hash(s) if len(s) else None for s in shingle_sets(part.column(at), width)]
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(found, pa.int64())], names=[*part.schema.names, P + "h"])
+
+    return run
+
+
+def one_per_class(docs: DataFrame, width: int = 5, share: tuple[int, int] = (80, 100), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``docs`` with one row of each class of near copies: of the smallest id, and of its sets in that class the smallest hash.
+
+    Rows are told apart by id and text, so an id with texts of several classes keeps a row for each of them that it leads.
+    Rows with a null id, and without words, belong to no class and stay, repeated or not. All columns are kept.
+    """
+    classes = ngram_jaccard_classes(docs, width, share, id_col, text_col)
+    keep = classes.where("class_hash is not null").groupBy("class_hash").agg(F.min(F.struct("doc_id", "set_hash")).alias("k"))
+    keep = keep.select(F.col("k.doc_id").alias(P + "id"), F.col("k.set_hash").alias(P + "kept"))
+    there = F.col(id_col).isNotNull() & F.coalesce(F.col(text_col).cast("string").rlike(r"[^\x20\x09-\x0D]"), F.lit(False))
+    schema = T.StructType([*docs.schema.fields, T.StructField(P + "h", T.LongType())])
+    hashed = docs.where(there).mapInArrow(_with_hash(width, docs.columns.index(text_col)), schema)
+    same = hashed.join(keep, (F.col(id_col).cast("long") == F.col(P + "id")) & (F.col(P + "h") == F.col(P + "kept")))
+    return same.dropDuplicates([P + "id", P + "h"]).select(*docs.columns).unionAll(docs.where(~there))
 
 
 def _texts(base: DataFrame, rows: DataFrame) -> DataFrame:
