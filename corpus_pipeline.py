@@ -9,14 +9,13 @@ from __future__ import annotations
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from tidelake.llm import string_kernel_toxicity
 from tidelake.llm.common import shared_dir
 from tidelake.llm.compression_quality import training_rows
 from tidelake.llm.mixing import mix_sources
-from tidelake.llm.ngram_jaccard import ngram_jaccard_classes
+from tidelake.llm.ngram_jaccard import one_per_class
 from tidelake.llm.sharding import shard_records
 from tidelake.llm.string_tiling import without_leaks
 
@@ -24,11 +23,6 @@ TOXIC_FROM = 0.7
 SHARDS = 16
 
 
-def _without(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """docs without the rows whose doc_id is in ``ids`` (a column ``bad_id``); rows with a null id stay."""
-    return docs.join(ids.distinct(), docs["doc_id"] == F.col("bad_id"), "left_anti")
-
-
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the string-kernel machine scores as toxic go."""
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
@@ -37,17 +31,8 @@ def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each class of near copies stays: that of the smallest id, and one row of it."""
-    classes = ngram_jaccard_classes(docs)
-    gone = classes.where("component_id <> doc_id").select(F.col("doc_id").alias("bad_id"))
-    # rows of one id: the first of the rows that a class has of it goes on
-    twice = classes.where("doc_id is not null and n_shingles > 0").groupBy("doc_id").count().where("count > 1").select("doc_id")
-    left = _without(docs, gone)
-    if twice.isEmpty():
-        return left
-    same = left.join(F.broadcast(twice) if twice.count() <= 100_000 else twice, "doc_id", "left_semi").select(*docs.columns)
-    first = F.row_number().over(W.partitionBy("doc_id", "text").orderBy("text"))
-    return left.join(F.broadcast(twice) if twice.count() <= 100_000 else twice, "doc_id", "left_anti").select(*docs.columns).unionByName(same.withColumn("__tl_n", first).where("__tl_n = 1").drop("__tl_n"))
+    """One row of each class of near copies stays: of the smallest id; rows are told apart by id and text."""
+    return one_per_class(docs)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
