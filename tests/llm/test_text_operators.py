@@ -7,14 +7,17 @@ import re
 
 import numpy as np
 from tidelake import _tokenizer_assets as P
+import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from tests.llm.conftest import ODD
 from tidelake.llm import compression_quality as cq
 from tidelake.llm import queries
 from tidelake.llm import string_kernel_toxicity as sk
 from tidelake.llm.secrets import ACCESS, ASSIGN, HEX, find_secrets
-from tidelake.llm.string_tiling import Benchmark, find_leaks, tile, without_leaks
+from tidelake.llm.shingles import utf8, word_hashes, words_of
+from tidelake.llm.string_tiling import find_leaks, tile, without_leaks
 from tidelake.llm.token_count import PieceCounter, token_counts
 
 SF = "/root/testdata/sf0.01"
@@ -144,28 +147,50 @@ def coverage_by_brute_force(doc, item, seed):
         total += n
 
 
+def hashes(words):
+    return word_hashes(*utf8(pa.array([" ".join(words)])))[0]
+
+
 def test_tiling_against_brute_force():
     r = random.Random(9)
-    vocab = [f"v{k}".encode() for k in range(6)]
-    for _ in range(150):
+    vocab = [f"v{k}" for k in range(6)]
+    for _ in range(300):
         item = [r.choice(vocab) for _ in range(r.randint(3, 14))]
         doc = [r.choice(vocab) for _ in range(r.randint(0, 10))] + item[r.randrange(len(item)) :] + [r.choice(vocab)] + item[: r.randrange(len(item))]
-        pairs = [(d, i) for d in range(len(doc) - 2) for i in range(len(item) - 2) if doc[d : d + 3] == item[i : i + 3]]
-        assert abs(sum(n for *_, n in tile(doc, item, pairs, 3)) / len(item) - coverage_by_brute_force(doc, item, 3)) < 1e-9
+        tiles = tile(hashes(doc), hashes(item), 3)
+        assert all(doc[d : d + n] == item[i : i + n] for d, i, n in tiles) and [n for *_, n in tiles] == sorted((n for *_, n in tiles), reverse=True)
+        assert abs(sum(n for *_, n in tiles) / len(item) - coverage_by_brute_force(doc, item, 3)) < 1e-9
+
+
+def test_tiling_of_very_long_repetitive_texts():
+    doc, item = hashes(["long"] * 300_000), hashes(["long"] * 700)
+    assert tile(doc, item, 5) == [(0, 0, 700)]
+    assert tile(hashes(["a", "b"] * 100_000), hashes(["b", "a"] * 50 + ["c"]), 5) == [(1, 0, 100)]
+
+
+def test_every_leak_of_a_table_against_brute_force(spark):
+    small = "/root/testdata/sf0.001"
+    read = lambda name, k: [(r[k], r.text) for r in spark.read.parquet(f"{small}/{name}.parquet").collect()]
+    split = lambda t: [w.decode() for w in words_of(t)]
+    grams = lambda w: {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
+    items = [(i, w, grams(w)) for i, t in read("benchmark", "item_id") if len(w := split(t)) >= 5]
+    want = set()
+    for doc_id, text in read("documents", "doc_id"):
+        own = grams(w := split(text))
+        for item_id, item, seeds in items:
+            if own & seeds and (share := coverage_by_brute_force(w, item, 5)) >= 0.4:
+                want.add((doc_id, item_id, round(share, 9)))
+    assert want and {(r.doc_id, r.item_id, round(r.coverage, 9)) for r in queries.op8(spark, small).collect()} == want
 
 
-def test_leaks(spark, docs_pdf, odd, none):
+def test_leaks(spark, odd, none):
     item = "alpha beta gamma delta epsilon zeta eta theta iota kappa lambda mu nu xi omicron pi"
     w = item.split()
     bench = spark.createDataFrame([(1, item), (2, None), (3, ""), (4, "two words"), (1, item)], "item_id long, text string")
     rows = [(1, "x " + item.upper() + " y"), (2, " ".join(w[8:] + ["q"] + w[:8])), (3, " ".join(w[:5])), (4, "here are two words too"), (5, None), (6, ""), (7, "words two")]
     df = spark.createDataFrame(rows, "doc_id long, text string")
-    for size in (10**6, 3):
-        got = sorted((r.doc_id, r.item_id, round(r.coverage, 3)) for r in find_leaks(df, bench, max_words=size).collect())
-        assert got == [(1, 1, 1.0), (1, 1, 1.0), (2, 1, 1.0), (2, 1, 1.0), (4, 4, 1.0)]
-        assert sorted(r.doc_id for r in without_leaks(df, bench, max_words=size).collect()) == [3, 5, 6, 7]
+    got = sorted((r.doc_id, r.item_id, round(r.coverage, 3)) for r in find_leaks(df, bench).collect())
+    assert got == [(1, 1, 1.0), (1, 1, 1.0), (2, 1, 1.0), (2, 1, 1.0), (4, 4, 1.0)]
+    assert sorted(r.doc_id for r in without_leaks(df.withColumn("key", F.lit(1)), bench).collect()) == [3, 5, 6, 7]
     assert find_leaks(none, bench).count() == find_leaks(df, bench.where("false")).count() == 0
     assert without_leaks(odd, bench).count() == len(ODD)
-    real = Benchmark([(int(r.item_id), r.text) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()], 5)
-    want = {(i, k) for i, t in zip(docs_pdf.doc_id, docs_pdf.text, strict=True) for k, text in [(k, " ".join(x.decode() for x in ws)) for k, ws in real.items] if text in " ".join(t.lower().split())}
-    assert want <= {(r.doc_id, r.item_id) for r in queries.op8(spark, SF).collect()}

@@ -1,16 +1,18 @@
 """Benchmark decontamination by greedy string tiling.
 
-A document and a benchmark item that share a seed (a run of ``seed`` words, by its running hash) are tiled: the longest
-match of words not yet marked is marked on both sides, again and again, until none of ``seed`` words is left. The
-marked share of the item is its coverage, whatever the order of the passages; from ``threshold`` on the document is a leak.
-
-The benchmark is broadcast after a check of its size (``MAX_WORDS``); a larger one is cut into pieces below that bound,
-and the documents are read once for each piece. Documents stay where they are: nothing is shuffled.
+A document and a benchmark item that share a seed (a run of ``seed`` words, by its hash) are tiled: the longest match of
+words not yet marked is found by running Karp-Rabin hashes and marked on both sides, again and again, until none of
+``seed`` words is left. The marked share of the item is its coverage, whatever the order of the passages; from
+``threshold`` on the document is a leak.
+
+The seeds of the benchmark are a table, however large it is. A bit filter of a fixed size (2^26 bits) made from it is
+all that is broadcast: documents are read once and stay where they are, and those with a seed in the filter go on to an
+equi-join with the seeds, which also removes what the filter let through by chance. Copies of a text are tiled once.
 """
 
 from __future__ import annotations
 
-from collections import defaultdict
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -18,126 +20,214 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tidelake.llm.common import keep_rows
-from tidelake.llm.shingles import sequences, words_of
+from tidelake.llm.common import P, materialise, mix64
+from tidelake.llm.shingles import batches_of, sequences, utf8, windows, word_hashes
+
+#: Bits of the filter (as a power of two) and probes for each seed.
+FILTER_BITS, PROBES = 26, 4
+_BASE = 0xBF58476D1CE4E5B9
+
+
+def _prefix(h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Running sums of the hashes times powers of the base, and the powers of its inverse."""
+    n = len(h)
+    up, down = (np.multiply.accumulate(np.concatenate([np.ones(1, np.uint64), np.full(max(n - 1, 0), b, np.uint64)]))[:n] for b in (_BASE, pow(_BASE, -1, 1 << 64)))
+    return np.concatenate([np.zeros(1, np.uint64), np.cumsum(h * up)]), down
+
 
-MAX_WORDS = 2_000_000
+def _runs(hit: np.ndarray) -> np.ndarray:
+    """For each place the number of hits in a row from there on."""
+    n = len(hit)
+    misses = np.flatnonzero(~hit)
+    after = np.concatenate([misses, [n]])
+    return after[np.searchsorted(misses, np.arange(n))] - np.arange(n)
 
 
-def tile(doc: list[bytes], item: list[bytes], pairs: list[tuple[int, int]], seed: int) -> list[tuple[int, int, int]]:
-    """Tiles (start in doc, start in item, words), longest first; ``pairs``: places where seeds of both agree."""
-    marked_d, marked_i, tiles = set(), set(), []
-    pairs = [(d, i) for d, i in pairs if doc[d : d + seed] == item[i : i + seed]]  # the hash is verified
-    while pairs:
-        live = sorted(((d - i, i, d) for d, i in pairs))
-        # pairs that follow each other on a diagonal are one match; the longest is taken, the first of equals
-        best, start, length = (0, 0, 0), 0, 0
-        for k, (diag, i, d) in enumerate(live):
-            if k and live[k - 1][0] == diag and live[k - 1][1] == i - 1:
-                length += 1
+def tile(doc: np.ndarray, item: np.ndarray, seed: int) -> list[tuple[int, int, int]]:
+    """Tiles (start in doc, start in item, words), longest first, of equals the first in the document; from word hashes.
+
+    A match of n words is there if one of n - 1 is, so the longest length is bisected; for each length tried the windows of
+    both sides are hashed from running sums. Pairs of places are never listed, so repetitive texts cost no more memory.
+    """
+    tiles: list[tuple[int, int, int]] = []
+    if min(len(doc), len(item)) < seed:
+        return tiles
+    both = [(doc, windows(doc, seed)), (item, windows(item, seed))]
+    live = [np.isin(both[0][1], both[1][1]), np.isin(both[1][1], both[0][1])]
+    sums = [_prefix(h) for h, _ in both]
+
+    def at(side: int, length: int) -> np.ndarray:
+        return np.flatnonzero(runs[side] >= length - seed + 1)
+
+    def match(length: int) -> tuple[int, int] | None:
+        places = [at(0, length), at(1, length)]
+        if not len(places[0]) or not len(places[1]):
+            return None
+        keys = [(s[p + length] - s[p]) * down[p] for (s, down), p in zip(sums, places, strict=True)]
+        there = np.flatnonzero(np.isin(keys[0], keys[1]))
+        if not len(there):
+            return None
+        return int(places[0][there[0]]), int(places[1][np.flatnonzero(keys[1] == keys[0][there[0]])[0]])
+
+    most = len(item)
+    while True:
+        runs = [_runs(x) for x in live]
+        low, high, found = seed - 1, min(most, *(int(r.max(initial=0)) + seed - 1 for r in runs)), None
+        tried = high  # the last length again is the likeliest
+        while low < high:
+            if got := match(tried):
+                low, found = tried, got
             else:
-                start, length = k, 1
-            if (n := length + seed - 1, -live[start][2], -live[start][1]) > best or not best[0]:
-                best = (n, -live[start][2], -live[start][1])
-        n, d, i = best[0], -best[1], -best[2]
-        tiles.append((d, i, n))
-        marked_d.update(range(d, d + n))
-        marked_i.update(range(i, i + n))
-        pairs = [(x, y) for x, y in pairs if not any(x + k in marked_d or y + k in marked_i for k in range(seed))]
-    return tiles
-
-
-class Benchmark:
-    """Seeds of the items, sorted, by window width (items of fewer than ``seed`` words have windows of their own length)."""
-
-    def __init__(self, items: list[tuple[int, str]], seed: int):
-        self.items = [(i, words_of(t)) for i, t in items]
-        places = defaultdict(list)
-        for k, (_, w) in enumerate(self.items):
-            width = min(seed, len(w))
-            for j, h in enumerate(sequences(pa.array([items[k][1]]), width)[0].tolist()):
-                places[width, h].append((k, j))
-        self.places = dict(places)
-        self.seeds = {w: np.array(sorted(h for x, h in places if x == w), np.uint64) for w in sorted({w for w, _ in places})}
-
-    def leaks(self, text: str | None, threshold: float) -> list[tuple[int, float, list]]:
-        """(item id, coverage, tiles) of the items that the text covers from ``threshold`` on, in the benchmark's order."""
-        doc, found = words_of(text), defaultdict(list)
-        for width, seeds in self.seeds.items():
-            if len(doc) >= width:
-                h = sequences(pa.array([text]), width)[0]
-                at = np.searchsorted(seeds, h)
-                at[at == len(seeds)] = 0
-                for d in np.flatnonzero(seeds[at] == h):
-                    for k, j in self.places[width, int(h[d])]:
-                        found[k, width].append((int(d), j))
-        out = []
-        for (k, width), pairs in sorted(found.items()):
-            item_id, item = self.items[k]
-            if len({j for _, j in pairs}) + width - 1 < threshold * len(item) and len({j + x for _, j in pairs for x in range(width)}) < threshold * len(item):
-                continue  # even all its seeds together cover too little
-            tiles = tile(doc, item, pairs, width)
-            share = sum(n for *_, n in tiles) / len(item)
-            if share >= threshold:
-                out.append((item_id, share, tiles))
-        return out
+                high = tried - 1
+            tried = (low + high + 1) // 2
+        if found is None:
+            return tiles
+        d, i = found
+        if not (doc[d : d + low] == item[i : i + low]).all():  # two runs of one hash: not seen in practice
+            live[0][d] = False
+            continue
+        tiles.append((d, i, low))
+        most = low
+        for x, start in ((live[0], d), (live[1], i)):
+            x[max(0, start - seed + 1) : start + low] = False
 
 
-_TILE = pa.struct([("doc_start", pa.int64()), ("item_start", pa.int64()), ("words", pa.int64())])
-_OUT = pa.schema([("doc_id", pa.int64()), ("item_id", pa.int64()), ("coverage", pa.float64()), ("tiles", pa.list_(_TILE))])
+_SEED = pa.schema([("item", pa.string()), ("words", pa.int64()), ("width", pa.int64()), ("h", pa.int64()), ("places", pa.int64())])
+
 
+def _item_seeds(seed: int):
+    """Item texts to one row for each different seed: an item of fewer words than ``seed`` is its own seed."""
 
-def _find(broadcast, threshold: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bench = broadcast.value
         for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                part, rows = batch.slice(at, 512), []
-                for doc_id, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                    for item_id, share, tiles in bench.leaks(text, threshold):
-                        rows.append({"doc_id": doc_id, "item_id": item_id, "coverage": share, "tiles": [dict(zip(("doc_start", "item_start", "words"), t, strict=True)) for t in tiles]})
+            for part in batches_of(batch, 1):
+                h, first = word_hashes(*utf8(part.column(1)))
+                rows = []
+                for item, a, b in zip(part.column(0).to_pylist(), first[:-1].tolist(), first[1:].tolist(), strict=True):
+                    if b > a:
+                        width = min(seed, b - a)
+                        found, places = np.unique(windows(h[a:b], width).view(np.int64), return_counts=True)
+                        rows += [{"item": item, "words": b - a, "width": width, "h": x, "places": c} for x, c in zip(found.tolist(), places.tolist(), strict=True)]
                 if rows:
-                    yield pa.RecordBatch.from_pylist(rows, schema=_OUT)
+                    yield pa.RecordBatch.from_pylist(rows, schema=_SEED)
 
     return run
 
 
-def _pieces(benchmark: DataFrame, max_words: int) -> list[list[tuple[int, str]]]:
-    """The benchmark in pieces of at most ``max_words`` words (or one item), taken from the driver's iterator one by one."""
-    pieces, size = [[]], 0
-    for r in benchmark.where("item_id is not null and text is not null").select(F.col("item_id").cast("long"), "text").orderBy("item_id", "text").toLocalIterator():
-        n = len(words_of(r[1]))
-        if not n:
-            continue
-        if size and size + n > max_words:
-            pieces, size = [*pieces, []], 0
-        pieces[-1].append((r[0], r[1]))
-        size += n
-    return pieces
+def _slot(h: np.ndarray, k: int) -> np.ndarray:
+    """The bit that probe ``k`` of a seed asks for."""
+    return mix64(h ^ np.uint64(0x9E3779B97F4A7C15 * (k + 1) % (1 << 64))) >> np.uint64(64 - FILTER_BITS)
+
+
+def _filter_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Seeds to the words of the bit filter that they set, those of a batch together."""
+    for batch in batches:
+        h = batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64)
+        bits = np.unique(np.concatenate([_slot(h, k) for k in range(PROBES)]))
+        word = bits >> np.uint64(6)
+        starts = np.flatnonzero(np.r_[True, word[1:] != word[:-1]]) if len(bits) else np.empty(0, np.int64)
+        values = np.bitwise_or.reduceat(np.uint64(1) << (bits & np.uint64(63)), starts) if len(bits) else bits
+        yield pa.RecordBatch.from_arrays([pa.array(word[starts].view(np.int64)), pa.array(values.view(np.int64))], names=["word", "bits"])
+
+
+_SUSPECT = pa.schema([("doc_id", pa.int64()), ("key", pa.string()), ("text", pa.string()), ("hits", pa.list_(pa.int64()))])
+
+
+def _suspects(bits, widths: list[int], remembered: int = 100_000):
+    """doc_id, text to the rows with a seed in the filter; text and hits only at the first of equal texts lately read in the task."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        mask, seen = bits.value, set()
+        for batch in batches:
+            for part in batches_of(batch, 1):
+                found: dict[int, list[np.ndarray]] = {}
+                for width in widths:
+                    every = sequences(part.column(1), width)
+                    flat = np.concatenate(every)
+                    owner = np.repeat(np.arange(len(every)), [len(s) for s in every])
+                    for k in range(PROBES):
+                        slot = _slot(flat, k)
+                        ok = (mask[slot >> np.uint64(6)] >> (slot & np.uint64(63)) & np.uint64(1)) == 1
+                        flat, owner = flat[ok], owner[ok]
+                    for at in np.unique(owner).tolist():
+                        found.setdefault(at, []).append(np.unique(flat[owner == at]))
+                rows = []
+                for at, hits in sorted(found.items()):
+                    text = part.column(1)[at].as_py()
+                    key = hashlib.md5(text.encode()).hexdigest()
+                    new = key not in seen
+                    if len(seen) >= remembered:
+                        seen.clear()
+                    seen.add(key)
+                    rows.append({"doc_id": part.column(0)[at].as_py(), "key": key, "text": text if new else None, "hits": np.concatenate(hits).view(np.int64).tolist() if new else None})
+                if rows:
+                    yield pa.RecordBatch.from_pylist(rows, schema=_SUSPECT)
+
+    return run
 
 
-def find_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshold: float = 0.4, max_words: int = MAX_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+_TILE = pa.struct([("doc_start", pa.int64()), ("item_start", pa.int64()), ("words", pa.int64())])
+_OUT = pa.schema([("key", pa.string()), ("item", pa.string()), ("coverage", pa.float64()), ("tiles", pa.list_(_TILE))])
+
+
+def _tiled(seed: int, threshold: float):
+    """key, item, text, item_text to the pairs that are covered from ``threshold`` on."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in batches_of(batch, 2):
+                docs, items = (word_hashes(*utf8(part.column(c))) for c in (2, 3))
+                rows = []
+                for k in range(part.num_rows):
+                    doc, item = (h[first[k] : first[k + 1]] for h, first in (docs, items))
+                    tiles = tile(doc, item, min(seed, len(item)))
+                    share = sum(n for *_, n in tiles) / len(item)
+                    if share >= threshold:
+                        rows.append({"key": part.column(0)[k].as_py(), "item": part.column(1)[k].as_py(), "coverage": share, "tiles": [dict(zip(("doc_start", "item_start", "words"), t, strict=True)) for t in tiles]})
+                if rows:
+                    yield pa.RecordBatch.from_pylist(rows, schema=_OUT)
+
+    return run
+
+
+def _leaks(docs: DataFrame, items: DataFrame, seed: int, threshold: float) -> tuple[DataFrame, DataFrame]:
+    """Suspects (doc_id, key of the text) and leaks (key, item, coverage, tiles) of the different texts and items."""
+    spark = docs.sparkSession
+    texts = items.dropDuplicates(["item"])
+    seeds = materialise(texts.select("item", "text").mapInArrow(_item_seeds(seed), "item string, words long, width long, h long, places long"), "seeds")
+    widths = sorted(r[0] for r in seeds.select("width").distinct().collect())  # ``seed`` values at most
+    words = seeds.select("h").mapInArrow(_filter_words, "word long, bits long").groupBy("word").agg(F.bit_or("bits").alias("bits")).toArrow()
+    mask = np.zeros(1 << (FILTER_BITS - 6), np.uint64)  # a fixed size, and the table above has no more rows
+    mask[words.column("word").to_numpy()] = words.column("bits").to_numpy().view(np.uint64)
+    found = docs.where("text is not null").mapInArrow(_suspects(spark.sparkContext.broadcast(mask), widths), "doc_id long, key string, text string, hits array<long>")
+    suspects = materialise(found, "suspects")
+    once = suspects.where("text is not null").dropDuplicates(["key"])
+    pairs = once.select("key", F.explode("hits").alias("h")).join(seeds, "h").groupBy("key", "item", "words", "width").agg(F.sum("places").alias("places"))
+    # each of its seeds covers ``width`` words at most
+    pairs = pairs.where(F.col("places") * F.col("width") >= threshold * F.col("words")).select("key", "item")
+    rows = pairs.join(once.select("key", "text"), "key").join(texts.select("item", F.col("text").alias("item_text")), "item").select("key", "item", "text", "item_text")
+    leaks = rows.mapInArrow(_tiled(seed, threshold), "key string, item string, coverage double, tiles array<struct<doc_start:long,item_start:long,words:long>>")
+    return suspects.select("doc_id", "key"), materialise(leaks, "leaks")
+
+
+def _items(benchmark: DataFrame) -> DataFrame:
+    text = F.col("text").cast("string")
+    return benchmark.where("item_id is not null and text is not null").select(F.col("item_id").cast("long").alias("item_id"), text.alias("text"), F.md5(text).alias("item"))
+
+
+def find_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshold: float = 0.4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row for each document and item that it covers from ``threshold`` on: doc_id, item_id, coverage, tiles (in words).
 
     Null and empty texts and items match nothing; repeated documents or items give a row each; of tiles of the same
-    length the first in the document is taken; an empty table on either side gives an empty result.
+    length the first in the document is taken; an empty table on either side gives an empty result. Texts are told apart by MD5.
     """
-    slim = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    out = None
-    for items in _pieces(benchmark, max_words):  # one empty piece for an empty benchmark
-        b = docs.sparkSession.sparkContext.broadcast(Benchmark(items, seed))
-        part = slim.mapInArrow(_find(b, threshold), "doc_id long, item_id long, coverage double, tiles array<struct<doc_start:long,item_start:long,words:long>>")
-        out = part if out is None else out.unionAll(part)
-    return out
-
-
-def without_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshold: float = 0.4, max_words: int = MAX_WORDS, text_col: str = "text") -> DataFrame:
-    """The rows that cover no item from ``threshold`` on, with all their columns; nothing is shuffled."""
-    for items in _pieces(benchmark, max_words):
-        b = docs.sparkSession.sparkContext.broadcast(Benchmark(items, seed))
+    slim, items = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")), _items(benchmark)
+    suspects, leaks = _leaks(slim, items, seed, threshold)
+    return suspects.join(leaks, "key").join(items.select("item_id", "item"), "item").select("doc_id", "item_id", "coverage", "tiles")
 
-        def make_test(b=b):
-            return lambda texts: [not b.value.leaks(t, threshold) for t in texts]
 
-        docs = keep_rows(docs, text_col, make_test)
-    return docs
+def without_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshold: float = 0.4, text_col: str = "text") -> DataFrame:
+    """The rows whose text covers no item from ``threshold`` on, with all their columns."""
+    text = F.col(text_col).cast("string")
+    _, leaks = _leaks(docs.select(F.lit(None).cast("long").alias("doc_id"), text.alias("text")), _items(benchmark), seed, threshold)
+    return docs.join(leaks.select(F.col("key").alias(P + "key")).distinct(), F.md5(text) == F.col(P + "key"), "left_anti")
