@@ -61,10 +61,13 @@ def all_spans(text: str | None, enc, ratio: float) -> list[tuple[int, int, str]]
         return []
     base = base_spans(text)
     taken = sorted((a, b) for a, b, _ in base)
-    added = []
+    added, at, reach = [], 0, 0  # reach: the furthest end of the base spans that start before the run's end
     for m in _RUN.finditer(text):
         a, b = m.span()
-        if not any(x < b and a < y for x, y in taken) and looks_random(m[0], enc, ratio):
+        while at < len(taken) and taken[at][0] < b:
+            reach = max(reach, taken[at][1])
+            at += 1
+        if reach <= a and looks_random(m[0], enc, ratio):
             added.append((a, b, "token"))
     return sorted(base + added, key=lambda s: (s[0], KINDS.index(s[2])))
 
