@@ -130,8 +130,8 @@ def fit(rows: list[tuple[str, int]]) -> QualityModel:
     parts = {k: ([], []) for k in (1, 0)}
     for text, y in made:
         raw = (text or "").encode("utf-8", "surrogatepass")
-        parts[y][0].extend(_slices(raw, BYTE_SLICE)[:6])
-        parts[y][1].extend(_slices(shapes(text or ""), SHAPE_SLICE)[:12])
+        parts[y][0].extend(_slices(raw, BYTE_SLICE))
+        parts[y][1].extend(_slices(shapes(text or ""), SHAPE_SLICE))
     dicts = (_dictionary(parts[1][0], DICT_BYTES), _dictionary(parts[0][0], DICT_BYTES), _dictionary(parts[1][1], 16384), _dictionary(parts[0][1], 16384))
     x = np.array([features(t, dicts) for t, _ in held]).reshape(-1, 2)
     w = logistic(x * 10, np.array([y for _, y in held]), l2=1e-4) if held else np.zeros(3)
