@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 from dataclasses import dataclass
 
 #: Elements that do not end a block of text.
@@ -23,12 +24,12 @@ _PIECES = re.compile(r"[a-z]+|[A-Z][a-z]*")
 @dataclass
 class Block:
     text: str
-    path: tuple[str, ...]  # element names and class, id and role pieces, innermost last
+    path: tuple[str, ...]  # different element names and class, id and role pieces of all open elements; the innermost element's name last
     linked: float  # share of characters inside links
 
 
 def _marks(tag: str) -> list[str]:
-    return [p.lower() for m in _MARKS.finditer(tag) for p in _PIECES.findall(m[1] or m[2] or m[3] or "")][:6] if "=" in tag else []
+    return [p.lower() for m in _MARKS.finditer(tag) for p in _PIECES.findall(m[1] or m[2] or m[3] or "")] if "=" in tag else []
 
 
 def blocks(page: str | None) -> list[Block]:
@@ -37,6 +38,7 @@ def blocks(page: str | None) -> list[Block]:
     may hold has no text of the page, and anything else ends it. Null or empty: no blocks."""
     out: list[Block] = []
     stack: list[tuple[str, tuple[str, ...]]] = []
+    held: Counter[str] = Counter()  # names and pieces of the open elements, so that nesting alone makes no path longer
     parts: list[str] = []
     in_link = linked = 0
     silent = 0  # open silent elements
@@ -46,10 +48,19 @@ def blocks(page: str | None) -> list[Block]:
         if parts:
             text = " ".join("".join(parts).split())
             if text:
-                path = tuple(x for _, own in stack[-8:] for x in own)
-                out.append(Block(text, path, min(1.0, linked / len(text))))
+                out.append(Block(text, (*held, stack[-1][0] if stack else ""), min(1.0, linked / len(text))))
         parts, linked = [], 0
 
+    def shut(k: int) -> None:
+        nonlocal silent
+        for name, own in stack[k:]:
+            silent -= name in SILENT
+            for x in own:
+                held[x] -= 1
+                if not held[x]:
+                    del held[x]
+        del stack[k:]
+
     for m in _TOKEN.finditer(page or ""):
         token = m[0]
         if token[0] != "<" or len(token) == 1:
@@ -73,18 +84,15 @@ def blocks(page: str | None) -> list[Block]:
             continue
         flush()
         if close:
-            for k in range(len(stack) - 1, -1, -1):
-                if stack[k][0] == name:
-                    silent -= sum(x in SILENT for x, _ in stack[k:])
-                    del stack[k:]
-                    break
+            if held[name]:
+                shut(next(k for k in range(len(stack) - 1, -1, -1) if stack[k][0] == name))
             in_link = 0
         elif name not in VOID and not token.endswith("/>"):
-            if stack and name in CLOSES_OWN and stack[-1][0] == name:
-                stack.pop()
-            elif stack and stack[-1][0] == "p":
-                stack.pop()  # a block element ends an open paragraph
-            stack.append((name, (name, *(f"{name}.{x}" for x in _marks(token)), *(f".{x}" for x in _marks(token)))))
+            if stack and (name in CLOSES_OWN and stack[-1][0] == name or stack[-1][0] == "p"):
+                shut(len(stack) - 1)  # a block element ends an open paragraph
+            marks = _marks(token)
+            stack.append((name, (name, *(f"{name}.{x}" for x in marks), *(f".{x}" for x in marks))))
+            held.update(stack[-1][1])
             silent += name in SILENT
     flush()
     return out

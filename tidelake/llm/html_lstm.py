@@ -21,8 +21,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tidelake.llm.html_blocks import Block, blocks
+from tidelake.llm.shingles import utf8, word_hashes
 
-PATH_BUCKETS, WORD_BUCKETS, PATH_DIM, WORD_DIM, MEASURES, HIDDEN = 1024, 256, 20, 8, 9, 24
+PATH_BUCKETS, WORD_BITS, PATH_DIM, WORD_DIM, MEASURES, HIDDEN = 4096, 8, 20, 8, 9, 24
 #: Bounds of the training: made pages, passes over them.
 PAGES, EPOCHS = 700, 9
 
@@ -33,19 +34,19 @@ def _hash(s: str, n: int) -> int:
 
 @lru_cache(50_000)
 def _path(path: tuple[str, ...]) -> list[int]:
-    return [_hash(p, PATH_BUCKETS) for p in path] + [_hash("leaf:" + (path[-1] if path else ""), PATH_BUCKETS)]
+    return [_hash(p, PATH_BUCKETS) for p in path[:-1]] + [_hash("leaf:" + path[-1], PATH_BUCKETS)]
 
 
 def vectorise(page: list[Block]) -> tuple[list[list[int]], list[list[int]], np.ndarray]:
-    """Path buckets, word buckets and measures of each block."""
-    n, paths, words, rows = len(page), [], [], []
+    """Path buckets, word buckets (of every word) and measures of each block, from its whole text."""
+    n, rows = len(page), []
+    h, first = word_hashes(*utf8(pa.array([b.text.encode("utf-8", "surrogatepass") for b in page], pa.binary())))
+    buckets = (h >> np.uint64(64 - WORD_BITS)).tolist()
+    words = [buckets[a:b] for a, b in zip(first[:-1].tolist(), first[1:].tolist(), strict=True)]
     for k, b in enumerate(page):
-        head = b.text[:400]
-        paths.append(_path(b.path))
-        words.append([_hash(x, WORD_BUCKETS) for x in head.lower().split(None, 6)[:6]])
-        signs = sum(map(head.count, ".,;:!?"))
-        rows.append((min(math.log1p(len(b.text)) / 6, 1.5), b.linked, signs / len(head) * 10, k / n, k == 0, k == n - 1, min(len(b.path), 12) / 12, head[-1] in ".!?" if len(b.text) < 400 else b.text[-1] in ".!?", min(n, 60) / 60))
-    return paths, words, np.array(rows, np.float32).reshape(n, MEASURES)
+        signs = sum(map(b.text.count, ".,;:!?"))
+        rows.append((min(math.log1p(len(b.text)) / 6, 1.5), b.linked, signs / len(b.text) * 10, k / n, k == 0, k == n - 1, min(len(b.path), 24) / 24, b.text[-1] in ".!?", min(n, 60) / 60))
+    return [_path(b.path) for b in page], words, np.array(rows, np.float32).reshape(n, MEASURES)
 
 
 class Labeller:
@@ -55,7 +56,7 @@ class Labeller:
         r = np.random.default_rng(seed)
         d, h = PATH_DIM + WORD_DIM + MEASURES, HIDDEN
         g = lambda *s: (r.standard_normal(s) / np.sqrt(s[0])).astype(np.float32)
-        self.w = {"path": g(PATH_BUCKETS, PATH_DIM) * 8, "word": g(WORD_BUCKETS, WORD_DIM) * 2, "out": g(2 * h, 1)[:, 0], "bias": np.zeros(1, np.float32)}
+        self.w = {"path": g(PATH_BUCKETS, PATH_DIM) * 3, "word": g(1 << WORD_BITS, WORD_DIM) * 2, "out": g(2 * h, 1)[:, 0], "bias": np.zeros(1, np.float32)}
         for side in "fb":
             self.w |= {"x" + side: g(d, 4 * h), "h" + side: g(h, 4 * h), "c" + side: np.r_[np.ones(h), np.zeros(3 * h)].astype(np.float32)}
 
@@ -141,7 +142,7 @@ class Labeller:
         return grad, float(-(y * np.log(p + eps) + (1 - y) * np.log(1 - p + eps)).mean())
 
 
-#: Words that name the parts of made pages.
+#: Words that name the parts of made pages, by our own choice.
 _PARTS = {
     "nav": "nav menu navbar navigation breadcrumb breadcrumbs topnav links toc tabs pagination pager".split(), "header": "header masthead topbar banner site-header branding logo".split(),
     "footer": "footer site-footer bottom copyright colophon legal foot".split(), "sidebar": "sidebar aside related widget rail right-col trending popular recommended more".split(),
@@ -212,7 +213,7 @@ class PageMaker:
             body = r.choice([f"&copy; 2024 {r.choice(self.words)} &middot; {self.small()}", f"<p>{self.prose(3, 25)}</p>", self.links(r.randint(2, 5)) + f"<p>&copy; {self.small()}</p>"])
         else:
             body = r.choice([self.small(), f"<p>{self.small()}</p>", f"<div>{r.choice(self.words)}</div>" + self.links(r.randint(1, 4)), f"<h2>{self.small()}</h2>"])
-        return head + body + f"</{tag}>"
+        return head + (self.wrapped(body) if r.random() < 0.5 else body) + f"</{tag}>"
 
     def main(self) -> str:
         r = self.r
@@ -237,7 +238,22 @@ class PageMaker:
                 out.append(f"<figure><img src=x><figcaption>{m(3, 12)}</figcaption></figure>")
             else:
                 out.append(self.part(r.choice(["ad", "ad", "sidebar", "notice", "share", "form", "nav"])))
-        return "".join(out)
+        if r.random() < 0.3:  # wrappers around runs of blocks, and around single ones
+            a = r.randrange(len(out)) if out else 0
+            b = a + r.choice([1, 1, 3, 9])
+            out = [*out[:a], self.wrapped("".join(out[a:b])), *out[b:]] if r.random() < 0.3 else [self.wrapped(x) for x in out]
+        return self.wrapped("".join(out))
+
+    def wrapped(self, body: str) -> str:
+        """The body in a run of wrappers, bare or with plain names, of any depth."""
+        r = self.r
+        if r.random() < 0.6:
+            return body
+        t = r.choice(["div", "div", "div", "section", "span", "center"])
+        bare = r.random() < 0.5
+        for _ in range(r.choice([1, 1, 2, 3, 4, 6, 9, 14, 22, 30])):
+            body = f"<{t}{'' if bare or r.random() < 0.4 else self.mark('plain')}>{body}</{t}>"
+        return body
 
     def inline(self, text: str) -> str:
         r = self.r
@@ -260,6 +276,7 @@ class PageMaker:
             body = f"<{(t := r.choice(['div', 'div', 'section', 'td']))}{self.mark('main')}>{body}</{t}>"
         if r.random() < 0.15:
             body = f"<main>{body}</main>"
+        body = self.wrapped(body)
         before = [self.part(k) for k in ("notice", "header", "nav", "ad", "form") if r.random() < {"nav": 0.85, "header": 0.5, "ad": 0.45}.get(k, 0.2)]
         after = [self.part(k) for k in ("share", "comments", "sidebar", "ad", "footer") if r.random() < {"footer": 0.85, "comments": 0.4, "sidebar": 0.4}.get(k, 0.25)]
         if r.random() < 0.25:
@@ -269,8 +286,7 @@ class PageMaker:
         if r.random() < 0.2 and how < 0.6:
             body = body.replace("</article>", self.part("comments") + "</article>") if "</article>" in body else body
         doc = "".join(before) + body + "".join(after)
-        for _ in range(r.choice([0, 0, 0, 1, 2])):
-            doc = f"<div{self.mark('plain') if r.random() < 0.7 else ''}>{doc}</div>"
+        doc = self.wrapped(doc)
         doc = f'<!DOCTYPE html><html lang="en"><head><meta charset="utf-8"><title>{self.prose(2, 9)}</title><style>p{{margin:0}}</style><script>var t="</p>";</script></head><body>{doc}</body></html>'
         return doc[: r.randint(len(doc) // 2, len(doc))] if r.random() < 0.12 else doc
 
