@@ -357,8 +357,9 @@ def one_per_class(docs: DataFrame, width: int = 5, share: tuple[int, int] = (80,
 
 
 def _texts(base: DataFrame, rows: DataFrame) -> DataFrame:
-    """rows (nb, task, h, label, rep) with the text of the document ``rep``."""
-    return base.join(rows, base["doc_id"] == rows["rep"]).select("nb", "task", "h", "label", "text")
+    """rows (nb, task, h, label, rep) with the text of the document ``rep``. Texts are dealt by id at every size of the input, and
+    not sorted."""
+    return base.join(rows.hint("shuffle_hash"), base["doc_id"] == rows["rep"]).select("nb", "task", "h", "label", "text")
 
 
 def _partners(num: int, den: int):
