@@ -133,39 +133,56 @@ def _filter_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
 _SUSPECT = pa.schema([("doc_id", pa.int64()), ("key", pa.string()), ("text", pa.string()), ("hits", pa.list_(pa.int64()))])
 
 
+def _hits(column: pa.Array, mask: np.ndarray, widths: list[int]) -> dict[int, np.ndarray]:
+    """The different seeds in the filter of each text that has any, by its place in the column."""
+    found: dict[int, list[np.ndarray]] = {}
+    for width in widths:
+        every = sequences(column, width)
+        flat, owner = np.concatenate(every), np.repeat(np.arange(len(every)), [len(s) for s in every])
+        for k in range(PROBES):
+            slot = _slot(flat, k)
+            there = (mask[slot >> np.uint64(6)] >> (slot & np.uint64(63)) & np.uint64(1)) == 1
+            flat, owner = flat[there], owner[there]
+        for at in np.unique(owner).tolist():
+            found.setdefault(at, []).append(np.unique(flat[owner == at]))
+    return {at: np.concatenate(x) for at, x in sorted(found.items())}
+
+
 def _suspects(bits, widths: list[int], remembered: int = 100_000):
     """doc_id, text to the rows with a seed in the filter; text and hits only at the first of equal texts lately read in the task."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        mask, seen = bits.value, set()
+        seen = set()
         for batch in batches:
             for part in batches_of(batch, 1):
-                found: dict[int, list[np.ndarray]] = {}
-                for width in widths:
-                    every = sequences(part.column(1), width)
-                    flat = np.concatenate(every)
-                    owner = np.repeat(np.arange(len(every)), [len(s) for s in every])
-                    for k in range(PROBES):
-                        slot = _slot(flat, k)
-                        ok = (mask[slot >> np.uint64(6)] >> (slot & np.uint64(63)) & np.uint64(1)) == 1
-                        flat, owner = flat[ok], owner[ok]
-                    for at in np.unique(owner).tolist():
-                        found.setdefault(at, []).append(np.unique(flat[owner == at]))
                 rows = []
-                for at, hits in sorted(found.items()):
+                for at, hits in _hits(part.column(1), bits.value, widths).items():
                     text = part.column(1)[at].as_py()
                     key = hashlib.md5(text.encode()).hexdigest()
                     new = key not in seen
                     if len(seen) >= remembered:
                         seen.clear()
                     seen.add(key)
-                    rows.append({"doc_id": part.column(0)[at].as_py(), "key": key, "text": text if new else None, "hits": np.concatenate(hits).view(np.int64).tolist() if new else None})
+                    rows.append({"doc_id": part.column(0)[at].as_py(), "key": key, "text": text if new else None, "hits": hits.view(np.int64).tolist() if new else None})
                 if rows:
                     yield pa.RecordBatch.from_pylist(rows, schema=_SUSPECT)
 
     return run
 
 
+def _rows_with_seeds(bits, widths: list[int], at: int, wanted: bool):
+    """The rows whose text has a seed in the filter, or those whose text has none; all columns."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in batches_of(batch, at):
+                there = np.zeros(part.num_rows, bool)
+                there[list(_hits(part.column(at), bits.value, widths))] = True
+                yield part.filter(pa.array(there == wanted))
+
+    return run
+
+
 _TILE = pa.struct([("doc_start", pa.int64()), ("item_start", pa.int64()), ("words", pa.int64())])
 _OUT = pa.schema([("key", pa.string()), ("item", pa.string()), ("coverage", pa.float64()), ("tiles", pa.list_(_TILE))])
 
@@ -190,17 +207,20 @@ def _tiled(seed: int, threshold: float):
     return run
 
 
-def _leaks(docs: DataFrame, items: DataFrame, seed: int, threshold: float) -> tuple[DataFrame, DataFrame]:
-    """Suspects (doc_id, key of the text) and leaks (key, item, coverage, tiles) of the different texts and items."""
-    spark = docs.sparkSession
-    texts = items.dropDuplicates(["item"])
+def _seed_tables(texts: DataFrame, seed: int):
+    """Seeds of the items (item, words, width, h, places), the bit filter as a broadcast of fixed size, and the widths of the seeds."""
     seeds = materialise(texts.select("item", "text").mapInArrow(_item_seeds(seed), "item string, words long, width long, h long, places long"), "seeds")
     widths = sorted(r[0] for r in seeds.select("width").distinct().collect())  # ``seed`` values at most
     words = seeds.select("h").mapInArrow(_filter_words, "word long, bits long").groupBy("word").agg(F.bit_or("bits").alias("bits")).toArrow()
     mask = np.zeros(1 << (FILTER_BITS - 6), np.uint64)  # a fixed size, and the table above has no more rows
     mask[words.column("word").to_numpy()] = words.column("bits").to_numpy().view(np.uint64)
-    found = docs.where("text is not null").mapInArrow(_suspects(spark.sparkContext.broadcast(mask), widths), "doc_id long, key string, text string, hits array<long>")
-    suspects = materialise(found, "suspects")
+    return seeds, texts.sparkSession.sparkContext.broadcast(mask), widths
+
+
+def _leaks(docs: DataFrame, texts: DataFrame, tables: tuple, seed: int, threshold: float) -> tuple[DataFrame, DataFrame]:
+    """Suspects (doc_id, key of the text) and leaks (key, item, coverage, tiles) of the different texts and items."""
+    seeds, bits, widths = tables
+    suspects = materialise(docs.where("text is not null").mapInArrow(_suspects(bits, widths), "doc_id long, key string, text string, hits array<long>"), "suspects")
     once = suspects.where("text is not null").dropDuplicates(["key"])
     pairs = once.select("key", F.explode("hits").alias("h")).join(seeds, "h").groupBy("key", "item", "words", "width").agg(F.sum("places").alias("places"))
     # each of its seeds covers ``width`` words at most
@@ -222,12 +242,18 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshold:
     length the first in the document is taken; an empty table on either side gives an empty result. Texts are told apart by MD5.
     """
     slim, items = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")), _items(benchmark)
-    suspects, leaks = _leaks(slim, items, seed, threshold)
+    texts = items.dropDuplicates(["item"])
+    suspects, leaks = _leaks(slim, texts, _seed_tables(texts, seed), seed, threshold)
     return suspects.join(leaks, "key").join(items.select("item_id", "item"), "item").select("doc_id", "item_id", "coverage", "tiles")
 
 
 def without_leaks(docs: DataFrame, benchmark: DataFrame, seed: int = 5, threshold: float = 0.4, text_col: str = "text") -> DataFrame:
-    """The rows whose text covers no item from ``threshold`` on, with all their columns."""
-    text = F.col(text_col).cast("string")
-    _, leaks = _leaks(docs.select(F.lit(None).cast("long").alias("doc_id"), text.alias("text")), _items(benchmark), seed, threshold)
-    return docs.join(leaks.select(F.col("key").alias(P + "key")).distinct(), F.md5(text) == F.col(P + "key"), "left_anti")
+    """The rows whose text covers no item from ``threshold`` on, with all their columns. Rows without a seed of any item are not
+    moved at all; the few with one are joined with the leaks."""
+    text, at = F.col(text_col).cast("string"), docs.columns.index(text_col)
+    texts = _items(benchmark).dropDuplicates(["item"])
+    tables = _, bits, widths = _seed_tables(texts, seed)
+    _, leaks = _leaks(docs.select(F.lit(None).cast("long").alias("doc_id"), text.alias("text")), texts, tables, seed, threshold)
+    gone = leaks.select(F.col("key").alias(P + "key")).distinct()
+    clean, suspects = (docs.mapInArrow(_rows_with_seeds(bits, widths, at, wanted), docs.schema) for wanted in (False, True))
+    return clean.unionAll(suspects.join(gone.hint("shuffle_hash"), F.md5(text) == F.col(P + "key"), "left_anti"))
