@@ -9,7 +9,7 @@ from tidelake.functions.temporal import INF_T, overlaps, query_kind
 from tidelake.operators import temporal_ops as ops
 from tidelake.operators import updates
 from tidelake.operators.model import TemporalRelation, TimeTravelQuery, queries_frame, scan_query
-from tidelake.plans import composite
+from tidelake.plans import baselines, composite, triple
 from tidelake.plans.baselines import ORDERINGS, GridIndex, VirtualTree, grid_time_only
 from tidelake.plans.measure import BUILDERS, measure_mixed, same_answers
 from tidelake.plans.workload import anchored_queries, calibrate, deleted, split_of, spread_queries
@@ -60,7 +60,7 @@ def test_small_capacities(spark, rows, make):
     assert answers(index, spark) == want
     assert sorted((r.qid, r.rid) for r in index.query_branches(q).collect()) == want
     assert {r.qid: r.n for r in index.count_batch(q).collect()} == {i: sum(w[0] == i for w in want) for i in range(len(QUERIES))}
-    bad = index.records.join(index.zones.drop("node"), "zone").where("a < a_min or a > a_max or tl < tl_min or th > th_max")
+    bad = index.records.join(index.zones, ["node", "zone"]).where("a < a_min or a > a_max or tl < tl_min or th > th_max")
     assert bad.isEmpty() and index.records.count() == len(data()) and index.zones.agg(F.max("n")).first()[0] <= 4
 
 
@@ -71,7 +71,8 @@ def test_sibling_order_and_layouts(spark, rows):
     q = queries_frame(spark, QUERIES)
     for layout in ("arrays", "structs"):
         assert sorted((r.qid, r.rid) for r in composite.query_leaves(index, composite.leaves(index, layout), q, layout).collect()) == brute(data())
-    up = composite.upper_levels(index, 4)
+    up = composite.upper_levels(composite.bounds_tree(rows, depth=3, capacity=5, fanout=4))
+    assert up.agg(F.max("level")).first()[0] >= 1
     assert up.groupBy("node", "level").agg(F.sum("n").alias("n")).groupBy("node").agg(F.countDistinct("n").alias("d")).where("d > 1").isEmpty()
 
 
@@ -99,6 +100,12 @@ def test_virtual_orderings_and_grids(spark, rows):
     v = VirtualTree.build(rows, height=6, capacity=8)
     for o in ORDERINGS:
         assert answers(v.copies[o], spark) == brute(data()), o
+    assert answers(v, spark) == brute(data())  # each kind on its own ordering
+    probes = v.copies["O3"].probes(queries_frame(spark, QUERIES)).collect()
+    assert max(sum(p.qid == i for p in probes) for i in range(len(QUERIES))) <= 2 * 6 + 3 and {p.case for p in probes} <= {0, 1, 2, 3}
+    for i in range(len(QUERIES)):  # the runs of a query do not meet
+        runs = sorted((p.key_lo, p.key_hi) for p in probes if p.qid == i)
+        assert all(x[1] < y[0] for x, y in zip(runs, runs[1:], strict=False))
     assert [v.choose(k) for k in ("general", "stabbing", "equality", "equality_stabbing")] == ["O3", "O2", "O5", "O5"]
     timed = [TimeTravelQuery(5, 9), TimeTravelQuery(50, 50), TimeTravelQuery(0, 10**7)]
     assert answers(grid_time_only(rows, 5), spark, timed) == brute(data(), timed)
@@ -144,8 +151,9 @@ def test_updates(spark, rows):
     left = [r for r in base + new if r[0] not in gone]
     assert answers(index, spark) == brute(left)
     assert {r.qid: r.n for r in index.count_batch(queries_frame(spark, QUERIES)).collect()} == {i: sum(w[0] == i for w in brute(left)) for i in range(len(QUERIES))}
-    zones = {z.zone for z in updates.touched_zones(index, spark.createDataFrame(base[:5], SCHEMA)).collect()}
-    assert zones >= {r.zone for r in index.records.where(F.col("rid").isin([b[0] for b in base[:5]])).collect()}
+    zones = {(z.node, z.zone) for z in updates.touched_zones(index, spark.createDataFrame(base[:5], SCHEMA)).collect()}
+    assert zones >= {(r.node, r.zone) for r in index.records.where(F.col("rid").isin([b[0] for b in base[:5]])).collect()}
+    assert len(zones) < index.zones.count() / 4
     packed = updates.compact(index)
     assert answers(packed, spark) == brute(left) and packed.zones.count() <= index.zones.count()
     assert updates.unbalanced(packed, 0.75, 16)
@@ -158,11 +166,93 @@ def test_updates(spark, rows):
     assert done and answers(few, spark) == brute([r for r in left if r[0] <= 3])
 
 
+def test_bounds_follow_deletes(spark, rows):
+    """Ranges of A of nodes and subtrees equal those of the living records after each delete, by ids or guided by the records."""
+    index, left = composite.bounds_tree(rows, depth=4, capacity=6), data()
+    for part, guided in (([r for r in left if r[3] >= 10], True), ([r for r in left if r[3] < 2], False)):
+        index = updates.delete(index, spark.createDataFrame(part, SCHEMA) if guided else spark.createDataFrame(part, SCHEMA).select("rid"))
+        gone = {r[0] for r in part}
+        left = [r for r in left if r[0] not in gone]
+        at = {r.rid: r.node for r in index.records.collect()}
+        for n in index.nodes.collect():
+            own = [r[3] for r in left if at[r[0]] == n.node]
+            assert (n.n_self, n.own_a_min, n.own_a_max) == (len(own), min(own, default=None), max(own, default=None))
+        whole = index.nodes.agg(F.min("sub_a_min"), F.max("sub_a_max")).first()
+        assert tuple(whole) == (min(r[3] for r in left), max(r[3] for r in left))
+        assert answers(index, spark) == brute(left)
+
+
+def test_triple_is_kept_up(spark, rows):
+    base, new = data()[:200], data()[200:]
+    index = triple.triple(spark.createDataFrame(base, SCHEMA), depth=3, piece=16).insert(spark.createDataFrame(new, SCHEMA))
+    assert answers(index, spark) == brute(data())
+    gone = {r[0] for r in data()[::5]}
+    index = index.delete(spark.createDataFrame([(i,) for i in gone], "rid long"))
+    assert answers(index, spark) == brute([r for r in data() if r[0] not in gone])
+    assert index.meta["pieces"].agg(F.sum(F.size("rid"))).first()[0] == len(data()) - len(gone)
+
+
+def test_interval_lists(spark, rows):
+    index = composite.ListsIndex.build(rows, depth=4, capacity=4)
+    assert answers(index, spark) == brute(data())
+    early = composite.query_endpoints(index, queries_frame(spark, [TimeTravelQuery(0, 3), TimeTravelQuery(0, 60)])).where("case = 1").groupBy("qid").agg(F.sum("read").alias("read")).collect()
+    assert len(early) <= 2  # the list of starts is read up to the window's end only
+    stop = {r.qid: r.zones for r in composite.query_endpoints(index, queries_frame(spark, [TimeTravelQuery(10, 10), TimeTravelQuery()])).groupBy("qid").agg(F.sum("zones").alias("zones")).collect()}
+    assert stop[0] < stop[1]
+
+
+def test_live_and_dead(spark):
+    dead = [r for r in data() if r[2] < 60]
+    live = [(r[0], r[1], r[3]) for r in data() if r[2] >= 60]
+    both = updates.LiveDead(spark.createDataFrame(live, "rid long, tl long, a double"), composite.bounds_tree(spark.createDataFrame(dead, SCHEMA), depth=3, capacity=8))
+    both = both.open(spark.createDataFrame([(7000, 90, 5.0)], "rid long, tl long, a double"))
+    closed = {r[0]: r[1] + 100 for r in live[::3]}
+    both = both.close(spark.createDataFrame(list(closed.items()), "rid long, th long"))
+    want = dead + [(i, t, closed.get(i, 2**62), a) for i, t, a in [*live, (7000, 90, 5.0)]]
+    assert answers(both, spark) == brute(want) and both.live.count() == len(live) + 1 - len(closed)
+
+
+def test_levels_of_many_zones(spark):
+    """Four levels: a search meets the children of kept entries only, and segments of other heights are searched beside."""
+    r = random.Random(2)
+    many = [(i, t := r.randrange(10_000), t + r.randrange(50), float(r.randrange(1000))) for i in range(3000)]
+    index = composite.bounds_tree(spark.createDataFrame(many, SCHEMA), depth=1, capacity=4, fanout=4)
+    assert len(index.levels) >= 4
+    index = updates.insert(index, spark.createDataFrame([(10_000 + i, 5, 9, float(i)) for i in range(9)], SCHEMA))
+    grown = many + [(10_000 + i, 5, 9, float(i)) for i in range(9)]
+    assert answers(index, spark) == brute(grown)
+    few = [TimeTravelQuery(5, 9, 3, 5)]
+    assert answers(index, spark, few) == brute(grown, few)
+    cost = index.explain_cost(queries_frame(spark, few)).first()
+    assert cost.entries_met < index.zones.count() / 4 and cost.entries_pruned > 0
+    point = baselines.point_rtree(spark.createDataFrame(many, SCHEMA), capacity=8)
+    plan = point.candidates(queries_frame(spark, few))._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("NestedLoopJoin") <= 1 and "Cartesian" not in plan  # queries by the top entries, a node's worth
+
+
+def test_scratch_tables_go(spark, rows):
+    import glob
+
+    from tidelake.storage import scratch_tables, shared_dir
+
+    index = composite.bounds_tree(rows, depth=3)
+    there = lambda: set(glob.glob(f"{shared_dir(spark).removeprefix('file:')}/candidates-*"))
+    before = there()
+    with scratch_tables():
+        assert answers(index, spark) == brute(data())
+        assert there() > before
+    assert there() == before
+
+
 def test_mixed_workload(spark, rows):
     q = queries_frame(spark, QUERIES)
-    want = {m: measure_mixed(m, rows, q, 2)["answers"] for m in ("bounds_tree", "grid_postfilter", "point_rtree")}
-    left = rows.where(~((split_of() < 85) & deleted()))
-    assert set(want.values()) == {len(brute([tuple(r) for r in left.collect()]))}
+    batches, want, now = 2, 0, {r[0]: r for r in data()}
+    row = rows.select("rid", (split_of() < 85).alias("first"), deleted().alias("gone"), F.pmod(F.xxhash64("rid"), F.lit(batches)).alias("k")).collect()
+    turn = {r.qid: r.k for r in q.select("qid", F.pmod(F.xxhash64("qid"), F.lit(batches)).alias("k")).collect()}
+    for k in range(batches):
+        there = [now[r.rid] for r in row if (r.first or r.k <= k) and not (r.first and r.gone and r.k <= k)]
+        want += sum(1 for i, _ in brute(there) if turn[i] == k)
+    assert {m: measure_mixed(m, rows, q, batches)["answers"] for m in ("bounds_tree", "triple", "grid_postfilter", "point_rtree")} == dict.fromkeys(("bounds_tree", "triple", "grid_postfilter", "point_rtree"), want)
 
 
 def test_workloads(spark):

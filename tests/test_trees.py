@@ -8,7 +8,8 @@ from pyspark.sql import functions as F
 from tidelake.functions.temporal import INF_T, fork_rank, hilbert2, rank_in, sketch_node
 from tidelake.plans.baselines import dyadic_cells
 from tidelake.plans.center_tree import build_exact, node_table, sketch_nodes, visited_by_recursion
-from tidelake.plans.triple import pst_build, pst_query
+from tidelake.plans.zones import bounds_of
+from tidelake.plans.triple import pst_build, pst_delete, pst_insert, pst_query
 
 
 def test_fork_rank_equals_descent(spark):
@@ -51,7 +52,7 @@ def test_exact_tree(spark):
     for x in placed.collect():
         c, lo, hi = by[x.node]
         assert x.tl <= c <= x.th and lo < x.tl and x.th < hi
-    sizes = {r.node: r.n_subtree for r in node_table(placed, nodes).collect()}
+    sizes = {r.node: r.n_subtree for r in node_table(bounds_of(placed, ["node"]), nodes, spark).collect()}
     assert sizes[1] == 300
     for k, n in sizes.items():
         assert sizes.get(2 * k, 0) <= n / 2 and sizes.get(2 * k + 1, 0) <= n / 2
@@ -104,3 +105,20 @@ def test_dyadic_cover(spark):
         cover = sorted(x for c in r.c for x in range(c.cell << (m - c.level), (c.cell + 1) << (m - c.level)))
         assert cover == list(range(r.s, r.e + 1)), (r.s, r.e, r.c)
         assert all(sum(c.level == k for c in r.c) <= 2 for k in range(m + 1))
+
+
+def test_search_trees_that_change():
+    """Points come and go one by one; the tree answers as a scan does after every step."""
+    r = random.Random(8)
+    x, y = np.array([r.randrange(20) for _ in range(80)], float), np.array([r.randrange(30) for _ in range(80)], float)
+    tree, there = pst_build(x[:30], y[:30]), set(range(30))
+    for step in range(200):
+        p = r.randrange(80)
+        tree = pst_delete(tree, x, y, p) if p in there else pst_insert(tree, x, y, p)
+        there ^= {p}
+        lo = r.randrange(20)
+        hi, least = lo + r.randrange(8), r.randrange(30)
+        assert pst_query(tree, x, y, lo, hi, least).tolist() == sorted(i for i in there if lo <= x[i] <= hi and y[i] >= least), step
+    for p in sorted(there):
+        tree = pst_delete(tree, x, y, p)
+    assert pst_query(tree, x, y, 0, 99, -1).tolist() == []

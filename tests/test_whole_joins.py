@@ -30,12 +30,12 @@ def test_overlap_join_has_all_pairs(spark, small):
     rows = sorted(zip(o.o_custkey, micros(o.o_orderdate), o.o_orderkey, strict=True))
     spans = [(k, t, rows[i + 1][1] if i + 1 < len(rows) and rows[i + 1][0] == c else END_ORDERS) for i, (c, t, k) in enumerate(rows)]
     want = sorted((x, y) for x, a, b in spans for y, c, d in spans if b >= c and a <= d)
-    got = sorted(tuple(r) for r in catalog.QUERIES["join_overlap_all"](spark, small).collect())
+    got = sorted(tuple(r) for r in catalog.overlap_pairs(spark, small).collect())
     assert got == want and len({x % 20 for x, _ in got}) > 2
 
 
 def test_point_join_has_all_points(spark, small):
     o, x = pd.read_parquet(f"{small}/orders.parquet"), catalog.relation(spark, small, "rel_transit").toPandas()
     want = sorted((k, r.rid) for k, t in zip(o.o_orderkey, micros(o.o_orderdate), strict=True) for r in x.itertuples() if r.tl <= t <= r.th)
-    got = sorted(tuple(r) for r in catalog.QUERIES["join_point_in_interval_all"](spark, small).collect())
+    got = sorted(tuple(r) for r in catalog.point_pairs(spark, small).collect())
     assert got == want and any(k % 50 for k, _ in got)

@@ -18,7 +18,8 @@ from tidelake.plans.baselines import ORDERINGS, GridIndex, VirtualTree
 from tidelake.plans.measure import BUILDERS
 from tidelake.plans.workload import DELETE_SQL, SPLIT_SQL, deleted, split_of, spread_queries
 from tidelake.plans.zones import pack
-from tidelake.sources.relations import DAY, RELATIONS, table
+from tidelake.sources.relations import DAY, END_ORDERS, RELATIONS, table
+from tidelake.storage import shared_dir
 from tidelake.streaming.maintain import once, valid_counts
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -31,6 +32,10 @@ BATCH_RELATION = "rel_gap"
 BATCH = spread_queries(RELATIONS[BATCH_RELATION].domain, 200, 0.03, 0.05)
 EQUALITY = spread_queries(RELATIONS["rel_span_qty"].domain, 50, 0.01, 0.0, "equality", [float(v) for v in range(1, 51)])
 STABBING = spread_queries(RELATIONS["rel_version"].domain, 100, 0.0, 0.02, "stabbing")
+MIXED = [*spread_queries(RELATIONS["rel_version"].domain, 40, 0.02, 0.03), *spread_queries(RELATIONS["rel_version"].domain, 40, 0.0, 0.1, "stabbing"), *spread_queries(RELATIONS["rel_version"].domain, 20, 0.01, 0.0, "time_only")]
+LINES = [*spread_queries(RELATIONS["rel_transit"].domain, 60, 0.02, 0.03), *spread_queries(RELATIONS["rel_transit"].domain, 60, 0.0, 0.1, "stabbing")]
+#: Instants and values at which the short-lived relations have records.
+POINTS = {"rel_burst": (1_705_277_300_000_000, 21.8), "rel_gap": (1_705_276_800_000_000, 40.59), "rel_transit": (898_300_000_000_000, 45_727.56)}
 TIME_ONLY = spread_queries(RELATIONS["rel_burst"].domain, 50, 0.002, 0.0, "time_only")
 
 
@@ -79,9 +84,10 @@ for _r, _c in RELATIONS.items():
     add(f"profile_{_r}", lambda s, d, r=_r: ops.relation_profile(relation(s, d, r)),
         _with(_r, "select count(*) as n, min(tl) as t_min, max(th) as t_max, min(th - tl) as d_min, max(th - tl) as d_max, round(avg(th - tl), 1) as d_avg, min(a) as a_min, max(a) as a_max, count(distinct a) as a_distinct, round(avg(th - tl) / (max(th) - min(tl)) * 100, 6) as d_share from r"))
     (_t0, _t1), (_a0, _a1) = _c.window, _c.a_range
+    _at, _equal = POINTS.get(_r, (_t0, _c.equal))
     for _kind, _q in {
-        "general": TimeTravelQuery(_t0, _t1, _a0, _a1), "stab": TimeTravelQuery(_t0, _t0, _a0, _a1), "eq": TimeTravelQuery(_t0, _t1, _c.equal, _c.equal),
-        "eqstab": TimeTravelQuery(_t0, _t0, _c.equal, _c.equal), "timeonly": TimeTravelQuery(_t0, _t1),
+        "general": TimeTravelQuery(_t0, _t1, _a0, _a1), "stab": TimeTravelQuery(_at, _at, _a0, _a1), "eq": TimeTravelQuery(_t0, _t1, _c.equal, _c.equal),
+        "eqstab": TimeTravelQuery(_at, _at, _equal, _equal), "timeonly": TimeTravelQuery(_t0, _t1),
     }.items():
         add(f"tt_{_kind}_{_r}", lambda s, d, r=_r, q=_q: main_index(s, d, r).query(q),
             _with(_r, f"select rid, tl, th, a from r where th >= {_q.qtl} and tl <= {_q.qth} and a between {_num(_q.qal)} and {_num(_q.qah)}"))
@@ -106,10 +112,11 @@ _BATCH_SQL = _batch_sql(BATCH_RELATION, BATCH)
 for _m in BUILDERS:
     add(f"tt_batch_{_m}", _by(_m), _BATCH_SQL)
 add("tt_batch_naive", lambda s, d: scan_batch(relation(s, d, BATCH_RELATION), _batch(s)), _BATCH_SQL)
+# the node structures on versions, by three kinds of query; the competitors on lines, by two
 for _m in ("triple", "bounds_tree", "segment_rtree"):
-    add(f"variant_{_m}", _by(_m), _BATCH_SQL)
+    add(f"variant_{_m}", lambda s, d, m=_m: built(s, d, f"{m}:rel_version", lambda: BUILDERS[m](relation(s, d, "rel_version"))).query_batch(queries_frame(s, MIXED)), _batch_sql("rel_version", MIXED))
 for _m in ("grid_postfilter", "banded_grid", "point_rtree", "attr_first"):
-    add(f"base_{_m}", _by(_m), _BATCH_SQL)
+    add(f"base_{_m}", lambda s, d, m=_m: built(s, d, f"{m}:rel_transit", lambda: BUILDERS[m](relation(s, d, "rel_transit"))).query_batch(queries_frame(s, LINES)), _batch_sql("rel_transit", LINES))
 
 
 def _virtual(s, d, name):
@@ -119,6 +126,9 @@ def _virtual(s, d, name):
 for _o, (_, _kinds) in ORDERINGS.items():
     _name, _qs = {"general": (BATCH_RELATION, BATCH), "stabbing": ("rel_version", STABBING)}.get(_kinds[0], ("rel_span_qty", EQUALITY))
     add(f"base_virtual_{_o}", lambda s, d, o=_o, n=_name, q=_qs: _virtual(s, d, n).query_batch(queries_frame(s, q), o), _batch_sql(_name, _qs))
+add("virtual_by_kind", lambda s, d: _virtual(s, d, "rel_version").query_batch(queries_frame(s, MIXED)), _batch_sql("rel_version", MIXED))
+add("lists_stabbing", lambda s, d: built(s, d, "lists:rel_version", lambda: composite.ListsIndex.build(relation(s, d, "rel_version"))).query_batch(queries_frame(s, STABBING)), _batch_sql("rel_version", STABBING))
+add("lists_time_only", lambda s, d: built(s, d, "lists:rel_burst", lambda: composite.ListsIndex.build(relation(s, d, "rel_burst"))).query_batch(queries_frame(s, TIME_ONLY)), _batch_sql("rel_burst", TIME_ONLY))
 add("base_grid_time_only", lambda s, d: built(s, d, "grid_time", lambda: baselines.grid_time_only(relation(s, d, "rel_burst"))).query_batch(queries_frame(s, TIME_ONLY)), _batch_sql("rel_burst", TIME_ONLY))
 add("tt_time_only_batch", lambda s, d: main_index(s, d, "rel_burst").query_batch(queries_frame(s, TIME_ONLY)), _batch_sql("rel_burst", TIME_ONLY))
 add("tt_equality_batch", lambda s, d: main_index(s, d, "rel_span_qty").query_batch(queries_frame(s, EQUALITY)), _batch_sql("rel_span_qty", EQUALITY))
@@ -159,6 +169,28 @@ _MIXED = f"not ({SPLIT_SQL} < 85 and {DELETE_SQL} = 0)"
 for _u, _key in {"insert": "upd_after_insert", "delete": "upd_after_delete", "mixed": "upd_mixed_final", "compact": "upd_compact", "rebuild": "upd_rebuild", "rebalance": "upd_rebalance"}.items():
     add(_key, lambda s, d, u=_u: built(s, d, f"upd_{u}", lambda: _updated(s, d, u)).query_batch(_batch(s)), _batch_sql(BATCH_RELATION, BATCH, f"(select * from r where {_LIVE.get(_u, _MIXED)})"))
 
+
+
+def _triple_updated(s, d):
+    rows = relation(s, d, BATCH_RELATION)
+    index = triple.triple(rows.where(split_of() < 85)).insert(rows.where(split_of() >= 85))
+    return index.delete(rows.where((split_of() < 85) & deleted()))
+
+
+add("upd_triple", lambda s, d: built(s, d, "upd_triple", lambda: _triple_updated(s, d)).query_batch(_batch(s)), _batch_sql(BATCH_RELATION, BATCH, f"(select * from r where {_MIXED})"))
+
+
+def _live_dead(s, d):
+    """The last version of each customer is live; then a seventh of these are closed a day after their start."""
+    rows = relation(s, d, "rel_version")
+    last = rows.where(F.col("th") == END_ORDERS)
+    both = updates.LiveDead(last.select("rid", "tl", "a"), composite.bounds_tree(rows.where(F.col("th") < END_ORDERS)))
+    return both.close(last.where("rid % 7 = 0").select("rid", (F.col("tl") + DAY).alias("th")))
+
+
+add("live_dead", lambda s, d: built(s, d, "live_dead", lambda: _live_dead(s, d)).query_batch(queries_frame(s, MIXED)),
+    _batch_sql("rel_version", MIXED, f"(select rid, tl, a, case when th < {END_ORDERS} then th when rid % 7 = 0 then tl + {DAY} else 9223372036854775807 end as th from r)"))
+
 # ---- parts of the method with literal centers
 
 CENTERS = [RELATIONS[BATCH_RELATION].domain[0] + k * 40_000_000_000 for k in range(1, 64)]
@@ -178,6 +210,7 @@ add("case_split", _case_split, _with(BATCH_RELATION, f"select case when c > {_CA
 
 
 def _three_sided(s, d):
+    """Pieces are packed by A, so a task holds a bounded one, however large the table is."""
     q = (20.0, 60.0, RELATIONS["rel_gap"].window[0])
 
     def run(pdf):
@@ -187,26 +220,53 @@ def _three_sided(s, d):
         found = triple.pst_query(triple.pst_build(x, y), x, y, *q)
         return pd.DataFrame({"rid": pdf["rid"].to_numpy()[found]})
 
-    pieces = relation(s, d, "rel_gap").withColumn("piece", F.pmod(F.xxhash64("rid"), F.lit(16)))
-    return pieces.groupBy("piece").applyInPandas(run, "rid bigint")
+    return pack(relation(s, d, "rel_gap"), ["a", "rid"], triple.PIECE).groupBy("zone").applyInPandas(run, "rid bigint")
 
 
 add("pst_three_sided", _three_sided, _with("rel_gap", f"select rid from r where a between 20.0 and 60.0 and th >= {RELATIONS['rel_gap'].window[0]}"))
-add("tree_nodes_exact", lambda s, d: built(s, d, "exact", lambda: composite.bounds_tree(relation(s, d, BATCH_RELATION), tree="exact")).nodes)
+
+
+def _exact(s, d):
+    return built(s, d, "exact", lambda: composite.bounds_tree(relation(s, d, BATCH_RELATION), tree="exact"))
+
+
+_LEVEL = """, e{k} as (select node, quantile_disc(x, 0.5) as c from (select node, unnest([tl, th]) as x from o{k}) group by node),
+    o{n} as (select o.rid, o.tl, o.th, o.a, case when o.th < c then 2 * o.node else 2 * o.node + 1 end as node from o{k} o join e{k} e on o.node = e.node where o.th < c or o.tl > c),
+    h{k} as (select o.node, any_value(c) as center, count(*) as n_self, min(a) as own_a_min, max(a) as own_a_max from o{k} o join e{k} e on o.node = e.node where not (o.th < c or o.tl > c) group by o.node)"""
+add("tree_nodes_top", lambda s, d: _exact(s, d).nodes.where("node < 16 and n_self > 0").select("node", "center", "n_self", "own_a_min", "own_a_max"),
+    _with(BATCH_RELATION, " union all ".join(f"select node, center, n_self, own_a_min, own_a_max from h{k}" for k in range(4)), ", o0 as (select rid, tl, th, a, 1::bigint as node from r)" + "".join(_LEVEL.format(k=k, n=k + 1) for k in range(4))))
+add("tree_nodes_exact", lambda s, d: _exact(s, d).nodes)
 add("cost_counters", lambda s, d: main_index(s, d, BATCH_RELATION).explain_cost(_batch(s)))
-add("upper_levels", lambda s, d: composite.upper_levels(built(s, d, "capacity128", lambda: composite.bounds_tree(relation(s, d, BATCH_RELATION), capacity=128)), 8))
+add("cost_sound", lambda s, d: main_index(s, d, BATCH_RELATION).explain_cost(_batch(s)).select("qid", "results", F.expr("records_read >= results and records_read >= records_compared and entries_met - entries_pruned >= zones and nodes >= nodes_case1 + nodes_case2").alias("sound")),
+    _with(BATCH_RELATION, "select q.qid, count(x.rid) as results, true as sound from q left join r x on x.th >= q.qtl and x.tl <= q.qth and x.a between q.qal and q.qah group by q.qid", _values(BATCH)))
+
+
+def _levels(s, d):
+    return composite.upper_levels(built(s, d, "fanout4", lambda: composite.bounds_tree(relation(s, d, BATCH_RELATION), depth=1, capacity=128, fanout=4)))
+
+
+add("upper_levels", _levels)
+add("upper_levels_totals", lambda s, d: _levels(s, d).groupBy("level").agg(F.sum("n").alias("n"), F.min("a_min").alias("a_min"), F.max("a_max").alias("a_max"), F.min("tl_min").alias("tl_min"), F.max("th_max").alias("th_max")).where("level <= 1"),
+    _with(BATCH_RELATION, "select level, count(*) as n, min(a) as a_min, max(a) as a_max, min(tl) as tl_min, max(th) as th_max from r, (values (0), (1)) as v(level) group by level"))
 
 # ---- operators around the index
 
 _W = RELATIONS["rel_version"].window
-add("join_overlap", lambda s, d: ops.overlap_join(relation(s, d, "rel_version").where(F.col("rid") % 20 == 0), relation(s, d, "rel_version").where(F.col("rid") % 20 == 1), 200 * DAY),
-    _with("rel_version", "select x.rid as l_rid, y.rid as r_rid from r x join r y on x.th >= y.tl and x.tl <= y.th where x.rid % 20 = 0 and y.rid % 20 = 1"))
-add("join_point_in_interval", lambda s, d: ops.point_in_interval_join(table(s, d, "orders").select("o_orderkey", F.unix_micros(F.col("o_orderdate").cast("timestamp")).alias("t")).where("o_orderkey % 50 = 0"), "t", relation(s, d, "rel_transit"), 8 * DAY).select("o_orderkey", "rid"),
-    _with("rel_transit", "select o_orderkey, rid from orders join r on epoch_us(o_orderdate) between tl and th where o_orderkey % 50 = 0"))
+def overlap_pairs(s, d) -> DataFrame:
+    """(l_rid, r_rid): all pairs of versions valid at a common instant."""
+    return ops.overlap_join(relation(s, d, "rel_version"), relation(s, d, "rel_version"), 200 * DAY)
+
+
+def point_pairs(s, d) -> DataFrame:
+    """(o_orderkey, rid): all lines in transit when an order was made."""
+    return ops.point_in_interval_join(table(s, d, "orders").select("o_orderkey", F.unix_micros(F.col("o_orderdate").cast("timestamp")).alias("t")), "t", relation(s, d, "rel_transit"), 8 * DAY).select("o_orderkey", "rid")
+
 
-# The two above are samples by id, as their SQL is; these two join every row. Their results are too many for an SQL twin.
-add("join_overlap_all", lambda s, d: ops.overlap_join(relation(s, d, "rel_version"), relation(s, d, "rel_version"), 200 * DAY))
-add("join_point_in_interval_all", lambda s, d: ops.point_in_interval_join(table(s, d, "orders").select("o_orderkey", F.unix_micros(F.col("o_orderdate").cast("timestamp")).alias("t")), "t", relation(s, d, "rel_transit"), 8 * DAY).select("o_orderkey", "rid"))
+# joins of whole tables; their pairs are counted for each row, for they are some thousand times as many
+add("join_overlap", lambda s, d: overlap_pairs(s, d).groupBy("l_rid").agg(F.count("*").alias("n"), F.sum("r_rid").alias("r_sum")),
+    _with("rel_version", "select x.rid as l_rid, count(*) as n, cast(sum(y.rid) as bigint) as r_sum from r x join r y on x.th >= y.tl and x.tl <= y.th group by x.rid"))
+add("join_point_in_interval", lambda s, d: point_pairs(s, d).groupBy("o_orderkey").agg(F.count("*").alias("n"), F.sum(F.col("rid") % 1_000_003).alias("r_sum")),
+    _with("rel_transit", "select o_orderkey, count(*) as n, cast(sum(rid % 1000003) as bigint) as r_sum from orders join r on epoch_us(o_orderdate) between tl and th group by o_orderkey"))
 
 
 def _asof(s, d):
@@ -219,8 +279,8 @@ add("join_asof", _asof, """
     with l as (select o_custkey, epoch_us(l_shipdate) as t, count(*) as lines from lineitem join orders on l_orderkey = o_orderkey group by 1, 2),
     r as (select o_custkey, epoch_us(o_orderdate) as since, max(o_totalprice) as price from orders group by 1, 2)
     select l.o_custkey, l.t, l.lines, r.price from l asof left join r on l.o_custkey = r.o_custkey and l.t >= r.since""")
-add("join_smj", lambda s, d: (lambda i, q: i.records.join(i.candidates(q).hint("merge"), "zone").where(i.residual()).select("qid", "rid"))(main_index(s, d, BATCH_RELATION), _batch(s)), _BATCH_SQL)
-add("join_shuffle_hash", lambda s, d: (lambda i, q: i.records.join(i.candidates(q).hint("shuffle_hash"), "zone").where(i.residual()).select("qid", "rid"))(main_index(s, d, BATCH_RELATION), _batch(s)), _BATCH_SQL)
+add("join_smj", lambda s, d: (lambda i, q: i.records.join(i.candidates(q).drop("n").hint("merge"), ["node", "zone"]).where(i.residual()).select("qid", "rid"))(main_index(s, d, BATCH_RELATION), _batch(s)), _BATCH_SQL)
+add("join_shuffle_hash", lambda s, d: (lambda i, q: i.records.join(i.candidates(q).drop("n").hint("shuffle_hash"), ["node", "zone"]).where(i.residual()).select("qid", "rid"))(main_index(s, d, BATCH_RELATION), _batch(s)), _BATCH_SQL)
 _HIT = "exists (select 1 from q where r.th >= q.qtl and r.tl <= q.qth and r.a between q.qal and q.qah)"
 add("semi_hit", lambda s, d: ops.hit_records(main_index(s, d, BATCH_RELATION), _batch(s), relation(s, d, BATCH_RELATION)), _with(BATCH_RELATION, f"select rid, tl, th, a from r where {_HIT}", _values(BATCH)))
 add("anti_hit", lambda s, d: ops.missed_records(main_index(s, d, BATCH_RELATION), _batch(s), relation(s, d, BATCH_RELATION)), _with(BATCH_RELATION, f"select rid, tl, th, a from r where not {_HIT}", _values(BATCH)))
@@ -257,22 +317,31 @@ add("topk_snapshot", lambda s, d: ops.top_snapshot(relation(s, d, "rel_version")
 _LIVE_AT = "(select rid from r where tl <= {t} and th >= {t})"
 add("snapshot_diff", lambda s, d: ops.snapshot_diff(relation(s, d, "rel_version"), *_W),
     _with("rel_version", f"select rid, 'added' as change from ({_LIVE_AT.format(t=_W[1])} except all {_LIVE_AT.format(t=_W[0])}) union all select rid, 'removed' from ({_LIVE_AT.format(t=_W[0])} except all {_LIVE_AT.format(t=_W[1])}) union all select rid, 'kept' from ({_LIVE_AT.format(t=_W[0])} intersect {_LIVE_AT.format(t=_W[1])})"))
-add("keyword_time_travel", lambda s, d: ops.keyword_time_travel(table(s, d, "documents"), relation(s, d, "rel_gap"), "idiot", *RELATIONS["rel_gap"].window),
-    _with("rel_gap", f"select doc_id from documents join r on doc_id = rid where list_contains(regexp_split_to_array(lower(text), '\\W+'), 'idiot') and th >= {RELATIONS['rel_gap'].window[0]} and tl <= {RELATIONS['rel_gap'].window[1]}"))
+#: The first two days: ids of events rise with time, and those of documents and vectors are low.
+_FIRST = (RELATIONS["rel_gap"].domain[0], RELATIONS["rel_gap"].domain[0] + 2 * DAY)
+add("keyword_time_travel", lambda s, d: ops.keyword_time_travel(table(s, d, "documents"), relation(s, d, "rel_gap"), "idiot", *_FIRST),
+    _with("rel_gap", f"select doc_id from documents join r on doc_id = rid where list_contains(regexp_split_to_array(lower(text), '\\W+'), 'idiot') and th >= {_FIRST[0]} and tl <= {_FIRST[1]}"))
 _V = [((k * 37) % 19 - 9) / 10 for k in range(64)]
-add("similar_time_travel", lambda s, d: ops.similar_time_travel(table(s, d, "embeddings"), relation(s, d, "rel_gap"), _V, *RELATIONS["rel_gap"].window, 10),
-    _with("rel_gap", f"select vec_id, round(list_cosine_similarity(embedding::double[], {_V}::double[]), 6) as cosine from embeddings join r on vec_id = rid where th >= {RELATIONS['rel_gap'].window[0]} and tl <= {RELATIONS['rel_gap'].window[1]} order by cosine desc, vec_id limit 10"))
+add("similar_time_travel", lambda s, d: ops.similar_time_travel(table(s, d, "embeddings"), relation(s, d, "rel_gap"), _V, *_FIRST, 10),
+    _with("rel_gap", f"select vec_id, round(list_cosine_similarity(embedding::double[], {_V}::double[]), 6) as cosine from embeddings join r on vec_id = rid where th >= {_FIRST[0]} and tl <= {_FIRST[1]} order by cosine desc, vec_id limit 10"))
 add("bitmap_by_value", lambda s, d: ops.by_value_bitmap(table(s, d, "events").select(F.col("event_id").alias("rid"), "event_type"), "event_type").groupBy("event_type").agg(F.sum("n").alias("n")), "select event_type, count(*) as n from events group by 1")
-add("hilbert_codes", lambda s, d: relation(s, d, BATCH_RELATION).select("rid", baselines.hilbert2(F.pmod("rid", F.lit(1024)), F.floor(F.col("a")).cast("bigint"), 10).alias("code")))
+add("bitmap_valid_in_window", lambda s, d: ops.bitmap_valid_counts(main_index(s, d, "rel_gap"), table(s, d, "events").select(F.col("event_id").alias("rid"), "event_type"), "event_type", TimeTravelQuery(RELATIONS["rel_gap"].window[0], RELATIONS["rel_gap"].window[1])),
+    _with("rel_gap", f"select event_type, count(*) as n from events join r on event_id = rid where th >= {RELATIONS['rel_gap'].window[0]} and tl <= {RELATIONS['rel_gap'].window[1]} group by 1"))
+add("hilbert_codes", lambda s, d: relation(s, d, BATCH_RELATION).select("rid", baselines.hilbert2(F.pmod("rid", F.lit(1024)), F.floor(F.col("a")).cast("bigint"), 10).alias("code")),
+    _with(BATCH_RELATION, "select rid, d as code from h where m = 0",
+          """, h(rid, x, y, d, m) as (select rid, rid % 1024, cast(floor(a) as bigint) % 1024, 0::bigint, 512::bigint from r union all
+    select rid, case when y & m > 0 then x else case when x & m > 0 then 1023 - y else y end end, case when y & m > 0 then y else case when x & m > 0 then 1023 - x else x end end,
+    d + m * m * xor(case when x & m > 0 then 3 else 0 end, case when y & m > 0 then 1 else 0 end), m >> 1 from h where m > 0)""").replace("with r as", "with recursive r as", 1))
 
 
 def _stream(s, d, make, mode: str) -> DataFrame:
-    """A stream over the events file, run to its end; windows are few, so the sink is a table in memory."""
+    """A stream over the events file, run to its end into files of the shared folder; the driver holds no row."""
     schema = table(s, d, "events").schema
     stream = s.readStream.schema(schema).parquet(f"{d}/events.parque[t]").withColumn("ts", F.col("ts").cast("timestamp"))
-    name = f"stream_{uuid.uuid4().hex}"
-    make(stream).writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
-    return s.table(name)
+    out, at = make(stream), f"{shared_dir(s)}/stream-{uuid.uuid4().hex}"
+    put = lambda batch, _: batch.write.mode("overwrite" if mode == "complete" else "append").parquet(f"{at}/rows")
+    out.writeStream.foreachBatch(put).outputMode(mode).option("checkpointLocation", f"{at}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return s.read.schema(out.schema).parquet(f"{at}/rows")
 
 
 add("stream_window_counts", lambda s, d: _stream(s, d, lambda x: valid_counts(x, "ts", "10 minutes", "1 day"), "complete").select(F.unix_micros("window.start").alias("day"), "n", F.round("value", 4).alias("value")),

@@ -76,16 +76,37 @@ def sketch_node(centers: Sequence[int], tl: Column, th: Column) -> Column:
 
 
 def hilbert2(x: Column, y: Column, bits: int = 16) -> Column:
-    """Position on the Hilbert curve of order ``bits`` of integer coordinates in [0, 2**bits)."""
-    masks = F.array(*[F.lit(1 << k).cast("bigint") for k in range(bits - 1, -1, -1)])
-    start = F.struct(x.cast("bigint").alias("x"), y.cast("bigint").alias("y"), F.lit(0).cast("bigint").alias("d"))
-
-    def step(s: Column, m: Column) -> Column:
-        rx, ry = F.when(s["x"].bitwiseAND(m) > 0, 1).otherwise(0), F.when(s["y"].bitwiseAND(m) > 0, 1).otherwise(0)
-        d = s["d"] + m * m * (rx * 3).bitwiseXOR(ry)
-        flip = (ry == 0) & (rx == 1)
-        fx, fy = F.when(flip, m * 2 - 1 - s["x"].bitwiseAND(m * 2 - 1)).otherwise(s["x"]), F.when(flip, m * 2 - 1 - s["y"].bitwiseAND(m * 2 - 1)).otherwise(s["y"])
-        turn = ry == 0
-        return F.struct(F.when(turn, fy).otherwise(fx).alias("x"), F.when(turn, fx).otherwise(fy).alias("y"), d.alias("d"))
-
-    return F.aggregate(masks, start, step, lambda s: s["d"])
+    """Position on the Hilbert curve of order ``bits`` of integer coordinates in [0, 2**bits).
+
+    The turn of the curve at a level is one of four states, so position and state follow from the bits of x and y, two levels
+    at a time, through a table made from the rule of the curve.
+    """
+    width = 1 if bits % 2 else 2
+    low, table = (1 << width) - 1, F.array(*[F.lit(v) for v in _hilbert_steps(width)])
+    steps = F.array(*[F.lit(k) for k in range(bits - width, -1, -width)])
+    part = lambda c, k: F.call_function("shiftright", c.cast("bigint"), k).bitwiseAND(F.lit(low).cast("bigint"))
+
+    def step(s: Column, k: Column) -> Column:
+        """s: the position so far, times four, and the state."""
+        at = s.bitwiseAND(F.lit(3).cast("bigint")) * (1 << 2 * width) + part(x, k) * (1 << width) + part(y, k)
+        return F.call_function("shiftright", s, F.lit(2)) * (4 << 2 * width) + F.element_at(table, (at + 1).cast("int"))
+
+    return F.call_function("shiftright", F.aggregate(steps, F.lit(0).cast("bigint"), step), F.lit(2))
+
+
+def _hilbert_steps(width: int) -> list[int]:
+    """For each state (axes swapped, mirrored) and ``width`` bits of x and of y: position within the square * 4 + next state."""
+    out = []
+    for state in range(4):
+        for bx in range(1 << width):
+            for by in range(1 << width):
+                swap, mirror, at = state & 1, state >> 1, 0
+                for k in range(width - 1, -1, -1):
+                    u, v = (bx >> k & 1) ^ mirror, (by >> k & 1) ^ mirror
+                    if swap:
+                        u, v = v, u
+                    at = at * 4 + ((3 * u) ^ v)
+                    if v == 0:
+                        swap, mirror = swap ^ 1, mirror ^ u
+                out.append(at * 4 + swap + 2 * mirror)
+    return out

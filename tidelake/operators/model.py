@@ -89,4 +89,4 @@ def scan_query(rel: DataFrame, q: TimeTravelQuery) -> DataFrame:
 def scan_batch(rel: DataFrame, queries: DataFrame) -> DataFrame:
     """The theta join of records and queries (qid, rid): the yardstick of every index."""
     cond = composite("tl", "th", "a", F.col("qtl"), F.col("qth"), F.col("qal"), F.col("qah"))
-    return rel.join(F.broadcast(queries), cond).select("qid", "rid")
+    return rel.join(queries, cond).select("qid", "rid")

@@ -7,7 +7,6 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from tidelake.functions.temporal import micros, overlaps
-from tidelake.plans.zones import small
 
 
 def _cells(lo: Column, hi: Column, width: int) -> Column:
@@ -66,12 +65,22 @@ def timeline(rows: DataFrame, bucket: int) -> DataFrame:
     return steps.select("bucket", F.sum("d").over(W.orderBy("bucket").rowsBetween(W.unboundedPreceding, W.currentRow)).alias("n"))
 
 
-def coalesce_validity(rows: DataFrame, keys: list[str]) -> DataFrame:
-    """Maximal periods of each key: overlapping or touching validity becomes one row with its number of records."""
-    w = W.partitionBy(*keys).orderBy("tl", "th", "rid")
-    reach = F.max("th").over(w.rowsBetween(W.unboundedPreceding, -1))
-    flagged = rows.withColumn("new", F.when(F.col("tl") <= reach, 0).otherwise(1)).withColumn("island", F.sum("new").over(w.rowsBetween(W.unboundedPreceding, W.currentRow)))
-    return flagged.groupBy(*keys, "island").agg(F.min("tl").alias("tl"), F.max("th").alias("th"), F.count("*").alias("n")).drop("island")
+def coalesce_validity(rows: DataFrame, keys: list[str], width: int = 86_400_000_000) -> DataFrame:
+    """Maximal periods of each key: overlapping or touching validity becomes one row with its number of records.
+
+    Records are dealt by key and by the stretch of ``width`` in which they start, so a key of most records is not one task. What
+    earlier stretches reach, and how many periods they begin, comes from a row for each stretch.
+    """
+    cell = [*keys, "cell"]
+    x = rows.withColumn("cell", F.floor(F.col("tl") / width).cast("bigint"))
+    before = W.partitionBy(*keys).orderBy("cell").rowsBetween(W.unboundedPreceding, -1)
+    reach = x.groupBy(*cell).agg(F.max("th").alias("reach")).withColumn("reach", F.max("reach").over(before))
+    w = W.partitionBy(*cell).orderBy("tl", "th", "rid")
+    own = F.max("th").over(w.rowsBetween(W.unboundedPreceding, -1))
+    flagged = x.join(reach, cell).withColumn("new", F.when(F.col("tl") <= F.greatest(own, F.col("reach")), 0).otherwise(1))
+    begun = flagged.groupBy(*cell).agg(F.sum("new").alias("begun")).withColumn("begun", F.coalesce(F.sum("begun").over(before), F.lit(0)))
+    island = F.col("begun") + F.sum("new").over(w.rowsBetween(W.unboundedPreceding, W.currentRow))
+    return flagged.join(begun, cell).withColumn("island", island).groupBy(*keys, "island").agg(F.min("tl").alias("tl"), F.max("th").alias("th"), F.count("*").alias("n")).drop("island")
 
 
 def versions(changes: DataFrame, key: str, at: str, ident: str, end: int) -> DataFrame:
@@ -121,7 +130,7 @@ def similar_time_travel(vectors: DataFrame, rows: DataFrame, query: list[float],
     q = F.array(*[F.lit(float(x)) for x in query])
     dot = F.aggregate(F.zip_with("embedding", q, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
     norm = lambda c: F.sqrt(F.aggregate(c, F.lit(0.0), lambda s, x: s + x * x))
-    live = small(rows.where(overlaps("tl", "th", qtl, qth)).select(F.col("rid").alias("vec_id")))
+    live = rows.where(overlaps("tl", "th", qtl, qth)).select(F.col("rid").alias("vec_id"))
     return vectors.join(live, "vec_id").select("vec_id", F.round(dot / (norm(F.col("embedding")) * norm(q)), 6).alias("cosine")).orderBy(F.desc("cosine"), "vec_id").limit(k)
 
 
@@ -130,5 +139,21 @@ def by_value_bitmap(rows: DataFrame, value: str, buckets: str = "rid") -> DataFr
     return rows.groupBy(value, F.bitmap_bucket_number(buckets).alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(buckets)).alias("bits")).withColumn("n", F.bitmap_count("bits"))
 
 
+def bitmap_valid_counts(index, values: DataFrame, value: str, q) -> DataFrame:
+    """(value, n): records valid in a window for each value of a column of few values (values: rid and the column).
+
+    Bitmaps of record ids by value and node of the index answer for nodes whose records all meet the window; only the other
+    visited nodes' records are read.
+    """
+    from tidelake.operators.model import queries_frame
+
+    valued = index.records.join(values, "rid")
+    bits = valued.groupBy(value, "node", F.bitmap_bucket_number("rid").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("rid")).alias("bits"))
+    nodes = index.visited(queries_frame(index.records.sparkSession, [q])).select("node", "case", "qtl", "qth")
+    whole = bits.join(nodes.where("case = 3"), "node").select(value, F.bitmap_count("bits").alias("n"))
+    part = valued.join(nodes.where("case <> 3"), "node").where(overlaps("tl", "th", F.col("qtl"), F.col("qth"))).select(value, F.lit(1).cast("bigint").alias("n"))
+    return whole.unionAll(part).groupBy(value).agg(F.sum("n").alias("n"))
+
+
 def event_micros(df: DataFrame, ts: str) -> DataFrame:
     return df.withColumn("t", micros(ts))

@@ -2,15 +2,15 @@
 
 from __future__ import annotations
 
-from dataclasses import replace
+from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tidelake.functions.temporal import INF_T, sketch_node
-from tidelake.plans.center_tree import node_table, sketch_centers, sketch_nodes
+from tidelake.functions.temporal import INF_T, in_range, sketch_node
+from tidelake.plans.center_tree import node_table, sketch_centers, sketch_nodes, tightened, widened
 from tidelake.plans.composite import bounds_tree
-from tidelake.plans.zones import ZonedIndex, bounds_of, pack
+from tidelake.plans.zones import FANOUT, MAX_SEGMENTS, SEGMENT_BITS, ZonedIndex, bounds_of, join_levels, pack, stack
 from tidelake.storage import materialise
 
 
@@ -20,40 +20,73 @@ def _centers(index: ZonedIndex) -> list[int]:
     return index.meta["centers"]
 
 
-def insert(index: ZonedIndex, rows: DataFrame) -> ZonedIndex:
-    """New records go to the nodes of the current centers as a sorted segment with zones of its own; the stored records are
-    not touched. Bounds of nodes widen by the merge of the aggregates. An id that was deleted may come back only after ``compact``."""
-    centers = _centers(index)
+def add_segment(index: ZonedIndex, rows: DataFrame) -> tuple[ZonedIndex, DataFrame]:
+    """The index with the new records as a sorted segment that has zones and levels of its own, and the segment's records.
+
+    Stored records, zones and levels are not read: bounds of nodes widen by the segment's own."""
+    centers, seq = _centers(index), index.meta.get("segments", 1)
+    if seq >= MAX_SEGMENTS:
+        raise ValueError("too many segments: compact the index first")
     placed = rows.select("rid", "tl", "th", "a").withColumn("node", sketch_node(centers, F.col("tl"), F.col("th")))
-    added = pack(placed, ["node", "a", "tl"], index.meta["capacity"], ["node"])
-    seq = index.meta.get("segments", 1)
-    added = added.withColumn("zone", F.xxhash64("zone", F.lit(seq)))  # zone numbers of segments must not meet
+    added = pack(placed, ["node", "a", "tl"], index.meta["capacity"], base=seq << SEGMENT_BITS)
+    levels = stack(bounds_of(added, ["node", "zone"]), index.meta.get("fanout", FANOUT), base=seq << SEGMENT_BITS)
     cols = ["node", "zone", "rid", "tl", "th", "a"]
-    records = index.records.select(*cols).unionByName(added.select(*cols))
-    zones = materialise(index.zones.unionByName(bounds_of(added, ["node", "zone"])), "zones")
-    return replace(index, records=records, zones=zones, nodes=node_table(records, index.meta["node_rows"]), meta={**index.meta, "segments": seq + 1})
+    nodes = widened(index.nodes, levels[-1].table, index.meta["node_rows"])
+    return replace(index, records=index.records.select(*cols).unionByName(added.select(*cols)), levels=join_levels(index.levels, levels), nodes=nodes, meta={**index.meta, "segments": seq + 1}), added
+
+
+def insert(index: ZonedIndex, rows: DataFrame) -> ZonedIndex:
+    """New records go to the nodes of the current centers as a segment. An id that was deleted may come back only after ``compact``."""
+    return add_segment(index, rows)[0]
+
 
+def delete(index: ZonedIndex, rows: DataFrame) -> ZonedIndex:
+    """Deletes by id: tombstones, which queries leave out, and tighter bounds of A in the nodes that lost records.
 
-def delete(index: ZonedIndex, rids: DataFrame) -> ZonedIndex:
-    """Deletes by id: tombstones, which queries leave out; bounds stay as they are (too wide, still right) until ``compact``."""
-    dead = rids.select("rid").distinct()
+    With tl, th and a beside the ids the bounds of the levels lead to the zones that can hold them, and only these are
+    read; ids alone are looked up in all records. Zones keep their bounds (too wide, still right) until ``compact``.
+    """
+    guided = {"rid", "tl", "th", "a"} <= set(rows.columns) and index.meta.get("centers") is not None
+    ids = rows.select("rid").distinct()
+    at = index.records.join(touched_zones(index, rows), ["node", "zone"], "left_semi") if guided else index.records
+    gone = materialise(index._alive(at).join(ids, "rid", "left_semi").select("rid", "node", "zone", "a"), "gone")
+    dead = gone.select("rid").distinct()
     if index.tombstones is not None:
         dead = dead.unionByName(index.tombstones).distinct()
-    return replace(index, tombstones=materialise(dead, "tombstones"))
+    out = replace(index, tombstones=materialise(dead, "tombstones"))
+    if index.nodes is None:
+        return out
+    # a node's range can only change where a removed value was its bound; what is left there is read again
+    lost = gone.groupBy("node").agg(F.count("*").alias("lost"), F.min("a").alias("lost_lo"), F.max("a").alias("lost_hi"))
+    state = materialise(lost.join(index.nodes.select("node", "n_self", "own_a_min", "own_a_max"), "node"), "lost")
+    bound = (F.col("lost_lo") <= F.col("own_a_min")) | (F.col("lost_hi") >= F.col("own_a_max"))
+    again = out._alive(index.records.join(state.where(bound).select("node"), "node", "left_semi")).groupBy("node").agg(F.min("a").alias("lo"), F.max("a").alias("hi"))
+    left = state.join(again, "node", "left").select("node", (F.col("n_self") - F.col("lost")).alias("n"), F.when(bound, F.col("lo")).otherwise(F.col("own_a_min")).alias("a_min"), F.when(bound, F.col("hi")).otherwise(F.col("own_a_max")).alias("a_max"))
+    return replace(out, nodes=tightened(index.nodes, left, index.meta["node_rows"]))
 
 
 def touched_zones(index: ZonedIndex, rows: DataFrame) -> DataFrame:
-    """Zones that can hold the records to delete: by node, A within bounds and validity inside the zone's bounds."""
-    placed = rows.withColumn("node", sketch_node(_centers(index), F.col("tl"), F.col("th")))
-    cond = [placed["node"] == index.zones["node"], F.col("a").between(F.col("a_min"), F.col("a_max")), (F.col("tl") >= F.col("tl_min")) & (F.col("th") <= F.col("th_max"))]
-    return placed.join(index.zones, cond).select("zone").distinct()
+    """(node, zone) that can hold the records to delete: down the levels of each record's node by its A, start and end."""
+    placed = rows.select("tl", "th", "a").withColumn("node", sketch_node(_centers(index), F.col("tl"), F.col("th")))
+    inside = F.col("a").between(F.col("a_min"), F.col("a_max")) & F.col("tl").between(F.col("tl_min"), F.col("tl_max")) & F.col("th").between(F.col("th_min"), F.col("th_max"))
+    kept = None
+    for k in range(len(index.levels) - 1, -1, -1):
+        level, met = index.levels[k], []
+        if level.roots:
+            met.append(placed.join(level.table.where("parent is null").drop("parent"), "node"))
+        if level.inner and kept is not None:
+            met.append(kept.withColumnRenamed("entry", "parent").join(level.table, ["node", "parent"]).drop("parent"))
+        both = met[0] if len(met) == 1 else met[0].unionByName(met[1])
+        kept = both.where(inside).select("node", "tl", "th", "a", "entry")
+    return kept.select("node", F.col("entry").alias("zone")).distinct()
 
 
 def compact(index: ZonedIndex) -> ZonedIndex:
     """Merges segments, drops dead records, packs leaves anew and tightens all bounds, with the centers as they are."""
     alive = index._alive(index.records).select("rid", "tl", "th", "a", "node")
-    records = pack(alive, ["node", "a", "tl"], index.meta["capacity"], ["node"])
-    return replace(index, records=records, zones=materialise(bounds_of(records, ["node", "zone"]), "zones"), nodes=node_table(records, index.meta["node_rows"]), tombstones=None, meta={**index.meta, "segments": 1})
+    records = pack(alive, ["node", "a", "tl"], index.meta["capacity"])
+    levels = stack(bounds_of(records, ["node", "zone"]), index.meta.get("fanout", FANOUT))
+    return replace(index, records=records, levels=levels, nodes=node_table(levels[-1].table, index.meta["node_rows"], records.sparkSession), tombstones=None, meta={**index.meta, "segments": 1})
 
 
 def rebuild(index: ZonedIndex) -> ZonedIndex:
@@ -118,7 +151,31 @@ def rebalance(index: ZonedIndex, lam: float = 0.75, least: int = 64) -> tuple[Zo
     alive = index._alive(index.records).select(*cols)
     moved = alive.where(changed).drop("zone", "node").withColumn("node", sketch_node(centers, F.col("tl"), F.col("th")))
     seq = index.meta.get("segments", 1)
-    packed = pack(moved, ["node", "a", "tl"], index.meta["capacity"], ["node"]).withColumn("zone", F.xxhash64("zone", F.lit(seq)))
+    packed = pack(moved, ["node", "a", "tl"], index.meta["capacity"], base=seq << SEGMENT_BITS)
     records = materialise(alive.where(~changed).unionByName(packed.select(*cols)), "records")
+    levels = stack(bounds_of(records, ["node", "zone"]), index.meta.get("fanout", FANOUT), base=seq << SEGMENT_BITS)
     nodes = sketch_nodes(centers)
-    return replace(index, records=records, zones=materialise(bounds_of(records, ["node", "zone"]), "zones"), nodes=node_table(records, nodes), tombstones=None, meta={**index.meta, "centers": centers, "node_rows": nodes, "segments": seq + 1}), bad
+    return replace(index, records=records, levels=levels, nodes=node_table(levels[-1].table, nodes, records.sparkSession), tombstones=None, meta={**index.meta, "centers": centers, "node_rows": nodes, "segments": seq + 1}), bad
+
+
+@dataclass
+class LiveDead:
+    """Records that are still valid apart from those that have ended: the live ones are a plain table (rid, tl, a), short and often
+    changed, the ended ones an index. A record moves over when it is closed."""
+
+    live: DataFrame
+    dead: ZonedIndex
+
+    def open(self, rows: DataFrame) -> LiveDead:
+        """New records without an end."""
+        return replace(self, live=materialise(self.live.unionByName(rows.select("rid", "tl", "a")), "live"))
+
+    def close(self, ends: DataFrame) -> LiveDead:
+        """ends (rid, th): these records are valid to th and join the index; ids that are not live are left alone."""
+        done = materialise(self.live.join(ends.select("rid", "th").dropDuplicates(["rid"]), "rid").select("rid", "tl", "th", "a"), "closed")
+        return LiveDead(materialise(self.live.join(done.select("rid"), "rid", "left_anti"), "live"), insert(self.dead, done))
+
+    def query_batch(self, queries: DataFrame) -> DataFrame:
+        """A live record answers if it started by the window's end: it has no end to test."""
+        alive = self.live.join(queries, (F.col("tl") <= F.col("qth")) & in_range("a", F.col("qal"), F.col("qah"))).select("qid", "rid")
+        return self.dead.query_batch(queries).unionAll(alive)

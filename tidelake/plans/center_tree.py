@@ -9,12 +9,13 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tidelake.functions.temporal import INF_T, sketch_node
 from tidelake.storage import materialise
 
+#: Node rows, then what their records and subtrees hold.
 NODE_SCHEMA = "node bigint, level int, center bigint, lo bigint, hi bigint, parent bigint"
 
 
@@ -103,10 +104,14 @@ def build_sketch(rows: DataFrame, depth: int) -> tuple[DataFrame, list[tuple], l
     return rows.withColumn("node", sketch_node(centers, F.col("tl"), F.col("th"))), sketch_nodes(centers), centers
 
 
-def node_table(records: DataFrame, nodes: list[tuple]) -> DataFrame:
-    """Node rows with own and subtree sizes and A ranges. Sizes of subtrees go up the parents, one small round a level."""
-    spark = records.sparkSession
-    own = {r.node: (r.n, r.lo, r.hi) for r in records.groupBy("node").agg(F.count("*").alias("n"), F.min("a").alias("lo"), F.max("a").alias("hi")).collect()}
+def node_table(entries: DataFrame, nodes: list[tuple], spark: SparkSession) -> DataFrame:
+    """Node rows with own and subtree sizes and A ranges, from the top entries of the nodes (node, n, a_min, a_max): records are not read."""
+    own = {r.node: (r.n, r.lo, r.hi) for r in entries.groupBy("node").agg(F.sum("n").alias("n"), F.min("a_min").alias("lo"), F.max("a_max").alias("hi")).collect()}
+    return _with_subtrees(spark, nodes, own)
+
+
+def _with_subtrees(spark: SparkSession, nodes: list[tuple], own: dict[int, tuple]) -> DataFrame:
+    """Sizes and ranges of subtrees go up the parents on the driver: there are at most some thousand nodes."""
     sub = {k: list(own.get(k, (0, None, None))) for k, *_ in nodes}
     for k, _, _, _, _, parent in sorted(nodes, key=lambda r: -r[1]):
         if parent in sub and parent != k:
@@ -114,8 +119,25 @@ def node_table(records: DataFrame, nodes: list[tuple]) -> DataFrame:
             p[0] += s[0]
             if s[1] is not None:
                 p[1], p[2] = s[1] if p[1] is None else min(p[1], s[1]), s[2] if p[2] is None else max(p[2], s[2])
-    rows = [(*r, own.get(r[0], (0,))[0], sub[r[0]][0], sub[r[0]][1], sub[r[0]][2]) for r in nodes]
-    return materialise(spark.createDataFrame(rows, NODE_SCHEMA + ", n_self bigint, n_subtree bigint, sub_a_min double, sub_a_max double"), "nodes")
+    rows = [(*r, *own.get(r[0], (0, None, None)), *sub[r[0]]) for r in nodes]
+    return materialise(spark.createDataFrame(rows, NODE_SCHEMA + ", n_self bigint, own_a_min double, own_a_max double, n_subtree bigint, sub_a_min double, sub_a_max double"), "nodes")
+
+
+def widened(nodes: DataFrame, added: DataFrame, rows: list[tuple]) -> DataFrame:
+    """The node table after an insert: bounds and sizes of the new entries (node, n, a_min, a_max) are merged into the stored ones."""
+    own = {r.node: (r.n_self, r.own_a_min, r.own_a_max) for r in nodes.collect()}
+    for r in added.groupBy("node").agg(F.sum("n").alias("n"), F.min("a_min").alias("lo"), F.max("a_max").alias("hi")).collect():
+        n, lo, hi = own.get(r.node, (0, None, None))
+        own[r.node] = (n + r.n, r.lo if lo is None else min(lo, r.lo), r.hi if hi is None else max(hi, r.hi))
+    return _with_subtrees(nodes.sparkSession, rows, own)
+
+
+def tightened(nodes: DataFrame, left: DataFrame, rows: list[tuple]) -> DataFrame:
+    """The node table after a delete: nodes in ``left`` (node, n, a_min, a_max; null bounds if empty) take the sizes and bounds given
+    there, and their ancestors follow as far as no other child still holds the old bound."""
+    own = {r.node: (r.n_self, r.own_a_min, r.own_a_max) for r in nodes.collect()}
+    own |= {r.node: (r.n, r.a_min, r.a_max) for r in left.collect()}
+    return _with_subtrees(nodes.sparkSession, rows, own)
 
 
 def visited_by_recursion(nodes: list[tuple], qtl: int, qth: int) -> set[int]:

@@ -10,7 +10,9 @@ from pyspark.sql import functions as F
 
 from tidelake.operators import updates
 from tidelake.plans import baselines, composite, triple
+
 from tidelake.plans.workload import deleted, split_of
+from tidelake.storage import materialise, scratch_tables
 
 BUILDERS: dict[str, Callable] = {
     "bounds_tree": composite.bounds_tree, "triple": triple.triple, "segment_rtree": composite.segment_rtree, "grid_postfilter": baselines.GridIndex.build,
@@ -35,7 +37,8 @@ def measure_build(method: str, rows: DataFrame):
 
 def measure_queries(index, queries: DataFrame) -> tuple[int, float]:
     """(answers, seconds) of a batch."""
-    return timed(lambda: run(index.query_batch(queries)))
+    with scratch_tables():
+        return timed(lambda: run(index.query_batch(queries)))
 
 
 def selectivity(answers: int, queries: int, rows: int) -> float:
@@ -47,31 +50,36 @@ def same_answers(a: DataFrame, b: DataFrame) -> bool:
     return a.exceptAll(b).isEmpty() and b.exceptAll(a).isEmpty()
 
 
-def measure_mixed(method: str, rows: DataFrame, queries: DataFrame, batches: int = 3) -> dict:
-    """Build on 85 % of the records, insert 15 %, delete 5 % of those built, and ask the queries, in ``batches`` rounds. Seconds of each part and their sum."""
-    first = rows.where(split_of() < 85)
-    rest, gone = rows.where(split_of() >= 85), first.where(deleted()).select("rid")
+def measure_mixed(method: str, rows: DataFrame, queries: DataFrame, batches: int = 5) -> dict:
+    """Build on 85 % of the records; then inserts of the other 15 %, deletes of 5 % of those built and the queries in turn.
+
+    The log of operations is dealt to ``batches`` by hashes of the ids, and each batch of queries sees what was done before
+    it. Seconds of each part and their sum, and all answers: the same for every method.
+    """
+    first = materialise(rows.where(split_of() < 85), "first")
+    rest, gone = rows.where(split_of() >= 85), first.where(deleted())
     index, build = timed(lambda: BUILDERS[method](first))
     out = {"method": method, "build": build, "insert": 0.0, "delete": 0.0, "query": 0.0, "answers": 0}
-    part = lambda df, k: df.where(F.pmod(F.xxhash64("rid"), F.lit(batches)) == k)
+    part = lambda df, c, k: df.where(F.pmod(F.xxhash64(c), F.lit(batches)) == k)
     for k in range(batches):
+        more, less = part(rest, "rid", k), part(gone, "rid", k)
         if hasattr(index, "insert"):
-            index, s = timed(lambda index=index, k=k: index.insert(part(rest, k)))
-            out["insert"] += s
-            index, s = timed(lambda index=index, k=k: index.delete(part(gone, k)))
-        elif index.meta.get("centers") is not None and type(index) is not triple.TripleIndex:
-            index, s = timed(lambda index=index, k=k: updates.insert(index, part(rest, k)))
-            out["insert"] += s
-            index, s = timed(lambda index=index, k=k: updates.delete(index, part(gone, k)))
+            index, put = timed(lambda index=index, more=more: index.insert(more))
+            index, took = timed(lambda index=index, less=less: index.delete(less))
+        elif index.meta.get("centers") is not None:
+            index, put = timed(lambda index=index, more=more: updates.insert(index, more))
+            index, took = timed(lambda index=index, less=less: updates.delete(index, less))
         else:  # packed once: the records that are there, and new ones, are packed anew
             base = index.records.select("rid", "tl", "th", "a")
-            index, s = timed(lambda base=base, k=k: BUILDERS[method](base.unionByName(part(rest, k).select("rid", "tl", "th", "a"))))
-            out["insert"] += s
+            index, put = timed(lambda base=base, more=more: BUILDERS[method](base.unionByName(more.select("rid", "tl", "th", "a"))))
             base = index.records.select("rid", "tl", "th", "a")
-            index, s = timed(lambda base=base, k=k: BUILDERS[method](base.join(part(gone, k), "rid", "left_anti")))
-        out["delete"] += s
-        n, s = measure_queries(index, queries)
-        out["query"] += s
-        out["answers"] = n
+            index, took = timed(lambda base=base, less=less: BUILDERS[method](base.join(less.select("rid"), "rid", "left_anti")))
+        n, asked = measure_queries(index, part(queries, "qid", k))
+        out["insert"], out["delete"], out["query"], out["answers"] = out["insert"] + put, out["delete"] + took, out["query"] + asked, out["answers"] + n
     out["total"] = out["insert"] + out["delete"] + out["query"]
     return out
+
+
+def measure_bytes(index) -> int:
+    """Bytes of an index on storage, all its copies and structures together."""
+    return index.size()["bytes"]

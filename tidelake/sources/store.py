@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, GreaterThan, GreaterThanOrEqual, InputPartition, LessThan, LessThanOrEqual
 
-from tidelake.plans.zones import ZonedIndex
+from tidelake.plans.zones import SEGMENT_BITS, ZonedIndex, bounds_of, stack
 
 
 def publish(index: ZonedIndex, path: str, shelves: int = 64) -> str:
@@ -26,10 +26,10 @@ def publish(index: ZonedIndex, path: str, shelves: int = 64) -> str:
     shelf = F.floor(at * shelves / (top + 1)).cast("int")
     alive = index._alive(index.records).withColumn("shelf", shelf)
     alive.repartitionByRange("shelf", "node", "a").sortWithinPartitions("shelf", "node", "a", "tl").write.partitionBy("shelf").parquet(f"{base}/records")
-    spark.read.parquet(f"{base}/records").groupBy("node", "zone").agg(F.count("*").alias("n"), *[f(c).alias(f"{c}_{k}") for c in ("a", "tl", "th") for k, f in (("min", F.min), ("max", F.max))]).write.parquet(f"{base}/zones")
+    bounds_of(spark.read.parquet(f"{base}/records"), ["node", "zone"]).write.parquet(f"{base}/zones")
     if index.nodes is not None:
         index.nodes.write.parquet(f"{base}/nodes")
-    manifest = {"version": version, "name": index.name, "capacity": index.meta.get("capacity"), "centers": index.meta.get("centers"), "a_pruning": index.a_pruning, "has_nodes": index.nodes is not None, "at": int(time.time())}
+    manifest = {"version": version, "name": index.name, "capacity": index.meta.get("capacity"), "centers": index.meta.get("centers"), "a_pruning": index.a_pruning, "has_nodes": index.nodes is not None, "segments": index.meta.get("segments", 1), "at": int(time.time())}
     spark.createDataFrame([(json.dumps(manifest),)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/manifest")
     return version
 
@@ -43,7 +43,8 @@ def load(spark: SparkSession, path: str) -> ZonedIndex:
     base = f"{path}/v-{m['version']}"
     nodes = spark.read.parquet(f"{base}/nodes") if m["has_nodes"] else None
     rows = [tuple(r) for r in nodes.select("node", "level", "center", "lo", "hi", "parent").collect()] if nodes is not None else None
-    return ZonedIndex(m["name"], spark.read.parquet(f"{base}/records").drop("shelf"), spark.read.parquet(f"{base}/zones"), nodes, m["a_pruning"], meta={"centers": m["centers"], "capacity": m["capacity"], "node_rows": rows})
+    levels = stack(spark.read.parquet(f"{base}/zones"), base=m["segments"] << SEGMENT_BITS)
+    return ZonedIndex(m["name"], spark.read.parquet(f"{base}/records").drop("shelf"), levels, nodes, m["a_pruning"], meta={"centers": m["centers"], "capacity": m["capacity"], "node_rows": rows, "segments": m["segments"] + 1})
 
 
 class _Shelf(InputPartition):
