@@ -40,7 +40,7 @@ BUCKET_ROWS = 8192
 GROUPS = 1 << 18
 _SHIFT = np.uint64(64 - 18)
 _REST = np.uint64((1 << 46) - 1)
-#: Coordinates of a point.
+#: Coordinates of a point in the trees; a pair that they leave is held against finer counts.
 DIMENSIONS = 128
 _AXIS = np.uint64(64 - 7)
 FANOUT = 32
@@ -68,16 +68,36 @@ def set_hash(s: np.ndarray) -> np.int64:
     return np.uint64(xxhash.xxh3_64_intdigest(s.tobytes())).view(np.int64)
 
 
+_KINDS = {1: np.uint8, 2: np.uint16, 4: np.uint32}
+
+
 def pack_point(s: np.ndarray) -> bytes:
-    """Counts of the shingles by group in the narrowest of 1, 2 or 4 bytes that holds the largest."""
-    c = np.bincount((s >> _AXIS).astype(np.int64), minlength=DIMENSIONS)
+    """Counts of the shingles by group, in groups so many that about two shingles share one, however large the set is (2^16 at
+    most). The first byte is the width of a count: the narrowest of 1, 2 or 4 bytes that holds the largest."""
+    bits = min(max((len(s) // 2).bit_length(), 7), 16)
+    c = np.bincount((s >> np.uint64(64 - bits)).astype(np.int64), minlength=1 << bits)
     top = int(c.max())
-    return c.astype(np.uint8 if top < 1 << 8 else np.uint16 if top < 1 << 16 else np.uint32).tobytes()
+    width = 1 if top < 1 << 8 else 2 if top < 1 << 16 else 4
+    return bytes([width]) + c.astype(_KINDS[width]).tobytes()
+
+
+def unpack_point(packed: bytes) -> np.ndarray:
+    return np.frombuffer(packed, _KINDS[packed[0]], offset=1).astype(np.int32)
+
+
+def folded(point: np.ndarray, dimensions: int = DIMENSIONS) -> np.ndarray:
+    """The point in fewer groups: groups are prefixes of the hash, so neighbours add up."""
+    return point.reshape(dimensions, -1).sum(1, dtype=np.int32) if len(point) > dimensions else point
 
 
-def unpack_points(packed: list[bytes]) -> np.ndarray:
-    kinds = {DIMENSIONS: np.uint8, 2 * DIMENSIONS: np.uint16, 4 * DIMENSIONS: np.uint32}
-    return np.stack([np.frombuffer(p, kinds[len(p)]) for p in packed]).astype(np.int32) if packed else np.empty((0, DIMENSIONS), np.int32)
+def bound(a: np.ndarray, b: np.ndarray) -> int:
+    """Summed coordinate minima in the finest groups that both points have: no overlap is larger."""
+    d = min(len(a), len(b))
+    return int(np.minimum(folded(a, d), folded(b, d)).sum())
+
+
+def coarse_points(sets: list[np.ndarray]) -> np.ndarray:
+    return np.stack([np.bincount((s >> _AXIS).astype(np.int64), minlength=DIMENSIONS) for s in sets]).astype(np.int32)
 
 
 _SIGNED = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("h", pa.int64()), ("point", pa.binary()), ("sketch", pa.bool_())])
@@ -169,9 +189,9 @@ def overlap(a: np.ndarray, b: np.ndarray) -> int:
     return int((b[at] == a).sum())
 
 
-def spanning_pairs(n: np.ndarray, points: np.ndarray, label: np.ndarray, num: int, den: int, sets: list[np.ndarray] | None = None) -> list[tuple[int, int]]:
-    """Pairs that join the classes in ``label`` as far as links join them: pairs whose bound reaches the share, and that hold
-    when the ``sets`` are given. A pair of one class is not looked at."""
+def spanning_pairs(n: np.ndarray, points: np.ndarray, label: np.ndarray, num: int, den: int, linked) -> list[tuple[int, int]]:
+    """Pairs that join the classes in ``label`` as far as pairs for which ``linked(a, b)`` holds join them, among those whose bound in
+    the tree reaches the share. A pair of one class is not looked at."""
     tree, out = CountRTree(n, points), []
     lab = label[tree.rank].copy()
     after = np.ones(len(n), bool)
@@ -184,7 +204,7 @@ def spanning_pairs(n: np.ndarray, points: np.ndarray, label: np.ndarray, num: in
         a = int(tree.rank[i])
         while len(found):
             b = int(tree.rank[found[0]])
-            if sets is None or (inter := overlap(sets[a], sets[b])) * den >= num * (len(sets[a]) + len(sets[b]) - inter):
+            if linked(a, b):
                 out.append((a, b))
                 lab[lab == lab[found[0]]] = lab[i]
                 found = found[lab[found] != lab[i]]
@@ -193,6 +213,11 @@ def spanning_pairs(n: np.ndarray, points: np.ndarray, label: np.ndarray, num: in
     return out
 
 
+def _reaches(fine: list[np.ndarray], n: np.ndarray, num: int, den: int):
+    """Whether the finest bound of two points reaches the share."""
+    return lambda a, b: bound(fine[a], fine[b]) * (num + den) >= num * int(n[a] + n[b])
+
+
 def _runs(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...]) -> Iterator[tuple[tuple, list[dict]]]:
     """The rows of sorted batches by runs of equal ``keys``."""
     now, rows = None, []
@@ -220,8 +245,9 @@ def _bound_forest(num: int, den: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         out: list[tuple[int, int]] = []
         for _, rows in _runs(batches, ("key",)):
-            n, points = np.array([r["n"] for r in rows]), unpack_points([r["point"] for r in rows])
-            out += [(rows[a]["h"], rows[b]["h"]) for a, b in spanning_pairs(n, points, np.arange(len(rows)), num, den)]
+            n, fine = np.array([r["n"] for r in rows]), [unpack_point(r["point"]) for r in rows]
+            points = np.stack([folded(p) for p in fine])
+            out += [(rows[a]["h"], rows[b]["h"]) for a, b in spanning_pairs(n, points, np.arange(len(rows)), num, den, _reaches(fine, n, num, den))]
             if len(out) > 10_000:
                 yield _pairs(out)
                 out = []
@@ -237,8 +263,12 @@ def _verify(width: int, num: int, den: int):
     def solve(group: dict) -> list[tuple[int, int]]:
         hs, sets = list(group), [s for _, s in group.values()]
         _, label = np.unique(np.array([v[0] for v in group.values()]), return_inverse=True)
-        points = unpack_points([pack_point(s) for s in sets])
-        return [(hs[a], hs[b]) for a, b in spanning_pairs(np.array([len(s) for s in sets]), points, label, num, den, sets)]
+
+        def linked(a: int, b: int) -> bool:
+            inter = overlap(sets[a], sets[b])
+            return den * inter >= num * (len(sets[a]) + len(sets[b]) - inter)
+
+        return [(hs[a], hs[b]) for a, b in spanning_pairs(np.array([len(s) for s in sets]), coarse_points(sets), label, num, den, linked)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, group = None, {}
@@ -369,12 +399,13 @@ def _partners(num: int, den: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for _, rows in _runs(batches, ("key", "task")):
-            tree = CountRTree(np.array([r["n"] for r in rows]), unpack_points([r["point"] for r in rows]))
-            rows = [rows[i] for i in tree.rank]
+            n, fine = np.array([r["n"] for r in rows]), [unpack_point(r["point"]) for r in rows]
+            tree, reaches = CountRTree(n, np.stack([folded(p) for p in fine])), _reaches(fine, n, num, den)
+            rows, at = [rows[i] for i in tree.rank], tree.rank
             _, lab = np.unique(np.array([r["label"] for r in rows]), return_inverse=True)
             out = set()
             for i, r in enumerate(rows):
-                for b in {rows[j]["block"] for j in tree.candidates(i, num, den, lab != lab[i])}:
+                for b in {rows[j]["block"] for j in tree.candidates(i, num, den, lab != lab[i]) if reaches(at[i], at[j])}:
                     out.add((r["nb"], f"{min(b, r['block'])}-{max(b, r['block'])}", r["h"]))
             if out:
                 yield pa.RecordBatch.from_pylist([dict(zip(schema.names, x, strict=True)) for x in out], schema=schema)
