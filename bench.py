@@ -22,92 +22,129 @@ def session():
     return spark
 
 
-def headline(spark) -> dict[str, float]:
-    """Seconds of: build of the composite index, then batches of 1,000 queries of each kind on each of two relations."""
+#: The methods that the reference compares, with virtual trees in all six copies.
+METHODS = ("bounds_tree", "grid_postfilter", "banded_grid", "point_rtree", "virtual_tree_composites")
+
+
+def anchored(rows, span: int, kind: str, time_share: float, a_share: float, n: int = 1000):
+    """n queries around records, so that each has an answer; written, so that their choice is not timed."""
+    from tidelake.plans.workload import anchored_queries
+    from tidelake.storage import materialise
+
+    return materialise(anchored_queries(rows, n, int(span * time_share), a_share, kind), "queries")
+
+
+def headline(spark) -> tuple[dict[str, float], dict[str, int]]:
+    """Seconds of the builds of the composite index and its competitors, and of batches of 1,000 queries of each kind on two
+    relations; and the answers of each batch. The methods take turns after a first build that is not counted."""
     from tidelake.catalog import relation
-    from tidelake.operators.model import queries_frame
-    from tidelake.plans import composite
-    from tidelake.plans.baselines import GridIndex, VirtualTree, point_rtree
-    from tidelake.plans.measure import run, timed
-    from tidelake.plans.workload import spread_queries
+    from tidelake.plans.measure import BUILDERS, measure_queries, run, timed
     from tidelake.sources.relations import RELATIONS
     from tidelake.storage import materialise
 
     out: dict[str, float] = {}
+    answers: dict[str, int] = {}
     for name in ("rel_transit", "rel_span"):
-        rows = materialise(relation(spark, SF, name), "rows")
-        domain = RELATIONS[name].domain
-        index, out[f"build_bounds_tree_{name}"] = timed(lambda rows=rows: composite.bounds_tree(rows))
-        for kind, (t, a) in {"general": (0.03, 0.03), "stabbing": (0.0, 0.03), "equality": (0.03, 0.0), "equality_stabbing": (0.0, 0.0)}.items():
-            q = queries_frame(spark, spread_queries(domain, 1000, t, a, kind))
-            _, out[f"{kind}_1000_{name}"] = timed(lambda index=index, q=q: run(index.query_batch(q)))
-        q = queries_frame(spark, spread_queries(domain, 1000, 0.03, 0.03))
-        _, out[f"count_1000_{name}"] = timed(lambda index=index, q=q: run(index.count_batch(q)))
-        for other in (GridIndex.build, point_rtree, lambda r: VirtualTree.build(r, orderings=("O3",))):
-            ix, s = timed(lambda other=other, rows=rows: other(rows))
-            label = getattr(ix, "name", "other")
-            out[f"build_{label}_{name}"] = s
-            _, out[f"general_1000_{label}_{name}"] = timed(lambda ix=ix, q=q: run(ix.query_batch(q)))
-    return out
+        rows, (t0, t1, *_) = materialise(relation(spark, SF, name), "rows"), RELATIONS[name].domain
+        kinds = {"general": (0.03, 0.03), "stabbing": (0.0, 0.03), "equality": (0.03, 0.0), "equality_stabbing": (0.0, 0.0)}
+        batches = {k: anchored(rows, t1 - t0, k, *x) for k, x in kinds.items()}
+        if not out:
+            warm = BUILDERS["bounds_tree"](rows.limit(20_000))
+            measure_queries(warm, batches["stabbing"])
+        for method in METHODS:
+            index, out[f"build_{method}_{name}"] = timed(lambda method=method, rows=rows: BUILDERS[method](rows))
+            for kind, q in batches.items() if method == "bounds_tree" else [(k, batches[k]) for k in ("general", "equality_stabbing")]:
+                n, out[f"{kind}_1000_{method}_{name}"] = measure_queries(index, q)
+                if answers.setdefault(f"{kind}_{name}", n) != n:
+                    raise AssertionError(f"{method} gives {n} answers to {kind} on {name}, not {answers[f'{kind}_{name}']}")
+            if method == "bounds_tree":
+                _, out[f"count_1000_{method}_{name}"] = timed(lambda index=index, q=batches["general"]: run(index.count_batch(q)))
+    return out, answers
 
 
 def report(spark) -> None:
-    """The experiments: profiles, layout, capacity, pruning, node structures, competitors, extents, mixed workload."""
+    """The experiments: profiles, layout, capacity, pruning, node structures, competitors by kind and extent, mixed workload.
+
+    Extents come from a calibration to 0.01, 0.1, 1 and 10 % of the records; each batch has 1,000 queries (BENCH_QUERIES).
+    """
     from pyspark.sql import functions as F
 
     from tidelake.catalog import relation
-    from tidelake.operators.model import queries_frame
+    from tidelake.operators import updates
     from tidelake.operators.temporal_ops import relation_profile
     from tidelake.plans import composite
-    from tidelake.plans.measure import BUILDERS, measure_build, measure_mixed, measure_queries, selectivity
-    from tidelake.plans.workload import calibrate, spread_queries
-    from tidelake.sources.relations import RELATIONS
-    from tidelake.storage import materialise
+    from tidelake.plans.measure import BUILDERS, measure_build, measure_bytes, measure_mixed, measure_queries, selectivity, timed
+    from tidelake.plans.workload import calibrate, deleted, split_of
+    from tidelake.sources.relations import DAY, RELATIONS
+    from tidelake.storage import materialise, scratch_tables
 
-    say = lambda **x: print(json.dumps({k: round(v, 4) if isinstance(v, float) else v for k, v in x.items()}), flush=True)
+    say = lambda **x: print(json.dumps({k: round(v, 6) if isinstance(v, float) else v for k, v in x.items()}), flush=True)
+    asked = int(os.environ.get("BENCH_QUERIES", "1000"))
+    parts = os.environ.get("BENCH_PARTS", "profile,layout,capacity,pruning,methods,kinds,mixed").split(",")
 
     def total(index, q) -> dict:
-        cost = index.explain_cost(q)
-        return cost.agg(*[F.sum(c).alias(c) for c in cost.columns if c != "qid"]).first().asDict()
+        with scratch_tables():
+            cost = index.explain_cost(q)
+            return cost.agg(*[F.sum(c).alias(c) for c in cost.columns if c != "qid"]).first().asDict()
 
-    names = os.environ.get("BENCH_RELATIONS", ",".join(RELATIONS)).split(",")
-    for name in names:
+    hour = DAY // 24
+    times = {"rel_burst": [hour * h for h in (1, 6, 12, 18, 24)], "rel_gap": [hour * h for h in (1, 6, 12, 18, 24)], "rel_transit": [DAY * d for d in (1, 2, 3, 4, 5)]}
+    for name in os.environ.get("BENCH_RELATIONS", ",".join(RELATIONS)).split(","):
         rows, domain = materialise(relation(spark, SF, name), "rows"), RELATIONS[name].domain
-        n = rows.count()
-        say(experiment="profile", relation=name, **{k: float(v) for k, v in relation_profile(rows).first().asDict().items()})
-        for s in (0.001, 0.01, 0.1):
-            fa, ft, got = calibrate(rows, s, domain[1] - domain[0], 20, 8)
+        n, span = rows.count(), domain[1] - domain[0]
+        if "profile" in parts:
+            say(experiment="profile", relation=name, **{k: float(v) for k, v in relation_profile(rows).first().asDict().items()})
+        sweeps = {}
+        for s in (0.0001, 0.001, 0.01, 0.1):
+            fa, ft, got = calibrate(rows, s, span, 20, 8)
+            sweeps[s] = anchored(rows, span, "general", ft, fa, asked)
             say(experiment="calibration", relation=name, target=s, a_share=fa, t_share=ft, reached=got)
-        sweeps = {s: queries_frame(spark, spread_queries(domain, 200, s**0.5 / 2, s**0.5)) for s in (0.0001, 0.001, 0.01, 0.1)}
-        for capacity in (128, 256, 512, 1024, 2048):
-            index, build = measure_build("bounds_tree", rows) if capacity == 1024 else (None, 0.0)
-            if index is None:
-                t = time.perf_counter()
-                index = composite.bounds_tree(rows, capacity=capacity)
-                build = time.perf_counter() - t
-            k, s = measure_queries(index, sweeps[0.001])
-            say(experiment="capacity", relation=name, capacity=capacity, build=build, query=s, **total(index, sweeps[0.001]), **{f"index_{k}": v for k, v in index.size().items()})
-        on, off = composite.bounds_tree(rows), composite.bounds_tree(rows, a_pruning=False)
-        for sel, q in sweeps.items():
-            for label, ix in (("on", on), ("off", off)):
-                k, s = measure_queries(ix, q)
-                say(experiment="a_pruning", relation=name, extent=sel, pruning=label, query=s, selectivity=selectivity(k, 200, n), **total(ix, q))
-        for layout in ("arrays", "structs"):
-            leaf = materialise(composite.leaves(on, layout), f"leaves_{layout}")
-            t = time.perf_counter()
-            k = composite.query_leaves(on, leaf, sweeps[0.001], layout).count()
-            say(experiment="layout", relation=name, layout=layout, query=time.perf_counter() - t, answers=k)
-        for method in BUILDERS:
+        if "layout" in parts:  # leaves of 128 in either layout: bytes, queries, and the cost of an insert of 15 % and a delete of 5 %
+            first, rest = rows.where(split_of() < 85), rows.where(split_of() >= 85)
+            small, build = timed(lambda first=first: composite.bounds_tree(first, capacity=128))
+            for layout in ("arrays", "structs"):
+                leaf, made = timed(lambda layout=layout, small=small: materialise(composite.leaves(small, layout), f"leaves_{layout}"))
+                grown, put = timed(lambda small=small, rest=rest, layout=layout: (ix := updates.insert(small, rest), materialise(composite.leaves(ix, layout), "grown"))[0])
+                _, gone = timed(lambda grown=grown, first=first, layout=layout: materialise(composite.leaves(updates.compact(updates.delete(grown, first.where(deleted()))), layout), "left"))
+                from tidelake.plans.zones import stored_bytes
+
+                for s, q in sweeps.items():
+                    with scratch_tables():
+                        k, took = timed(lambda small=small, leaf=leaf, q=q, layout=layout: composite.query_leaves(small, leaf, q, layout).count())
+                    say(experiment="layout", relation=name, layout=layout, target=s, build=build + made, insert=put, delete=gone, bytes=stored_bytes([leaf]), query=took, answers=k)
+        if "capacity" in parts:
+            for capacity in (128, 256, 512, 1024, 2048):
+                index, build = timed(lambda capacity=capacity, rows=rows: composite.bounds_tree(rows, capacity=capacity))
+                k, took = measure_queries(index, sweeps[0.001])
+                say(experiment="capacity", relation=name, capacity=capacity, build=build, query=took, answers=k, **total(index, sweeps[0.001]), **{f"index_{a}": b for a, b in index.size().items()})
+        if "pruning" in parts:
+            on, off = composite.bounds_tree(rows), composite.bounds_tree(rows, a_pruning=False)
+            for s, q in sweeps.items():
+                for label, ix in (("on", on), ("off", off)):
+                    k, took = measure_queries(ix, q)
+                    say(experiment="pruning", relation=name, target=s, pruning=label, query=took, answers=k, **total(ix, q))
+        windows = times.get(name, [DAY * d for d in (1, 7, 14, 21, 30)])
+        methods = [m for m in BUILDERS if m not in ("kd_tree", "attr_first")]
+        for method in methods if "methods" in parts or "kinds" in parts else []:
             ix, build = measure_build(method, rows)
-            for sel, q in sweeps.items():
-                k, s = measure_queries(ix, q)
-                say(experiment="methods", relation=name, method=method, extent=sel, build=build, query=s, answers=k)
-        for share in (0.001, 0.01, 0.05, 0.1, 0.2):
-            for kind, (t, a) in {"equality": (share, 0.0), "stabbing": (0.0, share), "time_only": (share, 0.0)}.items():
-                q = queries_frame(spark, spread_queries(domain, 200, t, a, kind))
-                say(experiment=kind, relation=name, extent=share, **total(on, q))
-        for method in ("bounds_tree", "grid_postfilter", "banded_grid", "point_rtree", "virtual_tree_composites"):
-            say(experiment="mixed", relation=name, **measure_mixed(method, rows, sweeps[0.001], 2))
+            say(experiment="build", relation=name, method=method, build=build, bytes=measure_bytes(ix))
+            for s, q in sweeps.items() if "methods" in parts else []:
+                k, took = measure_queries(ix, q)
+                say(experiment="general", relation=name, method=method, target=s, query=took, answers=k, selectivity=selectivity(k, q.count(), n))
+            if "kinds" in parts and method in METHODS:
+                for w in (windows[0], windows[2], windows[4]):
+                    for kind in ("equality", "time_only"):
+                        q = anchored(rows, span, "equality", w / span, 0.0, asked)
+                        q = q if kind == "equality" else q.withColumns({"qal": F.lit(float("-inf")), "qah": F.lit(float("inf"))})
+                        k, took = measure_queries(ix, q)
+                        say(experiment=kind, relation=name, method=method, extent=w // hour, query=took, answers=k)
+                for a in (0.01, 0.05, 0.2):
+                    k, took = measure_queries(ix, anchored(rows, span, "stabbing", 0.0, a, asked))
+                    say(experiment="stabbing", relation=name, method=method, extent=a, query=took, answers=k)
+                k, took = measure_queries(ix, anchored(rows, span, "equality_stabbing", 0.0, 0.0, asked))
+                say(experiment="equality_stabbing", relation=name, method=method, query=took, answers=k)
+        for method in METHODS if "mixed" in parts else []:
+            say(experiment="mixed", relation=name, **measure_mixed(method, rows, sweeps[0.001], 5))
 
 
 if __name__ == "__main__":
@@ -115,6 +152,6 @@ if __name__ == "__main__":
     if "--report" in sys.argv:
         report(spark)
     else:
-        found = headline(spark)
-        print(json.dumps({"metric": "temporal_index_headline_total", "value": round(sum(found.values()), 3), "unit": "sec", "queries": {k: round(v, 3) for k, v in found.items()}, "sf": SF.rsplit("sf", 1)[-1].strip("/")}))
+        found, answers = headline(spark)
+        print(json.dumps({"metric": "temporal_index_headline_total", "value": round(sum(found.values()), 3), "unit": "sec", "queries": {k: round(v, 3) for k, v in found.items()}, "answers": answers, "sf": SF.rsplit("sf", 1)[-1].strip("/")}))
     spark.stop()

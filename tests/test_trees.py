@@ -101,10 +101,15 @@ def test_hilbert_is_a_walk(spark):
 def test_dyadic_cover(spark):
     m = 4
     rows = spark.range(16).select(F.col("id").alias("s")).join(spark.range(16).select(F.col("id").alias("e")), F.expr("s <= e"))
-    for r in rows.select("s", "e", dyadic_cells(F.col("s"), F.col("e"), m).alias("c")).collect():
-        cover = sorted(x for c in r.c for x in range(c.cell << (m - c.level), (c.cell + 1) << (m - c.level)))
-        assert cover == list(range(r.s, r.e + 1)), (r.s, r.e, r.c)
-        assert all(sum(c.level == k for c in r.c) <= 2 for k in range(m + 1))
+    got = {}
+    for r in dyadic_cells(rows.select("s", "e", F.col("s").alias("from"), F.col("e").alias("to")), F.col("s"), F.col("e"), m).collect():
+        got.setdefault((r["from"], r["to"]), []).append(r)
+    assert len(got) == 16 * 17 // 2
+    for (s, e), cells in got.items():
+        cover = sorted(x for c in cells for x in range(c.cell << (m - c.level), (c.cell + 1) << (m - c.level)))
+        assert cover == list(range(s, e + 1)), (s, e, cells)
+        assert all(sum(c.level == k for c in cells) <= 2 for k in range(m + 1))
+        assert [c.cell << (m - c.level) <= s < (c.cell + 1) << (m - c.level) for c in cells] == [c.original for c in cells]
 
 
 def test_search_trees_that_change():

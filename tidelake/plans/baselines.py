@@ -19,23 +19,19 @@ def _scaled(t: Column, lo: int, span: int, levels: int) -> Column:
     return F.least(F.greatest(raw, F.lit(0)), F.lit((1 << levels) - 1)).cast("bigint")
 
 
-def dyadic_cells(s: Column, e: Column, levels: int) -> Column:
-    """Canonical cover of the finest cells s..e: at most two cells a level, as (level, cell, original).
+def dyadic_cells(rows: DataFrame, s: Column, e: Column, levels: int) -> DataFrame:
+    """A row for each cell of the canonical cover of the finest cells s..e, at most two a level: adds level, cell, original.
 
     The cell in which the interval starts is the original, the others are replicas. What is left after k steps is the range
     from the ceiling of s / 2^k to the floor of (e + 1) / 2^k, less one; so each level is plain bit arithmetic.
     """
-    cells = []
-    for k in range(levels + 1):
-        lvl = levels - k
-        left = F.call_function("shiftright", s + F.lit((1 << k) - 1), F.lit(k))
-        right = F.call_function("shiftright", e + 1, F.lit(k)) - 1
-        origin = F.call_function("shiftright", s, F.lit(k))
-        cell = lambda c, lvl=lvl, origin=origin: F.struct(F.lit(lvl).alias("level"), c.cast("bigint").alias("cell"), (c == origin).alias("original"))
-        take = (left <= right) & ((left % 2 == 1) | F.lit(k == levels))
-        cells.append(F.when(take, cell(left)))
-        cells.append(F.when((right >= F.when(take, left + 1).otherwise(left)) & (right % 2 == 0) & F.lit(k < levels), cell(right)))
-    return F.array_compact(F.array(*cells))
+    each = rows.withColumns({"s": s, "e": e}).withColumn("k", F.explode(F.sequence(F.lit(0), F.lit(levels))))
+    each = each.withColumns({"left": F.expr("shiftright(s + shiftleft(1L, k) - 1, k)"), "right": F.expr("shiftright(e + 1, k) - 1")}).where("left <= right")
+    takes_left = F.expr(f"left % 2 = 1 or k = {levels}")
+    takes_right = F.expr(f"right % 2 = 0 and k < {levels} and (right > left or left % 2 = 0)")
+    two = F.array_compact(F.array(F.when(takes_left, F.col("left")), F.when(takes_right, F.col("right"))))
+    out = each.withColumn("cell", F.explode(two)).withColumn("level", F.lit(levels) - F.col("k")).withColumn("original", F.expr("cell = shiftright(s, k)"))
+    return out.drop("s", "e", "k", "left", "right")
 
 
 #: Bits of a cell number and of a level in a grid's key: (band, level, cell).
@@ -78,9 +74,9 @@ class GridIndex(KeyedIndex):
         return _scaled(t, self.meta["lo"], self.meta["span"], self.meta["levels"])
 
     def _packed(self, rows: DataFrame, base: int) -> tuple[DataFrame, list[Level]]:
-        placed = rows.withColumn("c", F.explode(dyadic_cells(self._finest(F.col("tl")), self._finest(F.col("th")), self.meta["levels"])))
-        placed = placed.select(F.lit(0).cast("bigint").alias("node"), _key(self.band(F.col("a")), F.col("c.level"), F.col("c.cell")).alias("key"), "c.original", "rid", "tl", "th", "a")
-        records = pack(placed, ["key", "rid"], self.meta["capacity"], base)
+        placed = dyadic_cells(rows.select("rid", "tl", "th", "a"), self._finest(F.col("tl")), self._finest(F.col("th")), self.meta["levels"])
+        placed = placed.select(F.lit(0).cast("bigint").alias("node"), _key(self.band(F.col("a")), F.col("level"), F.col("cell")).alias("key"), "original", "rid", "tl", "th", "a")
+        records = pack(placed, ["key"], self.meta["capacity"], base)
         return records, stack(bounds_of(records, ["node", "zone"], ["key"]), base=base)
 
     def probes(self, queries: DataFrame) -> DataFrame:
