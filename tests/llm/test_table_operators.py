@@ -6,15 +6,20 @@ import zlib
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import functions as F
 
 from tests.llm.conftest import ODD
+from tidelake.llm import compression_quality as cq
 from tidelake.llm import queries
+from tidelake.llm import string_kernel_toxicity as sk
 from tidelake.llm.embedding_dedup import near_vectors
 from tidelake.llm.html_blocks import blocks
 from tidelake.llm.html_lstm import extract, extract_main_text, made_examples, trained, vectorise, Labeller
 from tidelake.llm.mixing import DIMS, form_topic, mix_sources, rake, word_tokens
 from tidelake.llm.sharding import rendezvous, shard_records
+from tidelake.llm.shingles import utf8, word_hashes
+from tidelake.llm.string_tiling import tile
 
 SF = "/root/testdata/sf0.01"
 
@@ -189,6 +194,16 @@ def test_pipeline(spark, odd, tmp_path):
         sizes.append(state.count())
         if k < 4:
             assert state.columns == docs.columns
+        if k == 0:  # every row by itself, with a model fitted on the same labelled rows
+            labels = spark.read.parquet(f"{SF}/labels.parquet")
+            model = sk.fit(cq.training_rows(docs, labels, "toxic", F.lit(True), sk.TRAIN_ROWS))
+            values = sk.UnitValues(model.landmarks)
+            assert sorted(r.doc_id for r in state.collect()) == sorted(r.doc_id for r in docs.collect() if sk.scores([r.text], model, values)[0] < cp.TOXIC_FROM)
+        if k == 2:  # every document tiled with every item
+            hashed = lambda t: word_hashes(*utf8(pa.array([t or ""])))[0]
+            items = [h for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect() if len(h := hashed(r.text))]
+            covers = lambda h: any(sum(n for *_, n in tile(h, i, min(5, len(i)))) >= 0.4 * len(i) for i in items)
+            assert sorted(r.doc_id for r in state.collect()) == sorted(r.doc_id for r in before.collect() if not covers(hashed(r.text)))
         if k == 1:
             rows = [(r.doc_id, r.text) for r in before.collect()]
             want = {i for i, (_, c) in brute(rows, 5, 80, 100).items() if i == c}
