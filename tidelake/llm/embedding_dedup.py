@@ -5,7 +5,8 @@ nearest cell and, as a guest, to cells whose centroid is nearly as near: linked
 the two is no farther than half of it, along the line between the two centroids, from where both cells are equally near. So
 one end looks into the other's cell and no pair is missed, however the vectors lie; a ``margin`` of so many standard deviations
 of a random direction looks less far and may miss pairs. Members meet members and guests of their cell; a pair seen from both
-sides counts in one cell. Cells beyond ``block`` rows are cut into blocks, and pairs of blocks are the tasks.
+sides counts in one cell. Members beyond ``block`` rows and guests beyond four times that are cut into blocks; a pair of blocks is
+compared by tiles of half a block, so that pairs of a group in which all link are held for one pair of tiles at a time.
 """
 
 from __future__ import annotations
@@ -19,8 +20,8 @@ from pyspark.sql import functions as F
 
 from tidelake.llm.common import components, materialise
 
-#: Bounds: vectors that the centroids are fitted on, centroids, rows of a block.
-SAMPLE, MAX_CELLS, BLOCK = 20_000, 4096, 2048
+#: Bounds: vectors that the centroids are fitted on, centroids, members of a block.
+SAMPLE, MAX_CELLS, BLOCK = 20_000, 4096, 4096
 CELL_ROWS, ROUNDS = 2500, 12
 
 
@@ -129,7 +130,11 @@ def _block_links(cell: int, same: bool, left: dict, right: dict, share: float):
         np.minimum.at(label, jj, low)
 
 
-def _compare(d: int, share: float):
+def _tiles(side: dict, rows: int) -> list[dict]:
+    return [{k: v[s : s + rows] for k, v in side.items()} for s in range(0, len(side["id"]), rows)]
+
+
+def _compare(d: int, share: float, tile: int):
     schema = pa.schema([("src", pa.int64()), ("dst", pa.int64()), ("links", pa.int64())])
 
     def solve(key, parts: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -140,12 +145,13 @@ def _compare(d: int, share: float):
             rows = t.filter(pa.array(block == k))
             return {"id": rows["id"].to_numpy(), "home": rows["home"].to_numpy(), "count": rows["count"].to_numpy(), "probes": [frozenset(p) for p in rows["probes"].to_pylist()], "v": _matrix(rows["v"].combine_chunks() if rows["v"].num_chunks != 1 else rows["v"].chunk(0), d)}
 
-        left = side(a)
-        right = left if a == b else side(b)
-        if len(left["id"]) and len(right["id"]):
-            ids, links, low = _block_links(key[0], a == b, left, right, share)
-            some = (links > 0) | (low != ids)
-            yield pa.RecordBatch.from_arrays([pa.array(ids[some]), pa.array(low[some]), pa.array(links[some])], schema=schema)
+        lefts = _tiles(side(a), tile)
+        rights = lefts if a == b else _tiles(side(b), tile)
+        for p, left in enumerate(lefts):
+            for right in rights[p:] if a == b else rights:
+                ids, links, low = _block_links(key[0], left is right, left, right, share)
+                some = (links > 0) | (low != ids)
+                yield pa.RecordBatch.from_arrays([pa.array(ids[some]), pa.array(low[some]), pa.array(links[some])], schema=schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, parts = None, []
@@ -207,11 +213,11 @@ def _search(groups: DataFrame, d: int, n: int, share: float, margin: float | Non
     cells = groups.mapInArrow(_assign(b, d, share, margin), _CELL)
     cells = materialise(cells, "cells")
     # guests meet members only, so their blocks are paired with blocks of members alone; guests of a cell without members meet none
-    member, blocks = F.col("home") == F.col("cell"), lambda n: F.ceil(n / block).cast("int")
-    size = cells.groupBy("cell").agg(blocks(F.count_if(member)).alias("own"), blocks(F.count_if(~member)).alias("others")).where("own > 0")  # at most MAX_CELLS rows
+    member, blocks = F.col("home") == F.col("cell"), lambda n, rows: F.ceil(n / rows).cast("int")
+    size = cells.groupBy("cell").agg(blocks(F.count_if(member), block).alias("own"), blocks(F.count_if(~member), 4 * block).alias("others")).where("own > 0")  # at most MAX_CELLS rows
     i, h = F.col("block"), F.xxhash64("id")
     dealt_to = F.when(member, F.pmod(h, F.col("own"))).otherwise(F.col("own") + F.pmod(h, F.greatest("others", F.lit(1)))).cast("int")
     last = F.when(member, F.col("own") + F.col("others") - 1).otherwise(F.col("own") - 1)
     tasks = cells.join(F.broadcast(size), "cell").withColumn("block", dealt_to).withColumn("t", F.explode(F.transform(F.sequence(F.lit(0), last), lambda j: F.struct(F.least(i, j).alias("a"), F.greatest(i, j).alias("b")))))
     dealt = tasks.select("cell", "t.a", "t.b", "block", "home", "probes", "id", "count", "v").repartition("cell", "a", "b").sortWithinPartitions("cell", "a", "b")
-    return dealt.mapInArrow(_compare(d, share), "src long, dst long, links long")
+    return dealt.mapInArrow(_compare(d, share, max(1, block // 2)), "src long, dst long, links long")
