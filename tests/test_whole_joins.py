@@ -77,3 +77,15 @@ def test_overlap_query_without_pairs(spark, tmp_path, within):
     spark.range(n).select(F.col("id").alias("o_orderkey"), F.col("id").alias("o_custkey"), day.alias("o_orderdate"), F.lit(1.0).alias("o_totalprice")).write.parquet(f"{tmp_path}/orders.parquet")
     got = catalog.QUERIES["join_overlap"](spark, str(tmp_path))
     assert {tuple(r) for r in got.select("n", "r_sum").distinct().collect()} == {(n, n * (n - 1) // 2)} and got.count() == n
+
+
+def test_point_query_without_pairs(spark, tmp_path, within):
+    """50,000 orders made on one day while 150,000 lines are in transit: 7.5 billion pairs."""
+    n = 50_000
+    day = F.lit("1995-03-01").cast("timestamp_ntz")
+    spark.range(n).select(F.col("id").alias("o_orderkey"), day.alias("o_orderdate")).write.parquet(f"{tmp_path}/orders.parquet")
+    line = spark.read.parquet("/root/testdata/sf0.001/lineitem.parquet").limit(1).drop("l_orderkey", "l_shipdate", "l_linenumber")
+    spark.range(3 * n).select(F.col("id").alias("l_orderkey"), F.lit(3).alias("l_linenumber"), day.alias("l_shipdate")).crossJoin(line).write.parquet(f"{tmp_path}/lineitem.parquet")
+    want = catalog.relation(spark, str(tmp_path), "rel_transit").agg(F.sum(F.col("rid") % 1_000_003)).first()[0]
+    got = catalog.QUERIES["join_point_in_interval"](spark, str(tmp_path))
+    assert {tuple(r) for r in got.select("n", "r_sum").distinct().collect()} == {(3 * n, want)} and got.count() == n
