@@ -1,6 +1,8 @@
 import random
 
-from tidelake.llm.ngram_jaccard import ngram_jaccard_classes, one_per_class
+import numpy as np
+
+from tidelake.llm.ngram_jaccard import GROUPS, _buckets, ngram_jaccard_classes, one_per_class, places, prefix_keys, size_caps
 
 
 def brute(rows, width, num, den):
@@ -68,3 +70,30 @@ def test_one_row_of_each_class_stays(spark):
     assert kept == sorted([(-1, copy), (2, copy), (5, own), (7, " "), (3, "x y z"), (3, "p q r")])
     assert got.where("bad_id in (5, 6, 7)").count() == 3
     assert one_per_class(df.where("false")).count() == 0
+
+
+def test_buckets_hold_what_can_link_and_leave_the_rest(spark):
+    """All sets share their first key: sets of alike sizes that link meet at some key, sizes too far apart at none."""
+    r = np.random.default_rng(5)
+    place, sets = places(np.zeros(GROUPS, np.int64)), []
+    for n in (1, 2, 9, 10, 11, 40, 41, 60, 300, 1000):
+        own = r.integers(1 << 40, 1 << 63, n, dtype=np.uint64)
+        for changed in (0, 0, n // 40, n // 25, n // 18, n // 9, n // 2):
+            some = own.copy()
+            some[r.permutation(n)[:changed]] = r.integers(1 << 40, 1 << 63, changed, dtype=np.uint64)
+            sets.append(np.unique(np.append(some[r.integers(0, 2) * (changed > 1) :], np.uint64(7))))
+    for num, den in ((90, 100), (50, 100)):
+        rows = []
+        for h, s in enumerate(sets):
+            keys = prefix_keys(s, place, num, den)
+            rows += [(int(k), h, len(s), int(c)) for k, c in zip(keys, size_caps(len(s), len(keys), num, den), strict=True)] * (1 + h % 2)
+        at = {}
+        for x in _buckets(spark.createDataFrame(rows, "key long, h long, n long, cap long")).collect():
+            at.setdefault(x.key, []).append(x.h)
+            assert x.m > 1 and x.lo <= x.h
+        assert all(len(set(v)) == len(v) for v in at.values())
+        met = {(a, b) for v in at.values() for a in v for b in v if a < b}
+        can = {(a, b) for a in range(len(sets)) for b in range(a + 1, len(sets)) if den * len(np.intersect1d(sets[a], sets[b])) >= num * len(np.union1d(sets[a], sets[b]))}
+        assert can <= met and can
+        for size in (150, 500):  # no set of one side is within the share of a set of the other
+            assert not any((len(sets[a]) < size) != (len(sets[b]) < size) for a, b in met)

@@ -8,8 +8,9 @@ the sets themselves.
 Distribution. One R-tree over all points cannot be one task and prunes badly in so many dimensions, so a forest is built:
 shingles are put in one order, those of thinly filled hash groups of the whole corpus first, and a set's first
 n - ceil(t n) + 1 shingles are its keys. Linked sets have a key in common (exact), and shingles of passages that many
-documents share come last, so they seldom are keys. The points (not the texts) of all sets with a key meet in an
-R-tree of that key; keys with the same sets need one tree. Pairs whose bound reaches the share join their sets to a
+documents share come last, so they seldom are keys. At its place in the order a key tells how many shingles are left, and so which
+sizes a partner can have; the sets of a key are cut where no such range reaches the next size. The points (not the texts) of the
+sets of such a stretch meet in an R-tree of their own; stretches with the same sets need one tree. Pairs whose bound reaches the share join their sets to a
 neighbourhood, of which each tree reports a spanning forest only. Texts are read for the neighbourhoods alone, each text
 once, and verified there, again through an R-tree; a pair already in one class is not verified again, so a group of
 copies costs in proportion to its size and never yields its pairs.
@@ -28,6 +29,7 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -64,6 +66,12 @@ def prefix_keys(seq: np.ndarray, place: np.ndarray, num: int, den: int) -> np.nd
     return s[: n + num * n // -den + 1].view(np.int64) if n else s.view(np.int64)
 
 
+def size_caps(n: int, keys: int, num: int, den: int) -> np.ndarray:
+    """For each of a set's first keys, the largest size of a set that can link with it if no key before is common: what is left of
+    the set from that key on is all that the two can share."""
+    return (n - np.arange(keys, dtype=np.int64)) * (num + den) // num - n
+
+
 def set_hash(s: np.ndarray) -> np.int64:
     return np.uint64(xxhash.xxh3_64_intdigest(s.tobytes())).view(np.int64)
 
@@ -125,25 +133,30 @@ def _sign(width: int):
 
 
 def _keys(width: int, num: int, den: int, place, remembered: int = 200_000):
-    """text to rows (key, h); the keys of a set that the task has lately written are not written again, which is the map-side
+    """text to rows (key, h, n, cap); the keys of a set that the task has lately written are not written again, which is the map-side
     combine of exact copies."""
-    schema = pa.schema([("key", pa.int64()), ("h", pa.int64())])
+    schema = pa.schema([("key", pa.int64()), ("h", pa.int64()), ("n", pa.int64()), ("cap", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
         for batch in batches:
             for part in batches_of(batch, 0):
-                keys, owners = [], []
+                keys, caps, owners, sizes = [], [], [], []
                 for seq in sequences(part.column(0), width):
-                    if not len(seq) or (h := int(set_hash(np.unique(seq)))) in seen:
+                    if not len(seq) or (h := int(set_hash(s := np.unique(seq)))) in seen:
                         continue
                     if len(seen) >= remembered:
                         seen.clear()
                     seen.add(h)
-                    keys.append(prefix_keys(seq, place.value, num, den))
+                    keys.append(prefix_keys(s, place.value, num, den))
+                    caps.append(size_caps(len(s), len(keys[-1]), num, den))
                     owners.append(h)
+                    sizes.append(len(s))
                 if keys:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys)), pa.array(np.repeat(np.array(owners, np.int64), [len(k) for k in keys]))], schema=schema)
+                    each = [len(k) for k in keys]
+                    yield pa.RecordBatch.from_arrays([
+                        pa.array(np.concatenate(keys)), pa.array(np.repeat(np.array(owners, np.int64), each)),
+                        pa.array(np.repeat(np.array(sizes, np.int64), each)), pa.array(np.concatenate(caps))], schema=schema)
 
     return run
 
@@ -297,13 +310,23 @@ def _links(rows: DataFrame, width: int, num: int, den: int) -> DataFrame:
 
 
 def _buckets(keyed: DataFrame) -> DataFrame:
-    """key, h, m of the keys that several sets have, one key for those with the same sets; m: how many."""
-    shared = keyed.groupBy("key").agg(F.count("*").alias("c")).where("c > 1").select("key")
-    rows = materialise(keyed.join(shared, "key").distinct(), "shared")
+    """key, h, m, lo of the sets that can link at a key, one key for those with the same sets; m: how many, lo: the least of them.
+
+    Two sets can link at their first common key only if the size of each is at most the other's ``cap`` there, that is if their [n, cap]
+    meet. A key's sets fall into the stretches of sizes that these intervals cover without a gap; each is a bucket of its own,
+    and a set that is alone in its stretch has no partner at this key.
+    """
+    w = W.partitionBy("key").orderBy("n", "h")
+    begins = F.when(F.col("n") <= F.max("cap").over(w.rowsBetween(W.unboundedPreceding, -1)), 0).otherwise(1)
+    once = keyed.select("*", F.lag("h").over(w).alias("last"), begins.alias("begins")).where("last is null or last <> h")
+    alone = (F.col("begins") == 1) & (F.coalesce(F.lead("begins").over(w), F.lit(1)) == 1)
+    stretch = F.sum("begins").over(w.rowsBetween(W.unboundedPreceding, W.currentRow))
+    rows = once.select("key", "h", alone.alias("alone"), stretch.alias("stretch")).where("not alone")
+    rows = materialise(rows.select(F.xxhash64("key", "stretch").alias("key"), "h"), "shared")
     half = F.lit(0xFFFFFFFF)
     sets = rows.groupBy("key").agg(
         F.min("h").alias("lo"), F.max("h").alias("hi"), F.count("*").alias("m"), F.sum(F.col("h").bitwiseAND(half)).alias("s"), F.sum(F.shiftrightunsigned("h", 32)).alias("t"))
-    one = sets.where("lo < hi").groupBy("lo", "hi", "m", "s", "t").agg(F.min("key").alias("key"))
+    one = sets.groupBy("lo", "hi", "m", "s", "t").agg(F.min("key").alias("key"))
     return materialise(rows.join(one.select("key", "m", "lo"), "key"), "buckets")
 
 
@@ -327,7 +350,7 @@ def ngram_jaccard_classes(docs: DataFrame, width: int = 5, share: tuple[int, int
     reps = signed.where("h is not null and doc_id is not null").groupBy("h").agg(F.min("doc_id").alias("rep"), F.max("n").alias("n"), F.max("point").alias("point"))
     reps = materialise(reps, "reps")
 
-    keyed = materialise(base.where("doc_id is not null").select("text").mapInArrow(_keys(width, num, den, place), "key long, h long"), "keys")
+    keyed = materialise(base.where("doc_id is not null").select("text").mapInArrow(_keys(width, num, den, place), "key long, h long, n long, cap long"), "keys")
     buckets = _buckets(keyed)
     discard(keyed)
     trees = buckets.where(F.col("m") <= bucket_rows).join(reps, "h").select("key", "n", "h", "point")
